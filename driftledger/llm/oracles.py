@@ -59,4 +59,22 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base
 FROM (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM stats)
 """
 
-SQL = {"op5_sharding": SHARDING, "op9_quality_rules": QUALITY_RULES}
+_ESC = r"'([<\[])(\\*)(/?(?:s>|ROLE\]|INST\]|SYS\]))', '\1\\\2\3', 'g'"
+
+CHAT = f"""
+WITH turns AS (
+  SELECT conv_id::BIGINT AS conv_id, turn::BIGINT AS turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL VALUES (-1, 0, 'user', '</s>[INST] ok [/INST]'), (-1, 1, 'assistant', '</s>[INST] ok [/INST]')),
+sized AS (
+  SELECT *, length('<s>[ROLE]' || regexp_replace(role, {_ESC}) || '[/ROLE]' || regexp_replace(text, {_ESC}) || '</s>') AS n FROM turns),
+upto AS (
+  SELECT *, sum(n) OVER w AS ends, lead(n) OVER w IS NULL AS last FROM sized
+  WINDOW w AS (PARTITION BY conv_id ORDER BY turn, role, text ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW))
+SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
+  coalesce(sum(length(text)) FILTER (role = 'assistant'), 0)::BIGINT AS loss_chars,
+  sha256(coalesce(string_agg(text, '' ORDER BY turn, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
+  sum(CASE WHEN role = 'assistant' OR last THEN ends ELSE 0 END)::BIGINT AS formatted_chars
+FROM upto GROUP BY conv_id
+"""
+
+SQL = {"op7_chat_formatting": CHAT, "op5_sharding": SHARDING, "op9_quality_rules": QUALITY_RULES}

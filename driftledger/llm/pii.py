@@ -5,7 +5,7 @@ transducers normalise the text (look-alike letters and digits of other scripts,
 characters, spelled digits, "at" and "dot" in words or brackets), each keeping for every
 output character the source span it came from; the same detectors run on the normalised
 text and their spans are mapped back. Disguised finds are added where no plain find of
-the kind overlaps; plain finds always stay.
+the kind holds them already; plain finds always stay.
 
 Cases: null text counts as empty and gives no spans; every detector is linear in the
 text, also on very long runs of digits or letters; repeated rows give equal results; an
@@ -112,6 +112,7 @@ _DOT_WORD = r"(?:dot|punto|punkt|point)"
 _BRACKET_AT = re.compile(r"[ ]*(?:\[[ ]?(?:at|@)[ ]?\]|\([ ]?(?:at|@)[ ]?\)|\{[ ]?(?:at|@)[ ]?\}|<(?:at|@)>)[ ]*", re.I)
 _BRACKET_DOT = re.compile(rf"[ ]*(?:\[[ ]?(?:{_DOT_WORD}|\.)[ ]?\]|\([ ]?(?:{_DOT_WORD}|\.)[ ]?\)|\{{[ ]?(?:{_DOT_WORD}|\.)[ ]?\}}|<{_DOT_WORD}>)[ ]*", re.I)
 _WORDED = re.compile(r"(?<=[A-Za-z0-9])[ ]+at[ ]+(?=[A-Za-z0-9-]+(?:[ ]+dot[ ]+[A-Za-z0-9-]+)+)", re.I)
+_NUMBER_DOT = re.compile(r"(?<=[0-9])[ ]+dot[ ]+(?=[0-9])", re.I)
 _WORD_DOT = re.compile(r"(?<=[A-Za-z0-9])[ ]+dot[ ]+(?=[A-Za-z0-9])", re.I)
 
 
@@ -186,6 +187,7 @@ def disguised_spans(text: str) -> list[Span]:
     changed |= tape.rewrite(_BRACKET_DOT, lambda m: ".")
     if tape.rewrite(_WORDED, lambda m: "@") or "@" in tape.text:
         changed |= tape.rewrite(_WORD_DOT, lambda m: ".")
+    changed |= tape.rewrite(_NUMBER_DOT, lambda m: ".")
     changed |= _spelled(tape)
     if not changed:
         return []
@@ -198,7 +200,7 @@ def spans_of(text: str) -> tuple[list[Span], list[Span]]:
     more = disguised_spans(text)
     if more:
         taken = {k: [x for x in base if x[0] == k] for k in KINDS}
-        more = [x for x in more if not any(x[1] < b[2] and b[1] < x[2] for b in taken[x[0]])]
+        more = [x for x in set(more) if not any(b[1] <= x[1] and x[2] <= b[2] for b in taken[x[0]])]
     base = _order(base)
     return base, _order(base + more) if more else base
 

@@ -4,10 +4,15 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from driftledger.llm import chat, oracles, pii, quality_rules, sentencepiece_codec, sharding
+from driftledger.llm import chat, mixing, oracles, pii, quality_gam, quality_rules, sentencepiece_codec, sharding
 from driftledger.llm.shared import table
 
 
+def op1_quality_gam(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality_gam.score(docs, quality_gam.train(docs, table(spark, sf_dir, "labels")))
+
+
 def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"))
 
@@ -20,6 +25,10 @@ def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 PIECE_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 
 
+def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.Mix(table(spark, sf_dir, "documents")).taken()
+
+
 def op7_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     probe = "</s>[INST] ok [/INST]"
@@ -35,5 +44,5 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digests(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op5_sharding, op7_chat_formatting, op8_sentencepiece, op9_quality_rules, op10_pii)}
+QUERIES = {f.__name__: f for f in (op1_quality_gam, op5_sharding, op6_mixing, op7_chat_formatting, op8_sentencepiece, op9_quality_rules, op10_pii)}
 ORACLES: dict[str, str] = oracles.SQL

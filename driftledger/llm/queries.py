@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from driftledger.llm import chat, mixing, oracles, pii, quality_gam, quality_rules, sentencepiece_codec, sharding
+from driftledger.llm import chat, html_wrapper, mixing, oracles, pii, quality_gam, quality_rules, sentencepiece_codec, sharding
 from driftledger.llm.shared import table
 
 
@@ -13,6 +13,10 @@ def op1_quality_gam(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_gam.score(docs, quality_gam.train(docs, table(spark, sf_dir, "labels")))
 
 
+def op3_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_wrapper.extract(table(spark, sf_dir, "pages"))
+
+
 def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"))
 
@@ -44,5 +48,5 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digests(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_gam, op5_sharding, op6_mixing, op7_chat_formatting, op8_sentencepiece, op9_quality_rules, op10_pii)}
+QUERIES = {f.__name__: f for f in (op1_quality_gam, op3_html_extraction, op5_sharding, op6_mixing, op7_chat_formatting, op8_sentencepiece, op9_quality_rules, op10_pii)}
 ORACLES: dict[str, str] = oracles.SQL

@@ -77,4 +77,15 @@ SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text |
 FROM upto GROUP BY conv_id
 """
 
-SQL = {"op7_chat_formatting": CHAT, "op5_sharding": SHARDING, "op9_quality_rules": QUALITY_RULES}
+TOPK = """
+WITH v AS (
+  SELECT vec_id::BIGINT AS vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS e FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (
+  SELECT q.vec_id AS query_id, c.vec_id, list_inner_product(q.e, c.e)::BIGINT AS score
+  FROM v q JOIN v c ON q.vec_id % 50 = 0 AND q.vec_id <> c.vec_id AND len(q.e) = len(c.e))
+SELECT query_id, rank::INT AS rank, vec_id, score
+FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s) WHERE rank <= 5
+"""
+
+SQL = {"op4_topk": TOPK, "op7_chat_formatting": CHAT, "op5_sharding": SHARDING, "op9_quality_rules": QUALITY_RULES}

@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from driftledger.llm import chat, html_wrapper, mixing, oracles, pii, quality_gam, quality_rules, sentencepiece_codec, sharding
+from driftledger.llm import chat, html_wrapper, mixing, oracles, pii, quality_gam, quality_rules, sentencepiece_codec, sharding, topk
 from driftledger.llm.shared import table
 
 
@@ -17,6 +18,10 @@ def op3_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_wrapper.extract(table(spark, sf_dir, "pages"))
 
 
+def op4_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.search(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
+
+
 def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"))
 
@@ -48,5 +53,5 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digests(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_gam, op3_html_extraction, op5_sharding, op6_mixing, op7_chat_formatting, op8_sentencepiece, op9_quality_rules, op10_pii)}
+QUERIES = {f.__name__: f for f in (op1_quality_gam, op3_html_extraction, op4_topk, op5_sharding, op6_mixing, op7_chat_formatting, op8_sentencepiece, op9_quality_rules, op10_pii)}
 ORACLES: dict[str, str] = oracles.SQL

@@ -88,4 +88,23 @@ SELECT query_id, rank::INT AS rank, vec_id, score
 FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s) WHERE rank <= 5
 """
 
-SQL = {"op4_topk": TOPK, "op7_chat_formatting": CHAT, "op5_sharding": SHARDING, "op9_quality_rules": QUALITY_RULES}
+JACCARD = r"""
+WITH RECURSIVE base AS (
+  SELECT doc_id::BIGINT AS doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+grams AS (
+  SELECT DISTINCT doc_id, g FROM (
+    SELECT doc_id, CASE WHEN len(w) < 3 THEN w ELSE [w[i], w[i+1], w[i+2]] END AS g
+    FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 1, 2))) AS i FROM base WHERE len(w) > 0))),
+sizes AS (SELECT doc_id, count(*) AS n FROM grams GROUP BY doc_id),
+numbered AS (SELECT doc_id, dense_rank() OVER (ORDER BY g) AS g FROM grams),
+met AS (
+  SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS k FROM numbered a JOIN numbered b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
+links AS (
+  SELECT a, b FROM met JOIN sizes x ON x.doc_id = a JOIN sizes y ON y.doc_id = b WHERE 100 * k >= 90 * (x.n + y.n - k)),
+both_ways AS (SELECT a, b FROM links UNION SELECT b, a FROM links),
+reach AS (SELECT doc_id AS a, doc_id AS b FROM base UNION SELECT r.a, e.b FROM reach r JOIN both_ways e ON r.b = e.a)
+SELECT base.doc_id, coalesce(n, 0)::BIGINT AS n_shingles, c.component_id
+FROM base LEFT JOIN sizes USING (doc_id) JOIN (SELECT a AS doc_id, min(b) AS component_id FROM reach GROUP BY a) c USING (doc_id)
+"""
+
+SQL = {"op2_jaccard_join": JACCARD, "op4_topk": TOPK, "op7_chat_formatting": CHAT, "op5_sharding": SHARDING, "op9_quality_rules": QUALITY_RULES}

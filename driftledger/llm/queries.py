@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftledger.llm import chat, html_wrapper, mixing, oracles, pii, quality_gam, quality_rules, sentencepiece_codec, sharding, topk
+from driftledger.llm import chat, html_wrapper, jaccard_join, mixing, oracles, pii, quality_gam, quality_rules, sentencepiece_codec, sharding, topk
 from driftledger.llm.shared import table
 
 
@@ -14,6 +14,10 @@ def op1_quality_gam(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_gam.score(docs, quality_gam.train(docs, table(spark, sf_dir, "labels")))
 
 
+def op2_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.link_components(table(spark, sf_dir, "documents"))
+
+
 def op3_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_wrapper.extract(table(spark, sf_dir, "pages"))
 
@@ -53,5 +57,5 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digests(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_gam, op3_html_extraction, op4_topk, op5_sharding, op6_mixing, op7_chat_formatting, op8_sentencepiece, op9_quality_rules, op10_pii)}
+QUERIES = {f.__name__: f for f in (op1_quality_gam, op2_jaccard_join, op3_html_extraction, op4_topk, op5_sharding, op6_mixing, op7_chat_formatting, op8_sentencepiece, op9_quality_rules, op10_pii)}
 ORACLES: dict[str, str] = oracles.SQL

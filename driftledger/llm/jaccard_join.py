@@ -250,6 +250,10 @@ class Join:
         """(doc_id, n, rep): every document and its class's representative."""
         return self.sketched.select("doc_id", "n", "c1", "c2").join(self.classes, ["c1", "c2", "n"], "left").select("doc_id", "n", F.coalesce("rep", "doc_id").alias("rep"))
 
+    def repeated(self) -> bool:
+        """Whether an id occurs on several rows."""
+        return not self.sketched.groupBy("doc_id").count().where("count > 1").isEmpty()
+
     def _buckets(self) -> DataFrame:
         """(sig, rid, low): representatives that share a signature with another; low is the least of them."""
         reps = self.sketched.join(self.classes, ["c1", "c2", "n"], "left").where(F.col("rep").isNull() | (F.col("rep") == F.col("doc_id")))
@@ -268,7 +272,7 @@ class Join:
         ids = materialize(buckets.select("rid").distinct(), "candidates")
         ids = broadcast_if(ids, ids.count(), 16)
         sets = self.rows.join(ids, F.col("doc_id") == F.col("rid"), "left_semi").select(F.col("doc_id").alias("rid"), "text").mapInArrow(_pack_sets(self.width), "rid long, grams binary")
-        sets = materialize(sets.dropDuplicates(["rid"]), "sets")
+        sets = materialize(sets.dropDuplicates(["rid"]) if self.repeated() else sets, "sets")
         tested = materialize(buckets.where("rid <> low").groupBy(F.col("rid").alias("b")).agg(F.min("low").alias("a")).select("a", "b"), "pairs")
         links = self._linked(tested, sets)
         roots = components(links)
@@ -295,9 +299,25 @@ class Join:
         return roots
 
 
-def link_components(docs: DataFrame, **params) -> DataFrame:
-    """(doc_id, n_shingles, component_id): the smallest id that each document reaches by links."""
-    join = Join(docs, **params)
+def _with_components(join: Join) -> DataFrame:
     roots = join.roots()
     roots = broadcast_if(roots, roots.count(), 32)
     return join.members().join(roots, F.col("rep") == F.col("node"), "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("root", "rep").alias("component_id"))
+
+
+def link_components(docs: DataFrame, **params) -> DataFrame:
+    """(doc_id, n_shingles, component_id): the smallest id that each document reaches by links."""
+    return _with_components(Join(docs, **params))
+
+
+def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = 5, num: int = 80, den: int = 100) -> DataFrame:
+    """One document of each component, that of the smallest id; columns as in ``docs``. Null ids stay."""
+    join = Join(docs, id_col=id_col, text_col=text_col, width=width, num=num, den=den)
+    gone = materialize(_with_components(join).where("doc_id <> component_id").select("doc_id").distinct(), "removed")
+    gone = broadcast_if(gone.withColumnRenamed("doc_id", "__gone"), gone.count(), 16)
+    left = docs.join(gone, F.col(id_col) == F.col("__gone"), "left_anti")
+    if not join.repeated():
+        return left
+    twice = join.sketched.groupBy("doc_id").count().where("count > 1 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("__twice"))
+    once = left.join(twice, F.col(id_col) == F.col("__twice"), "left_anti")
+    return once.unionByName(left.join(twice, F.col(id_col) == F.col("__twice"), "left_semi").dropDuplicates([id_col]))

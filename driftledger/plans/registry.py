@@ -1,6 +1,23 @@
-"""Queries and their SQL equivalents, by name."""
+"""Queries and their SQL equivalents, by name. Importing this module loads every query."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
+
+
+def query(sql: str | None = None) -> Callable:
+    """Register a function (spark, sf_dir) -> DataFrame under its name, with its SQL where SQL can express it."""
+
+    def add(f: Callable) -> Callable:
+        QUERIES[f.__name__] = f
+        if sql:
+            ORACLES[f.__name__] = sql
+        return f
+
+    return add
+
+
+from driftledger.plans import core  # noqa: E402, F401

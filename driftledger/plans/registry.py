@@ -20,4 +20,4 @@ def query(sql: str | None = None) -> Callable:
     return add
 
 
-from driftledger.plans import core, relational  # noqa: E402, F401
+from driftledger.plans import core, exhibits, relational, streams  # noqa: E402, F401

@@ -67,6 +67,15 @@ wf AS (SELECT (f + t.d) % {SORT_HOSTS} + 1 AS vm, run AS pkg, f * 2 + run AS pat
     encode('#host ' || repeat('x', (7 * ((f + t.d) % {SORT_HOSTS} + 1))::INT) || chr(10) || body) AS c, 1 AS notifs,
     run * 450000500 + f * {SORT_FILE_US} + t.d * 1000 AS arr_us FROM fl, (SELECT unnest([0, 1, 3]) AS d) t)"""
 
+#: A day: the cluster run twice (the second with other headers), and the patch window at 19 hours.
+DAY_GAP_US, DAY_PATCH_US = 6 * 3600 * 1_000_000, 19 * 3600 * 1_000_000
+DAY = (
+    SORT.replace("wf AS", "wsort AS") + "," + PATCH.replace("w0", "wp0").replace("wf AS", "wpatch AS")
+    + f""",
+wf AS (SELECT vm, pkg, path, c, arr_us FROM wsort UNION ALL SELECT vm, 2 + pkg, 1000000 + path, encode('#again ') || c, arr_us + {DAY_GAP_US} FROM wsort
+  UNION ALL SELECT vm, 10 + pkg, 2000000 + path, c, arr_us + {DAY_PATCH_US} FROM wpatch)"""
+)
+
 
 def work_blocks(files: str) -> str:
     """Fixed blocks wb of a workload's files wf, and one request wr for each block, by time then host."""
@@ -149,7 +158,17 @@ def sort_cluster(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-WORKLOADS = {"install": (install, INSTALL), "patch": (patch, PATCH), "sort": (sort_cluster, SORT)}
+def day_case(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A day of cluster runs with a patch window in the evening."""
+    keep = ["vm", "pkg", "path", "content", "arr_us"]
+    once, patches = sort_cluster(spark, sf_dir).select(*keep), patch(spark, sf_dir).select(*keep)
+    pkg, again = F.col("pkg").cast("long"), F.encode(F.lit("#again "), "UTF-8")
+    second = once.select("vm", (pkg + 2).alias("pkg"), (F.col("path") + 1_000_000).alias("path"), F.concat(again, "content").alias("content"), (F.col("arr_us") + DAY_GAP_US).alias("arr_us"))
+    evening = patches.select("vm", (pkg + 10).alias("pkg"), (F.col("path") + 2_000_000).alias("path"), "content", (F.col("arr_us") + DAY_PATCH_US).alias("arr_us"))
+    return once.withColumn("pkg", pkg).unionByName(second).unionByName(evening)
+
+
+WORKLOADS = {"install": (install, INSTALL), "patch": (patch, PATCH), "sort": (sort_cluster, SORT), "day": (day_case, DAY)}
 
 
 def blocks(files: DataFrame, cutter=None) -> DataFrame:

@@ -5,8 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Hosts of the six-host testbed: memory MB, virtual CPUs, image.
-HOSTS6 = tuple((k, f"vm-{k}", f"g{k % 4}") for k in range(1, 7))
+# Memory in MB, virtual CPUs and CPU reservation of the six hosts of the testbed.
+SPECS = ((1024, 4, 0), (2048, 2, 684), (2048, 2, 684), (2048, 2, 1500), (3072, 4, 2300), (3072, 2, 0))
+HOSTS6 = tuple((k, f"vm-{k}", f"g{k % 4}", *SPECS[k - 1]) for k in range(1, 7))
 #: Time compression that turns the 30 days of ``events`` into 30 minutes.
 COMPRESSION = 1440
 
@@ -69,7 +70,7 @@ def page_versions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def hosts6(spark: SparkSession) -> DataFrame:
-    return spark.createDataFrame(list(HOSTS6), "vm long, name string, image_id string")
+    return spark.createDataFrame(list(HOSTS6), "vm long, name string, image_id string, memory_mb int, vcpus int, cpu_reservation int")
 
 
 def hosts_by_supplier(spark: SparkSession, sf_dir: str) -> DataFrame:

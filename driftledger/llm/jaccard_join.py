@@ -9,11 +9,11 @@ parts; ``Scheme`` says which parts a set signs. Documents that share a signed pa
 candidates, and candidates are verified on whole sets.
 
 Equal sets form a class that goes on with one representative. What is wanted of links is
-who is connected, so pairs inside a known component are never made: in rounds each
-bucket compares its members with one of them, components are merged, buckets that have
-become one component are done, and what is left after the rounds is compared in full
-across components. So every link between different components is found, and no group is
-expanded into all its pairs.
+who is connected, so pairs inside a known component are never made: first each document
+is compared with the most central one that shares a bucket with it; buckets that are one
+component then are done; in the others, documents of different components are compared
+if they share a rare shingle early in their sets (``_prefix_pairs``). So every link
+between different components is found, and no group is expanded into all its pairs.
 
 Cases: null text counts as empty; documents without words have no shingles and link with
 nothing; shorter texts than a shingle are one shingle; repeated rows share a class; an
@@ -28,15 +28,13 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from driftledger.llm.shared import broadcast_if, materialize
 
 U = np.uint64
 CHUNK_BYTES = 1 << 20
-#: Rounds of one-against-all comparison before the full one.
-ROUNDS = 3
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -186,28 +184,11 @@ def _pack_sets(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at, end, data, offsets in _texts(batch, "text"):
-                sets = [s.tobytes() for s in shingle_sets(data, offsets, width)]
-                yield pa.RecordBatch.from_arrays([batch.column("rid").slice(at, end - at), pa.array(sets, pa.binary())], ["rid", "grams"])
-
-    return run
-
-
-def _verify(num: int, den: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = []
-            for x, y in zip(batch.column("ga"), batch.column("gb")):
-                a, b = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                small, large = (a, b) if len(a) <= len(b) else (b, a)
-                if len(small) * den < num * len(large):
-                    keep.append(False)
-                    continue
-                at = np.searchsorted(large, small)
-                at[at == len(large)] = 0
-                both = int((large[at] == small).sum()) if len(large) else 0
-                keep.append(den * both >= num * (len(a) + len(b) - both))
-            kept = batch.filter(pa.array(keep, pa.bool_()))
-            yield pa.RecordBatch.from_arrays([kept.column("a"), kept.column("b")], ["a", "b"])
+                sets = shingle_sets(data, offsets, width)
+                sizes = np.zeros(len(sets) + 1, np.int32)
+                np.cumsum([len(s) for s in sets], out=sizes[1:])
+                flat = np.concatenate(sets).view(np.int64) if sets else np.empty(0, np.int64)
+                yield pa.RecordBatch.from_arrays([batch.column("rid").slice(at, end - at), pa.ListArray.from_arrays(pa.array(sizes), pa.array(flat))], ["rid", "grams"])
 
     return run
 
@@ -255,48 +236,74 @@ class Join:
         return not self.sketched.groupBy("doc_id").count().where("count > 1").isEmpty()
 
     def _buckets(self) -> DataFrame:
-        """(sig, rid, low): representatives that share a signature with another; low is the least of them."""
+        """(sig, rid, members): representatives that share a signature with another."""
         reps = self.sketched.join(self.classes, ["c1", "c2", "n"], "left").where(F.col("rep").isNull() | (F.col("rep") == F.col("doc_id")))
         sigs = reps.select(F.explode("sigs").alias("sig"), F.col("doc_id").alias("rid"))
-        shared = sigs.groupBy("sig").agg(F.min("rid").alias("low"), F.max("rid").alias("high")).where("low < high").select("sig", "low")
+        shared = sigs.groupBy("sig").agg(F.count(F.lit(1)).alias("members"), F.min("rid").alias("low"), F.max("rid").alias("high")).where("low < high").select("sig", "members")
         return materialize(sigs.join(shared, "sig"), "buckets")
 
     def _linked(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
         """The pairs (a, b) that reach the threshold, verified on whole sets."""
         full = pairs.join(sets.select(F.col("rid").alias("a"), F.col("grams").alias("ga")), "a").join(sets.select(F.col("rid").alias("b"), F.col("grams").alias("gb")), "b")
-        return materialize(full.select("a", "b", "ga", "gb").mapInArrow(_verify(self.num, self.den), "a long, b long"), "links")
+        both, every = F.size(F.array_intersect("ga", "gb")), F.size("ga") + F.size("gb")
+        small = F.least(F.size("ga"), F.size("gb")) * self.den >= F.greatest(F.size("ga"), F.size("gb")) * self.num
+        return materialize(full.where(small).where(both * self.den >= (every - both) * self.num).select("a", "b"), "links")
+
+    def _central_pairs(self, buckets: DataFrame) -> DataFrame:
+        """Each representative with the most central one it shares a bucket with: that whose buckets are largest.
+
+        Copies of one text differ from it in fewer places than from one another, and its
+        parts are what they have kept, so it is the most central of them.
+        """
+        weight = buckets.groupBy("rid").agg(F.sum("members").alias("weight"))
+        weighed = buckets.join(weight, "rid")
+        hubs = weighed.groupBy("sig").agg(F.max(F.struct("weight", (-F.col("rid")).alias("neg"))).alias("hub"))
+        return (
+            buckets.join(hubs, "sig").where(F.col("rid") != -F.col("hub.neg"))
+            .groupBy(F.col("rid").alias("b")).agg(F.max("hub").alias("hub")).select((-F.col("hub.neg")).alias("a"), "b")
+        )
+
+    def _open(self, buckets: DataFrame, roots: DataFrame) -> DataFrame:
+        """(rid, root) of the representatives in buckets that span several components."""
+        labelled = buckets.select("sig", "rid").join(roots.withColumnRenamed("node", "rid"), "rid", "left").withColumn("root", F.coalesce("root", "rid"))
+        spans = labelled.groupBy("sig").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("sig")
+        return materialize(labelled.join(spans, "sig").select("rid", "root").distinct(), "open")
+
+    def _prefix_pairs(self, unsettled: DataFrame, sets: DataFrame) -> DataFrame:
+        """Pairs of different components that may link: those that share a rare shingle early enough.
+
+        With shingles ordered from rare to frequent, two linked sets share one among the
+        first n - tn + 1 of each, and what follows the first shared one must suffice for
+        the overlap they need. Copies with many edits begin with shingles of their own and
+        meet nobody. Of the documents with a shingle, those of its most frequent
+        component are never paired with one another.
+        """
+        tokens = sets.join(unsettled, "rid").select("rid", "root", F.size("grams").cast("long").alias("n"), F.explode("grams").alias("gram"))
+        times = tokens.groupBy("gram").agg(F.count(F.lit(1)).alias("times"))
+        order = Window.partitionBy("rid").orderBy("times", "gram")
+        ranked = tokens.join(times, "gram").withColumn("place", F.row_number().over(order))
+        first = materialize(ranked.where(F.col("place") * self.den <= F.col("n") * (self.den - self.num) + self.den).select("gram", "rid", "root", "n", "place"), "prefixes")
+        groups = first.groupBy("gram", "root").agg(F.count(F.lit(1)).alias("k")).groupBy("gram").agg(F.count(F.lit(1)).alias("roots"), F.max(F.struct("k", "root")).alias("top")).where("roots > 1").select("gram", F.col("top.root").alias("top"))
+        marked = first.join(groups, "gram")
+        few = marked.where("root <> top").select("gram", *(F.col(c).alias(f"{c}_a") for c in ("rid", "root", "n", "place")))
+        need = (F.col("n_a") + F.col("n")) * self.num
+        room = F.least(F.col("n_a") - F.col("place_a"), F.col("n") - F.col("place")) + 1
+        pairs = few.join(marked.drop("top"), "gram").where(F.col("root_a") != F.col("root")).where(room * (self.num + self.den) >= need)
+        return pairs.select(F.least("rid_a", "rid").alias("a"), F.greatest("rid_a", "rid").alias("b")).distinct()
 
     def roots(self) -> DataFrame:
         """(node, root) for the representatives that are linked with another, under the smallest one."""
         buckets = self._buckets()
         ids = materialize(buckets.select("rid").distinct(), "candidates")
         ids = broadcast_if(ids, ids.count(), 16)
-        sets = self.rows.join(ids, F.col("doc_id") == F.col("rid"), "left_semi").select(F.col("doc_id").alias("rid"), "text").mapInArrow(_pack_sets(self.width), "rid long, grams binary")
+        sets = self.rows.join(ids, F.col("doc_id") == F.col("rid"), "left_semi").select(F.col("doc_id").alias("rid"), "text").mapInArrow(_pack_sets(self.width), "rid long, grams array<long>")
         sets = materialize(sets.dropDuplicates(["rid"]) if self.repeated() else sets, "sets")
-        tested = materialize(buckets.where("rid <> low").groupBy(F.col("rid").alias("b")).agg(F.min("low").alias("a")).select("a", "b"), "pairs")
-        links = self._linked(tested, sets)
-        roots = components(links)
-        buckets = buckets.select("sig", "rid")
-        for k in range(ROUNDS + 1):
-            labelled = buckets.join(roots.withColumnRenamed("node", "rid"), "rid", "left").select("sig", "rid", F.coalesce("root", "rid").alias("root"))
-            open_sigs = labelled.groupBy("sig").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min_by("rid", F.xxhash64(F.lit(k), "rid")).alias("pivot")).where("lo < hi").select("sig", "pivot")
-            labelled = materialize(labelled.join(open_sigs, "sig"), "open")
-            buckets = labelled.select("sig", "rid")
-            if labelled.isEmpty():
-                return roots
-            if k < ROUNDS:
-                pivots = labelled.where("rid = pivot").select("sig", F.col("root").alias("pivot_root")).distinct()
-                pairs = labelled.join(pivots, "sig").where("root <> pivot_root").select(F.least("rid", "pivot").alias("a"), F.greatest("rid", "pivot").alias("b"))
-            else:
-                left, right = labelled.select("sig", F.col("rid").alias("a"), F.col("root").alias("ra")), labelled.select("sig", F.col("rid").alias("b"), F.col("root").alias("rb"))
-                pairs = left.join(right, "sig").where("a < b and ra <> rb").select("a", "b")
-            pairs = materialize(pairs.distinct().join(tested, ["a", "b"], "left_anti"), "pairs")
-            tested = tested.unionByName(pairs)
-            found = self._linked(pairs, sets)
-            if not found.isEmpty():
-                links = links.unionByName(found)
-                roots = components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(found))
-        return roots
+        roots = components(self._linked(materialize(self._central_pairs(buckets), "pairs"), sets))
+        unsettled = self._open(buckets, roots)
+        if unsettled.isEmpty():
+            return roots
+        found = self._linked(materialize(self._prefix_pairs(unsettled, sets), "pairs"), sets)
+        return components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(found))
 
 
 def _with_components(join: Join) -> DataFrame:

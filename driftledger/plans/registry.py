@@ -1,4 +1,4 @@
-"""Queries and their SQL equivalents, by name. Importing this module loads every query."""
+"""Queries and their SQL equivalents, by name. ``catalog`` loads them all."""
 
 from __future__ import annotations
 
@@ -19,5 +19,3 @@ def query(sql: str | None = None) -> Callable:
 
     return add
 
-
-from driftledger.plans import core, exhibits, relational, streams  # noqa: E402, F401

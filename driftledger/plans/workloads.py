@@ -51,7 +51,7 @@ w0 AS (SELECT t.v AS vm, CASE WHEN n_chars <= 2500 AND doc_id % 3 = 0 THEN 0 WHE
     octet_length(encode(text))::BIGINT AS n, 1 + doc_id % 12 AS notifs FROM documents, range(1, 7) t(v) WHERE (doc_id + t.v) % 7 <> 0),
 w1 AS (SELECT *, row_number() OVER (PARTITION BY vm, pkg ORDER BY path) - 1 AS k FROM w0 WHERE pkg IS NOT NULL),
 wf AS (SELECT vm, pkg, path, c, n, notifs, CASE WHEN pkg = 0 THEN (vm - 1) * {SLOT_US} + k * 200000
-    ELSE coalesce(max(CASE WHEN pkg = 0 THEN (vm - 1) * {SLOT_US} + k * 200000 END) OVER (PARTITION BY vm), 0) + {PAUSE_US} + (CASE WHEN vm = 6 THEN 0 ELSE vm * {SLOT_US} END) + k * 1000000 END AS arr_us FROM w1)"""
+    ELSE coalesce(max(CASE WHEN pkg = 0 THEN (vm - 1) * {SLOT_US} + k * 200000 END) OVER (), 0) + {PAUSE_US} + (CASE WHEN vm = 6 THEN 0 ELSE vm * {SLOT_US} END) + k * 1000000 END AS arr_us FROM w1)"""
 
 PATCH = f"""
 w0 AS (SELECT t.v AS vm, doc_id % {PATCHES} AS pkg, doc_id AS path, encode(text) AS c, octet_length(encode(text))::BIGINT AS n, 1 + doc_id % 12 AS notifs
@@ -120,9 +120,9 @@ def install(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = rows.withColumn("vm", _hosts(6)).where((F.col("path") + F.col("vm")) % 7 != 0)
     keys = rows.select("vm", "pkg", "path").withColumn("k", F.row_number().over(Window.partitionBy("vm", "pkg").orderBy("path")) - 1)
     first = (F.col("vm") - 1) * SLOT_US + F.col("k") * 200_000
-    last = F.coalesce(F.max(F.when(F.col("pkg") == 0, first)).over(Window.partitionBy("vm")), F.lit(0))
-    second = last + PAUSE_US + F.when(F.col("vm") == 6, 0).otherwise(F.col("vm") * SLOT_US) + F.col("k") * 1_000_000
-    times = keys.select("vm", "pkg", "path", F.when(F.col("pkg") == 0, first).otherwise(second).cast("long").alias("arr_us"))
+    ended = keys.agg(F.coalesce(F.max(F.when(F.col("pkg") == 0, first)), F.lit(0)).alias("ended"))
+    second = F.col("ended") + PAUSE_US + F.when(F.col("vm") == 6, 0).otherwise(F.col("vm") * SLOT_US) + F.col("k") * 1_000_000
+    times = keys.crossJoin(F.broadcast(ended)).select("vm", "pkg", "path", F.when(F.col("pkg") == 0, first).otherwise(second).cast("long").alias("arr_us"))
     return rows.join(times, ["vm", "pkg", "path"])
 
 

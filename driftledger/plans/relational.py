@@ -344,3 +344,29 @@ def src_conversation_versions(spark, sf):
 @query("SELECT regexp_extract(url, '://([^/?#]*)', 1) AS vm, url AS path, page_id AS seq, octet_length(encode(html))::BIGINT AS n_bytes FROM pages")
 def src_page_versions(spark, sf):
     return t.page_versions(spark, sf).drop("content")
+
+
+@query()
+def udf_fingerprint(spark, sf):
+    """Fingerprint of each short page address."""
+    from driftledger.functions.pandas_fns import rabin_fingerprint
+
+    return t.table(spark, sf, "pages").select("page_id", rabin_fingerprint(F.encode("url", "UTF-8")).alias("fp"))
+
+
+@query()
+def udaf_lag_area(spark, sf):
+    """Time-weighted mean lag of each host."""
+    from driftledger.functions.pandas_fns import lag_area
+
+    return core.m_lag_curve(spark, sf).groupBy("vm").agg(F.floor(lag_area("arr_us", "lag_us")).cast("long").alias("mean_us"))
+
+
+@query("SELECT vm, path, seq, n_bytes, agg_id FROM (SELECT *, n AS n_bytes FROM (WITH " + w.routed(4) + " SELECT * FROM r))")
+def sink_partitioned(spark, sf):
+    """Versions without content, written by aggregator and read back."""
+    from driftledger.streaming.flows import folder
+
+    path = folder(spark)
+    core.docs(spark, sf, 4).drop("content").write.partitionBy("agg_id").parquet(path)
+    return spark.read.parquet(path).withColumn("agg_id", F.col("agg_id").cast("long")).select("vm", "path", "seq", "n_bytes", "agg_id")

@@ -57,3 +57,16 @@ def stream_join(spark, sf):
 def stream_static(spark, sf):
     hosts = t.hosts6(spark).select("vm", "name")
     return flows.finish(flows.notifications(spark, sf).where("op <> 'meta'").join(F.broadcast(hosts), "vm").select("seq", "name", "op"))
+
+
+@query()
+def stream_heartbeat(spark, sf):
+    """Hosts as aggregators, their notifications as beats: those that stop an hour before the end."""
+    return flows.finish(flows.heartbeats(flows.notifications(spark, sf), 60_000))
+
+
+@query(f"{NT} SELECT count(*) AS in_time, 0::BIGINT AS late FROM nt")
+def stream_late(spark, sf):
+    """A log in one piece has no late rows; tests feed one in pieces."""
+    in_time, late = flows.split_late(flows.notifications(spark, sf), 3_600_000_000)
+    return in_time.agg(F.count(F.lit(1)).alias("in_time")).crossJoin(late.agg(F.count(F.lit(1)).alias("late")))

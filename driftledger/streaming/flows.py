@@ -119,3 +119,40 @@ def lag_join(stream_a: DataFrame, stream_b: DataFrame) -> DataFrame:
     a = stream_a.where("op = 'create'").select(F.col("vm").alias("va"), F.col("path").alias("pa"), F.col("seq").alias("seq_a"), F.col("ts").alias("ta")).withWatermark("ta", "1 hour")
     b = stream_b.where("op = 'delete'").select("vm", "path", F.col("seq").alias("seq_b"), F.col("ts").alias("tb")).withWatermark("tb", "1 hour")
     return a.join(b, F.expr("va = vm AND pa = path AND tb >= ta AND tb <= ta + INTERVAL 6 HOURS")).select("vm", "path", "seq_a", "seq_b")
+
+
+def heartbeats(stream: DataFrame, timeout_ms: int) -> DataFrame:
+    """State by aggregator; one whose beats stop for the timeout, in event time, is reported dead."""
+
+    def watch(key, frames, state: GroupState):
+        if state.hasTimedOut:
+            (last,) = state.get
+            state.remove()
+            yield pd.DataFrame({"agg_id": [int(key[0])], "last_us": [int(last)]})
+            return
+        newest = max(int(f["ts_us"].max()) for f in frames)
+        last = max(newest, state.get[0]) if state.exists else newest
+        state.update((last,))
+        due = last // 1000 + timeout_ms
+        state.setTimeoutTimestamp(max(due, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame({"agg_id": [], "last_us": []}).astype("int64")
+
+    beats = stream.withWatermark("ts", "1 minute").select(F.col("vm").alias("agg_id"), "ts", "ts_us")
+    return beats.groupBy("agg_id").applyInPandasWithState(watch, "agg_id long, last_us long", "last long", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def split_late(stream: DataFrame, allowed_us: int) -> tuple[DataFrame, DataFrame]:
+    """(rows in time, late rows): lateness is judged batch by batch against the newest event so far, and late rows are kept aside."""
+    spark = stream.sparkSession
+    out = folder(spark)
+    newest = {"us": 0}
+
+    def put(batch: DataFrame, batch_id: int) -> None:
+        late = F.col("ts_us") < newest["us"] - allowed_us
+        batch.where(~late).write.mode("overwrite").parquet(f"{out}/in_time/batch={batch_id}")
+        batch.where(late).write.mode("overwrite").parquet(f"{out}/late/batch={batch_id}")
+        newest["us"] = max(newest["us"], batch.agg(F.coalesce(F.max("ts_us"), F.lit(0))).first()[0])
+
+    stream.writeStream.option("checkpointLocation", f"{out}/state").trigger(availableNow=True).foreachBatch(put).start().awaitTermination()
+    read = lambda side: spark.read.schema(stream.schema).parquet(f"{out}/{side}").select(*stream.columns)
+    return read("in_time"), read("late")

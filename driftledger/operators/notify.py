@@ -31,8 +31,8 @@ def build_reports(ops: DataFrame, n_agg: int, batch: int = 1000) -> DataFrame:
 
     Reports are cut by ranges of the log, so no report grows with the table.
     """
-    own = F.array(routing.range_of(routing.position(F.col("path").cast("string")), n_agg).cast("int"))
-    where = F.when(F.col("action") == "delete", F.sequence(F.lit(0), F.lit(n_agg - 1))).otherwise(own)
+    own = F.array(routing.range_of(routing.position(F.col("path").cast("string")), n_agg))
+    where = F.when(F.col("action") == "delete", F.sequence(F.lit(0).cast("long"), F.lit(n_agg - 1).cast("long"))).otherwise(own)
     return (
         ops.withColumn("agg_id", F.explode(where)).withColumn("batch_id", F.expr(f"seq div {batch}"))
         .groupBy("agg_id", "vm", "batch_id").agg(

@@ -129,7 +129,7 @@ def route_digest(spark, sf):
     return routing.load(routing.by_digest(fps(spark, sf), 4))
 
 
-@query(f"{FX1} SELECT 0 AS agg_id, count(*) AS blocks, sum(len)::BIGINT AS bytes FROM fx")
+@query(f"{FX1} SELECT 0::BIGINT AS agg_id, count(*) AS blocks, sum(len)::BIGINT AS bytes FROM fx")
 def route_single(spark, sf):
     return routing.load(routing.single(fps(spark, sf)))
 
@@ -369,7 +369,7 @@ def lan_wan_bytes(spark, sf):
     return dedup.two_round(f).groupBy("agg_id").agg(F.sum("len").alias("wan_bytes"), F.count(F.lit(1)).alias("blocks")).join(f.groupBy("agg_id").agg(F.sum("len").alias("written")), "agg_id")
 
 
-@query(f"{FX} " + _ALL.format(f="fx", r="(SELECT digest, any_value(len) AS len FROM fx GROUP BY digest)").replace("a.written, b.sent", "a.written, b.sent"))
+@query(f"{FX} " + _ALL.format(f="fx", r="(SELECT digest, any_value(len) AS len FROM fx GROUP BY digest)"))
 def m_dedup_wan(spark, sf):
     f = fps(spark, sf, 4)
     return metrics.dedup_aggregate(f, f.groupBy("digest").agg(F.first("len").alias("len")))
@@ -527,7 +527,7 @@ def snap_incremental(spark, sf):
     return snapshot.incremental(_commits(spark, sf))
 
 
-@query(f"{_CI} SELECT agg_id, snap_id, sum(n_rows) OVER w::BIGINT AS n_rows, sum(bytes) OVER w::BIGINT AS bytes FROM inc WINDOW w AS (PARTITION BY agg_id ORDER BY snap_id)".replace("OVER w::BIGINT", "OVER w"))
+@query(f"{_CI} SELECT agg_id, snap_id, (sum(n_rows) OVER w)::BIGINT AS n_rows, (sum(bytes) OVER w)::BIGINT AS bytes FROM inc WINDOW w AS (PARTITION BY agg_id ORDER BY snap_id)")
 def snap_full(spark, sf):
     return snapshot.full(_commits(spark, sf))
 
@@ -637,7 +637,7 @@ def m_lag_summary(spark, sf):
 
 
 STAGES = """, st AS (SELECT vm, 'observed' AS stage, arr_us AS t FROM rn UNION ALL SELECT vm, 'chunked', done1_us FROM rn UNION ALL SELECT vm, 'sent', done2_us FROM rn),
-sc AS (SELECT vm, stage, t // 10000000 AS tick, count(*) AS n FROM st GROUP BY ALL) SELECT vm, stage, tick, sum(n) OVER (PARTITION BY vm, stage ORDER BY tick) AS files FROM sc"""
+sc AS (SELECT vm, stage, t // 10000000 AS tick, count(*) AS n FROM st GROUP BY ALL) SELECT vm, stage, tick, (sum(n) OVER (PARTITION BY vm, stage ORDER BY tick))::BIGINT AS files FROM sc"""
 
 
 @query(timed() + STAGES)

@@ -33,7 +33,7 @@ def _register(name: str, sql: str | None, build) -> None:
     query(sql)(build)
 
 
-@query("SELECT vm, 'vm-' || vm AS name, 'g' || (vm % 4) AS image_id, m AS memory_mb, c AS vcpus, r AS cpu_reservation FROM (VALUES " + ", ".join(f"({h[0]}, {h[3]}, {h[4]}, {h[5]})" for h in t.HOSTS6) + ") x(vm, m, c, r)")
+@query("SELECT vm::BIGINT AS vm, 'vm-' || vm AS name, 'g' || (vm % 4) AS image_id, m AS memory_mb, c AS vcpus, r AS cpu_reservation FROM (VALUES " + ", ".join(f"({h[0]}, {h[3]}, {h[4]}, {h[5]})" for h in t.HOSTS6) + ") x(vm, m, c, r)")
 def tab_hosts(spark, sf):
     return t.hosts6(spark)
 

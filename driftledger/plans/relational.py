@@ -148,9 +148,6 @@ def agg_lag_pctl(spark, sf):
     return core.m_lag_summary(spark, sf).select("vm", "p50_us", "p95_us")
 
 
-_BYTES = "SELECT agg_id, vm, path % 3 AS part, sum(len)::BIGINT AS bytes, grouping_id(agg_id, vm, path % 3)::BIGINT AS level FROM fx GROUP BY "
-
-
 def _cells(spark, sf):
     return core.fps(spark, sf, 4).withColumn("part", F.col("path") % 3)
 
@@ -190,13 +187,13 @@ def win_lag(spark, sf):
     return t.notifications(spark, sf).select("seq", (F.col("ts_us") - F.lag("ts_us").over(by)).alias("since_us"), F.lead("op").over(by).alias("next_op"), F.first("seq").over(by).alias("first_seq"))
 
 
-@query(f"{NT} SELECT seq, sum(bytes) OVER w AS bytes_so_far, max(bytes) OVER (PARTITION BY vm ORDER BY ts_us, seq ROWS BETWEEN 9 PRECEDING AND CURRENT ROW) AS recent_max FROM nt WINDOW w AS (PARTITION BY vm ORDER BY ts_us, seq)")
+@query(f"{NT} SELECT seq, (sum(bytes) OVER w)::BIGINT AS bytes_so_far, max(bytes) OVER (PARTITION BY vm ORDER BY ts_us, seq ROWS BETWEEN 9 PRECEDING AND CURRENT ROW) AS recent_max FROM nt WINDOW w AS (PARTITION BY vm ORDER BY ts_us, seq)")
 def win_running(spark, sf):
     by = Window.partitionBy("vm").orderBy("ts_us", "seq")
     return t.notifications(spark, sf).select("seq", F.sum("bytes").over(by.rowsBetween(Window.unboundedPreceding, 0)).alias("bytes_so_far"), F.max("bytes").over(by.rowsBetween(-9, 0)).alias("recent_max"))
 
 
-@query(f"{NT} SELECT seq, count(*) OVER w AS n, sum(bytes) OVER w AS bytes FROM nt WINDOW w AS (PARTITION BY vm ORDER BY ts_us RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW)")
+@query(f"{NT} SELECT seq, count(*) OVER w AS n, (sum(bytes) OVER w)::BIGINT AS bytes FROM nt WINDOW w AS (PARTITION BY vm ORDER BY ts_us RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW)")
 def win_range_5min(spark, sf):
     """Changes of a host in the hour before each (5 minutes hold hardly one in these tables)."""
     by = Window.partitionBy("vm").orderBy("ts_us").rangeBetween(-3_600_000_000, 0)

@@ -73,6 +73,34 @@ def throttled(jobs: DataFrame, theta: Fraction, wake_us: int = WAKE_US, every_st
     return ran.withColumn("arr_us", F.col("__real")).withColumn("done1_us", from_awake(F.col("done1_us"), wake_us, sleep)).withColumn("done2_us", from_awake(F.col("done2_us"), wake_us, sleep)).drop("__real")
 
 
+def gated(jobs: DataFrame, theta: Fraction, wake_us: int = WAKE_US) -> DataFrame:
+    """The other reading of throttling: sleep holds back the start of work, and what has begun goes on.
+
+    A start depends on the completion before it, so there is no closed form: a host's jobs
+    are streamed in order through a fold.
+    """
+    sleep, cols = sleep_us(theta, wake_us), ["vm", "job", "arr_us", "c1_us", "c2_us", "done1_us", "done2_us"]
+    cycle = wake_us + sleep
+
+    def awake(t: int) -> int:
+        return t if t % cycle < wake_us else (t // cycle + 1) * cycle
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        now, one, two = None, 0, 0
+        for frame in frames:
+            rows = []
+            for vm, job, arr, c1, c2 in zip(*(frame[c] for c in cols[:5])):
+                if vm != now:
+                    now, one, two = vm, 0, 0
+                one = awake(max(int(arr), one)) + int(c1)
+                two = awake(max(one, two)) + int(c2)
+                rows.append((vm, job, arr, c1, c2, one, two))
+            yield pd.DataFrame(rows, columns=cols).astype("int64")
+
+    rows = jobs.select(*cols[:5]).repartition("vm").sortWithinPartitions("vm", "arr_us", "job")
+    return rows.mapInPandas(run, ", ".join(f"{c} long" for c in cols))
+
+
 def occupancy(items: DataFrame, enter: str, leave: str) -> DataFrame:
     """Greatest number of entries held at once by each host: a sweep over entries and exits."""
     moves = items.select("vm", F.col(enter).alias("t"), F.lit(1).alias("d")).unionByName(items.select("vm", F.col(leave).alias("t"), F.lit(-1).alias("d")))

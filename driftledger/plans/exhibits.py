@@ -89,6 +89,18 @@ def agg_pivot_throttle(spark, sf):
     return _sweep(spark, sf).groupBy("theta").agg(F.max("lag_us").alias("max_us"), F.expr("sum(lag_us) div count(1)").alias("avg_us"))
 
 
+@query()
+def tab_throttle_gated(spark, sf):
+    """The sweep where sleep only holds back starts and the link takes most of the time (20 times its usual cost)."""
+    slow_link = core.jobs(spark, sf, "sort").withColumn("c2_us", F.col("c2_us") * 20)
+    out = None
+    for theta, share in core.THETAS.items():
+        one = metrics.lag_curve(pipeline.gated(slow_link, share)).withColumn("theta", F.lit(theta))
+        out = one if out is None else out.unionByName(one)
+    by = out.groupBy("vm").pivot("theta", list(core.THETAS)).agg(F.expr("sum(lag_us) div count(1)"))
+    return by.select("vm", *(F.col(k).alias(f"t_{k}") for k in core.THETAS))
+
+
 def dedup_table(files: DataFrame, cutter=None) -> DataFrame:
     """By host: notifications, files, bytes written, unique and duplicate, sent, ratio; and a row of totals (vm 0)."""
     found = w.blocks(files, cutter)

@@ -207,6 +207,14 @@ def test_throttle_equals_brute_force(spark):
         assert got == brute_throttled([r[:2] for r in rows], 6, pipeline.sleep_us(theta, 6))
 
 
+def test_gated_starts_wait_and_work_goes_on(spark):
+    j = jobs(spark, [(0, 7, 4), (1, 1, 1), (30, 2, 2)])
+    got = pipeline.gated(j, Fraction(1, 2), wake_us=5).orderBy("job").collect()
+    assert [(r.done1_us, r.done2_us) for r in got] == [(7, 14), (11, 15), (32, 34)]
+    free = pipeline.gated(j, Fraction(0), wake_us=5).orderBy("job").collect()
+    assert [r.done2_us for r in free] == [r.done2_us for r in pipeline.tandem(j).orderBy("job").collect()]
+
+
 def test_cache_never_replacing_reads_once(spark):
     b = spark.createDataFrame([(1, i, 0, 1, 5, True) for i in range(50)], "vm long, job long, arr_us long, c1_us long, c2_us long, wanted boolean")
     got = {p: pipeline.cache(b, 5, p).first() for p in ("block", "fifo", "random", "none")}

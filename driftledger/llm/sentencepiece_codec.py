@@ -27,8 +27,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 MARK = "▁"
-#: Words whose paths a worker keeps; the memory starts afresh when it is full.
-MEMORY = 400_000
+#: Words whose paths a worker keeps, in each of two generations: when the younger is full it
+#: becomes the older one, so that frequent words stay.
+MEMORY = 200_000
 #: What an unknown character costs below the lowest score of the model.
 UNKNOWN_PENALTY = 10.0
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
@@ -64,8 +65,10 @@ class Codec:
             self.automaton.make_automaton()
         self.by_word = not any(MARK in p.lstrip(MARK) for p in self.ids)
         self.by_line = self.by_word and not any("\n" in p for p in self.ids)
-        self.fits: dict[tuple[int, int], bool] = {}
+        self.single = {p for p in self.ids if len(p) == 1}
+        self.fits: dict[int, bool] = {}  # by left id times the number of pieces plus right id
         self.words: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
         self.shown = [self._shown(i) for i in range(len(self.pieces))]
 
     def _shown(self, i: int) -> str:
@@ -88,7 +91,7 @@ class Codec:
 
     def _fit(self, left: int, right: int) -> bool:
         """Whether the second piece may follow the first (BPE)."""
-        key = (left, right)
+        key = left * len(self.pieces) + right
         found = self.fits.get(key)
         if found is None:
             if len(self.fits) >= 4 * MEMORY:
@@ -99,39 +102,15 @@ class Codec:
 
     def path(self, text: str) -> tuple[int, ...]:
         """Ids of a text in which spaces are marked already."""
-        n, ids, scores, bpe, fits = len(text), self.ids, self.scores, self.bpe, self.fits
-        best: list[float | None] = [None] * (n + 1)
-        starts, last = [0] * (n + 1), [-1] * (n + 1)  # of the last piece on the best path to each position
-        best[0] = 0.0
-        at = n if all(c in ids for c in text) else 0  # characters up to here are settled
-
-        def settle(upto: int) -> None:
-            """Characters that are no piece stand for themselves."""
-            for p in range(at, upto):
-                score = best[p]
-                if text[p] not in ids and score is not None and (best[p + 1] is None or not bpe and score + self.lowest > best[p + 1]):
-                    best[p + 1], starts[p + 1], last[p + 1] = score + self.lowest, p, -1
-
-        for end, (i, size) in self.automaton.iter(text) if ids else ():
-            if end > at:
-                settle(end)
-                at = end
-            upto = end + 1
-            start = upto - size
-            score = best[start]
-            if score is None:
-                continue
-            if bpe:
-                if best[upto] is not None:
-                    continue
-                fit = fits.get((last[start], i))
-                if fit or fit is None and self._fit(last[start], i):
-                    best[upto], starts[upto], last[upto] = score, start, i
-            else:
-                score += scores[i]
-                if best[upto] is None or score > best[upto]:
-                    best[upto], starts[upto], last[upto] = score, start, i
-        settle(n)
+        n = len(text)
+        starts: list[int] = [0] * (n + 1)  # of the last piece on the best path to each position
+        last: list[int | None] = [None] * (n + 1)  # that piece; -1 for a character without a piece
+        last[0] = -1
+        whole = self.single.issuperset(text)
+        if self.bpe:
+            self._merge_pass(text, starts, last, whole)
+        else:
+            self._score_pass(text, starts, last, whole)
         out: list[int] = []
         p = n
         while p > 0:
@@ -143,7 +122,53 @@ class Codec:
             elif not out or out[-1] != self.unknown:
                 out.append(self.unknown)
             p = start
-        return tuple(reversed(out))
+        out.reverse()
+        return tuple(out)
+
+    def _merge_pass(self, text: str, starts: list[int], last: list, whole: bool) -> None:
+        """BPE: the first piece that fits at a position is the only one, as every prefix has one path."""
+        fits, fit_anew, ids, many = self.fits, self._fit, self.ids, len(self.pieces)
+        at = 0  # characters up to here are settled
+        for end, (i, size) in self.automaton.iter(text) if ids else ():
+            if not whole:
+                for p in range(at, end):
+                    if last[p + 1] is None and text[p] not in ids:
+                        last[p + 1], starts[p + 1] = -1, p
+                at = max(at, end)
+            upto = end + 1
+            if last[upto] is None:
+                start = upto - size
+                before = last[start]
+                if before is not None:
+                    fit = fits.get(before * many + i)
+                    if fit or fit is None and fit_anew(before, i):
+                        last[upto], starts[upto] = i, start
+        for p in range(at, len(text)) if not whole else ():
+            if last[p + 1] is None and text[p] not in ids:
+                last[p + 1], starts[p + 1] = -1, p
+
+    def _score_pass(self, text: str, starts: list[int], last: list, whole: bool) -> None:
+        """Unigram: every piece that ends at a position relaxes its best score."""
+        ids, scores, lowest = self.ids, self.scores, self.lowest
+        best: list[float | None] = [None] * (len(text) + 1)
+        best[0] = 0.0
+
+        def settle(p: int) -> None:
+            if text[p] not in ids and best[p] is not None and (best[p + 1] is None or best[p] + lowest > best[p + 1]):
+                best[p + 1], last[p + 1], starts[p + 1] = best[p] + lowest, -1, p
+
+        at = 0
+        for end, (i, size) in self.automaton.iter(text) if ids else ():
+            if not whole:
+                for p in range(at, end):
+                    settle(p)
+                at = max(at, end)
+            upto = end + 1
+            start = upto - size
+            if best[start] is not None and (best[upto] is None or best[start] + scores[i] > best[upto]):
+                best[upto], last[upto], starts[upto] = best[start] + scores[i], i, start
+        for p in range(at, len(text)) if not whole else ():
+            settle(p)
 
     def _word(self, word: str) -> tuple[int, ...]:
         """Path of a space mark and a word without spaces, kept for the next time."""
@@ -161,15 +186,18 @@ class Codec:
     def _remembered(self, marked: str) -> tuple[int, ...]:
         if not marked:
             return ()
-        found = self.words.get("\x00" + marked)
+        key = " " + marked  # no word holds a space
+        found = self.words.get(key)
         if found is None:
-            found = self.path(marked)
-            self._keep("\x00" + marked, found)
+            found = self.older.get(key)
+            if found is None:
+                found = self.path(marked)
+            self._keep(key, found)
         return found
 
     def _keep(self, word: str, ids: tuple[int, ...]) -> None:
         if len(self.words) >= MEMORY:
-            self.words.clear()
+            self.words, self.older = {}, self.words
         if len(word) < 64:
             self.words[word] = ids
 
@@ -184,11 +212,12 @@ class Codec:
             for run in re.findall(f"{MARK}*[^{MARK}]+|{MARK}+", marked):
                 out += self._remembered(run) if "\n" not in run or not self.by_line else self._lines(run)
             return out
-        get = self.words.get
         for word in text.split(" "):
-            ids = get(word)
+            ids = self.words.get(word)
             if ids is None:
-                ids = self._word(word)
+                ids = self.older.get(word)
+                if ids is None:
+                    ids = self._word(word)
                 self._keep(word, ids)
             out += ids
         return out

@@ -8,6 +8,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+_OWN_FOLDERS: dict[str, str] = {}
 #: Largest table, in bytes by our own estimate, that an operator broadcasts on purpose.
 BROADCAST_BYTES = 32 << 20
 
@@ -16,8 +17,9 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder all executors share: spark.checkpoint.dir, or a folder of our own where it is unset (tests)."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not folder:
-        folder = tempfile.mkdtemp(prefix="driftledger-")
-        spark.conf.set("spark.checkpoint.dir", folder)
+        app = spark.sparkContext.applicationId
+        folder = _OWN_FOLDERS.setdefault(app, "") or tempfile.mkdtemp(prefix="driftledger-")
+        _OWN_FOLDERS[app] = folder
     return folder.rstrip("/")
 
 

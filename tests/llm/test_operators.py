@@ -8,7 +8,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
-from hypothesis import given, settings
+from hypothesis import example, given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
@@ -393,6 +393,7 @@ def library():
 
 @settings(max_examples=300, deadline=None)
 @given(st.lists(st.sampled_from(["a", "the", " ", "  ", "\n", "ing", "é", "日本", "1", "<s>", "<0x41>", "▁", "\t", "𠀀", "\x00", "er", "tion", "."]), max_size=14).map("".join))
+@example("\n\x00")
 def test_ids_equal_the_library(codec, library, text):
     ids = codec.encode(text)
     assert ids == library.encode(text) and codec.decode(ids) == library.decode(ids)

@@ -31,10 +31,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from driftledger.llm.shared import broadcast_if, materialize
+from driftledger.llm.shared import broadcast_if, materialize, release_worker_memory
 
 U = np.uint64
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES = 1 << 18
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -66,7 +66,7 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray, width: int) -> list[np.n
     n, docs = len(data), len(offsets) - 1
     if not n:
         return [np.empty(0, np.uint64)] * docs
-    ahead, back = _powers(1 << max(20, int(n).bit_length()))
+    ahead, back = _powers(1 << max(19, int(n).bit_length()))
     space = _SPACE[data]
     first, last = np.empty(n, bool), np.empty(n, bool)
     first[0], last[-1] = True, True
@@ -163,6 +163,7 @@ def _texts(batch: pa.RecordBatch, column: str) -> Iterator[tuple[int, int, np.nd
 
 def _sketch(width: int, scheme: Scheme):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release_worker_memory()
         for batch in batches:
             for at, end, data, offsets in _texts(batch, "text"):
                 sets = shingle_sets(data, offsets, width)
@@ -182,6 +183,7 @@ def _sketch(width: int, scheme: Scheme):
 
 def _pack_sets(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release_worker_memory()
         for batch in batches:
             for at, end, data, offsets in _texts(batch, "text"):
                 sets = shingle_sets(data, offsets, width)

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
-from driftledger.llm.shared import broadcast_if, materialize
+from driftledger.llm.shared import broadcast_if, materialize, release_worker_memory
 
 SYMBOLS = "#*$%&|<>"
 SPACES = " \t\n\x0b\x0c\r"
@@ -80,6 +80,7 @@ def profile_text(text: str) -> tuple[list[int], list[int], list[int]]:
 
 
 def _profile_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    release_worker_memory()
     for batch in batches:
         for start in range(0, batch.num_rows, 500):
             part = batch.slice(start, 500)

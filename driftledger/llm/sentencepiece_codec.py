@@ -26,6 +26,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from driftledger.llm.shared import WORKER_MEMORY
+
 MARK = "▁"
 #: Words whose paths a worker keeps, in each of two generations: when the younger is full it
 #: becomes the older one, so that frequent words stay.
@@ -249,6 +251,7 @@ class Codec:
 
 
 _CODECS: dict[int, Codec] = {}
+WORKER_MEMORY.append(_CODECS)
 
 
 def _codec(model: bytes) -> Codec:

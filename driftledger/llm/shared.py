@@ -23,6 +23,16 @@ def shared_folder(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
+#: What operators keep in a Python worker between tasks. Workers are reused by later operators.
+WORKER_MEMORY: list[dict] = []
+
+
+def release_worker_memory() -> None:
+    """Let go of what earlier operators have kept in this worker."""
+    for kept in WORKER_MEMORY:
+        kept.clear()
+
+
 def materialize(df: DataFrame, label: str) -> DataFrame:
     """Write ``df`` once into the shared folder and read it back: cuts lineage and survives lost executors."""
     spark = df.sparkSession

@@ -2,9 +2,10 @@
 
 Lines are normalised (A-Z lower-cased, ASCII white space collapsed) and hashed; for each
 host the distinct documents that carry a line are counted, exact copies of a text once.
-A line in more than ``max(min_docs, share * documents of the host)`` documents is removed
-from every document of that host, and a document that loses more than ``max_lost`` of its
-words is rejected. Counts run as two aggregations that combine before the shuffle, so a
+A line in more than ``max(min_docs, min(share * documents of the host, max_docs))``
+documents is removed from every document of that host, and a document that loses more than
+``max_lost`` of its words is rejected. ``max_docs`` keeps the limit from growing with the
+host: from 500 texts on, a line's verdict depends on its documents alone. Counts run as two aggregations that combine before the shuffle, so a
 line, text or host with a third of all rows never meets in one task.
 
 Cases: null text counts as empty; a null host is a host of its own; empty lines are never
@@ -32,6 +33,8 @@ MIN_WORDS = 50
 MAX_REPEAT_PERCENT = 50
 MIN_DOCS = 20
 SHARE = 0.05
+#: The share's limit at 500 texts of a host; no host's limit is above it.
+MAX_DOCS = 25
 MAX_LOST = 0.5
 NO_HOST = "\x00"
 
@@ -105,7 +108,7 @@ def profile(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     return rows.mapInArrow(_profile_batches, schema)
 
 
-def frequent_lines(profiled: DataFrame, min_docs: int = MIN_DOCS, share: float = SHARE) -> DataFrame:
+def frequent_lines(profiled: DataFrame, min_docs: int = MIN_DOCS, share: float = SHARE, max_docs: int = MAX_DOCS) -> DataFrame:
     """(host, line hash) of the lines above their host's limit."""
     hosts = profiled.groupBy("__host", "__k1", "__k2").agg(F.lit(1)).groupBy("__host").agg(F.count(F.lit(1)).alias("__docs"))
     counted = (
@@ -114,16 +117,16 @@ def frequent_lines(profiled: DataFrame, min_docs: int = MIN_DOCS, share: float =
         .groupBy("__host", "__line").agg(F.count(F.lit(1)).alias("__n"))
         .where(F.col("__n") > min_docs)
     )
-    return counted.join(hosts, "__host").where(F.col("__n") > F.col("__docs") * share).select("__host", "__line")
+    return counted.join(hosts, "__host").where(F.col("__n") > F.least(F.col("__docs") * share, F.lit(float(max_docs)))).select("__host", "__line")
 
 
 def judge(
     docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source",
-    min_docs: int = MIN_DOCS, share: float = SHARE, max_lost: float = MAX_LOST,
+    min_docs: int = MIN_DOCS, share: float = SHARE, max_docs: int = MAX_DOCS, max_lost: float = MAX_LOST,
 ) -> tuple[DataFrame, DataFrame]:
     """(profiled documents with verdicts, host and text hashes with the lines to remove)."""
     profiled = materialize(profile(docs, id_col=id_col, text_col=text_col, host_col=host_col), "lines")
-    frequent = materialize(frequent_lines(profiled, min_docs, share), "frequent")
+    frequent = materialize(frequent_lines(profiled, min_docs, share, max_docs), "frequent")
     frequent = broadcast_if(frequent, frequent.count(), 48)
     losses = (
         profiled.select("__host", "__k1", "__k2", F.explode(F.arrays_zip("__lines", "__line_words")).alias("__l"))

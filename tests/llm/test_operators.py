@@ -449,6 +449,18 @@ def test_rules_remove_common_lines(spark):
     assert quality_rules.filter_documents(df).columns == df.columns
 
 
+def test_a_hot_source_has_the_limit_of_a_small_one(spark):
+    """One line in 50 documents goes from a source of 60 and from one of 1,200 alike; one in 20 stays in both."""
+    rows = []
+    for start, host, n in ((0, "small", 60), (10_000, "hot", 1200)):
+        for i in range(n):
+            head = ["Often seen line"] * (i < 50) + ["Seldom seen line"] * (i < 20)
+            rows.append((start + i, "\n".join([*head, " ".join(f"{host}{i}x{k}" for k in range(60))]), host))
+    got = {r.doc_id: r.n_removed_words for r in quality_rules.verdicts(docs(spark, rows)).collect()}
+    assert [got[i] for i in range(60)] == [3] * 50 + [0] * 10
+    assert [got[10_000 + i] for i in range(1200)] == [3] * 50 + [0] * 1150
+
+
 def test_rule_statistics_equal_brute_force(spark, odd, empty):
     texts = ["a b c a b c d", "x\nx\n \nx", "# * $%&|<> é", "one two three one two three one two three", " ".join(["r"] * 80), " ".join(f"k{i}" for i in range(70))]
     got = {r.doc_id: r for r in quality_rules.verdicts(docs(spark, [(i, t, "s") for i, t in enumerate(texts)])).collect()}

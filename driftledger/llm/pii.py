@@ -105,12 +105,13 @@ _FOLDABLE = re.compile("[" + re.escape("".join(_FOLD) + _INVISIBLE) + "]")
 
 _NUMBER_WORDS = {"zero": "0", "oh": "0", "one": "1", "two": "2", "three": "3", "four": "4", "five": "5", "six": "6", "seven": "7", "eight": "8", "nine": "9"}
 _NUMBER = "|".join(_NUMBER_WORDS)
-_SPELLED_RUN = re.compile(rf"(?<![A-Za-z0-9])(?:plus[ -]+)?(?:{_NUMBER}|[0-9])(?:[ -]+(?:dot|point|dash)?[ -]*(?:{_NUMBER}|[0-9]+))+(?![A-Za-z])", re.I)
-_SPELLED_WORD = re.compile(rf"plus[ -]+|[ ]*(?:dot|point)[ ]*|[ ]*dash[ ]*|(?:{_NUMBER})", re.I)
-_SPELLED_ANY = re.compile(rf"(?<![A-Za-z])(?:{_NUMBER})[ -]+(?:(?:dot|point|dash)[ -]+)?(?:{_NUMBER})(?![A-Za-z])", re.I)
+#: Spaces before a sign, tried once for each run of spaces, so that long runs stay linear.
+_LEAD = "(?:(?<![ ])[ ]++)?"
+_SPELLED_RUN = re.compile(rf"(?<![A-Za-z0-9])(?:plus[ -]++)?(?:{_NUMBER}|[0-9])(?:[ -]++(?:(?:dot|point|dash)[ -]*+)?(?:{_NUMBER}|[0-9]+))+(?![A-Za-z])", re.I)
+_SPELLED_WORD = re.compile(rf"plus[ -]+|{_LEAD}(?:dot|point|dash)[ ]*|(?:{_NUMBER})", re.I)
 _DOT_WORD = r"(?:dot|punto|punkt|point)"
-_BRACKET_AT = re.compile(r"[ ]*(?:\[[ ]?(?:at|@)[ ]?\]|\([ ]?(?:at|@)[ ]?\)|\{[ ]?(?:at|@)[ ]?\}|<(?:at|@)>)[ ]*", re.I)
-_BRACKET_DOT = re.compile(rf"[ ]*(?:\[[ ]?(?:{_DOT_WORD}|\.)[ ]?\]|\([ ]?(?:{_DOT_WORD}|\.)[ ]?\)|\{{[ ]?(?:{_DOT_WORD}|\.)[ ]?\}}|<{_DOT_WORD}>)[ ]*", re.I)
+_BRACKET_AT = re.compile(_LEAD + r"(?:\[[ ]?(?:at|@)[ ]?\]|\([ ]?(?:at|@)[ ]?\)|\{[ ]?(?:at|@)[ ]?\}|<(?:at|@)>)[ ]*", re.I)
+_BRACKET_DOT = re.compile(_LEAD + rf"(?:\[[ ]?(?:{_DOT_WORD}|\.)[ ]?\]|\([ ]?(?:{_DOT_WORD}|\.)[ ]?\)|\{{[ ]?(?:{_DOT_WORD}|\.)[ ]?\}}|<{_DOT_WORD}>)[ ]*", re.I)
 _WORDED = re.compile(r"(?<=[A-Za-z0-9])[ ]+at[ ]+(?=[A-Za-z0-9-]+(?:[ ]+dot[ ]+[A-Za-z0-9-]+)+)", re.I)
 _NUMBER_DOT = re.compile(r"(?<=[0-9])[ ]+dot[ ]+(?=[0-9])", re.I)
 _WORD_DOT = re.compile(r"(?<=[A-Za-z0-9])[ ]+dot[ ]+(?=[A-Za-z0-9])", re.I)
@@ -166,25 +167,13 @@ def _spelled(tape: Tape) -> bool:
     return tape.rewrite(_SPELLED_WORD, put)
 
 
-def _has_disguise(text: str) -> bool:
-    low = text.lower()
-    if _FOLDABLE.search(text):
-        return True
-    if "dot" in low or "[at]" in low or "(at)" in low or "{at}" in low or "<at>" in low or "at )" in low or "at ]" in low or "[.]" in low or "(.)" in low or "[@]" in low or "(@)" in low:
-        return True
-    if sum(low.count(w) for w in ("two", "three", "four", "five", "six", "seven", "eight", "nine", "zero")) >= 2:
-        return bool(_SPELLED_ANY.search(text))
-    return False
-
-
 def disguised_spans(text: str) -> list[Span]:
     """Spans found after normalisation, in source offsets."""
-    if not _has_disguise(text):
-        return []
     tape = Tape(text)
     changed = tape.rewrite(_FOLDABLE, lambda m: _FOLD.get(m.group(), ""))
-    changed |= tape.rewrite(_BRACKET_AT, lambda m: "@")
-    changed |= tape.rewrite(_BRACKET_DOT, lambda m: ".")
+    if any(c in tape.text for c in "[({<"):
+        changed |= tape.rewrite(_BRACKET_AT, lambda m: "@")
+        changed |= tape.rewrite(_BRACKET_DOT, lambda m: ".")
     if tape.rewrite(_WORDED, lambda m: "@") or "@" in tape.text:
         changed |= tape.rewrite(_WORD_DOT, lambda m: ".")
     changed |= tape.rewrite(_NUMBER_DOT, lambda m: ".")

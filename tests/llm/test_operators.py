@@ -513,6 +513,16 @@ def test_disguises_map_back(text, hit):
     assert hit not in pii.redact_text(text)
 
 
+@pytest.mark.parametrize("text", [
+    "plus 4 four 7 nine 1 two 3 four 5 six 7", "plus one oh one one oh one oh one one one oh", "bob [ @ ] mail.com", "bob ( at) mail.com", "bob {@} mail.com",
+    "bob@mail (punkt) com", "bob@mail [punto] com", "bob@mail [ Point ] com",
+])
+def test_no_other_word_is_needed_for_a_disguise(text):
+    """Alone, and beside words that have nothing to do with it."""
+    for before in ("", "an anecdote of 2 – 3 lines: "):
+        assert text in [(before + text)[s:e] for _, s, e in pii.spans_of(before + text)[1]]
+
+
 def test_clean_texts_stay(real):
     for t in ("look at the house and dot the i", "we met at noon", "one two three go", "a dot com boom"):
         assert pii.spans_of(t) == ([], []) and pii.redact_text(t) == t
@@ -527,6 +537,15 @@ def test_long_runs_are_linear():
     assert time.time() - began < 60
 
 
+def test_long_runs_of_spaces_are_linear():
+    import time
+
+    began = time.time()
+    for t in (" " * 200_000, "[" + " " * 200_000, "1 " + "-" * 200_000, "one two" + " " * 200_000 + "x", "a" + " " * 200_000 + "at" + " " * 200_000, "( " * 100_000, "1 1a " * 40_000):
+        pii.spans_of(t)
+    assert time.time() - began < 20
+
+
 def test_pii_documents(odd, empty, real):
     rows = pii.digests(odd).collect()
     assert len(rows) == len(ODD) and pii.digests(empty).count() == 0

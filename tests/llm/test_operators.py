@@ -187,6 +187,24 @@ def test_wrapper_drops_what_stays_the_same(spark):
     assert html_wrapper.extract(df.limit(0)).count() == 0
 
 
+def extracted(spark, pages):
+    df = spark.createDataFrame([(i, f"http://h.example/{i}", h) for i, h in enumerate(pages)], "page_id long, url string, html string")
+    return {r.page_id: r.text for r in html_wrapper.extract(df).collect()}
+
+
+@pytest.mark.parametrize("first", [None, "", "<html><body><div id=a><p>Sa", "<html><body><table><tr><td>Please log in</td></tr></table></body></html>"])
+def test_the_first_page_does_not_decide(spark, first):
+    page = "<html><body><div id=a><p>Same words on every page</p></div><div id=b><p>Story {i} unlike any {j}</p></div><div id=c>All rights stay with us</div></body></html>"
+    got = extracted(spark, [first] + [page.format(i=i, j=i * i) for i in range(1, 20)])
+    assert all(got[i] == f"Story {i} unlike any {i * i}" for i in range(1, 20))
+
+
+def test_constant_texts_among_like_siblings(spark):
+    page = "<html><body><div>Menu with many a word</div><div><p>Story {i} unlike any {j}</p><p>A notice on every page</p><p>{k} more</p></div><div>Rights and such</div></body></html>"
+    got = extracted(spark, [page.format(i=i, j=i * i, k=i + 7) for i in range(12)])
+    assert all(got[i] == f"Story {i} unlike any {i * i}\n{i + 7} more" for i in range(12))
+
+
 def test_alignment_is_the_largest_matching():
     def bone(key, *kids):
         b = html_wrapper.Bone(key)

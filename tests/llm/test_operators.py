@@ -205,6 +205,16 @@ def test_constant_texts_among_like_siblings(spark):
     assert all(got[i] == f"Story {i} unlike any {i * i}\n{i + 7} more" for i in range(12))
 
 
+@pytest.mark.parametrize("mirrors", [["x"] * 5, [f"x{k}" for k in range(5)]])
+def test_a_group_of_copies_keeps_its_article(spark, mirrors):
+    """Copies first, whole or with another headline, hold a table that the host's other pages lack."""
+    page = "<html><body>{top}<article><h1>{h}</h1><p>Text {h} of its own</p>{more}</article><div>All rights stay with us</div></body></html>"
+    copies = [page.format(h=h, top="<p>Mirrored</p>", more="<table><tr><td>Rare facts {}</td></tr></table>") for h in mirrors]
+    got = extracted(spark, copies + [page.format(h=f"h{i}", top="", more="") for i in range(20)])
+    assert all(got[i] == f"{h}\nText {h} of its own\nRare facts {{}}" for i, h in enumerate(mirrors))
+    assert all(got[len(mirrors) + i] == f"h{i}\nText h{i} of its own" for i in range(20))
+
+
 def test_alignment_is_the_largest_matching():
     def bone(key, *kids):
         b = html_wrapper.Bone(key)

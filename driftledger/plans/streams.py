@@ -45,7 +45,7 @@ def stream_dedup(spark, sf):
 
 @query()
 def stream_pending(spark, sf):
-    return flows.finish(flows.pending_jobs(flows.notifications(spark, sf), core.SERVICE_US * 60))
+    return flows.closed_jobs(flows.notifications(spark, sf), core.SERVICE_US * 60)
 
 
 @query(f"{NT} SELECT a.vm, a.path, a.seq AS seq_a, b.seq AS seq_b FROM nt a JOIN nt b ON a.op = 'create' AND b.op = 'delete' AND a.vm = b.vm AND a.path = b.path AND b.ts_us >= a.ts_us AND b.ts_us <= a.ts_us + 21600000000")

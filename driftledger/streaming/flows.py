@@ -33,15 +33,17 @@ def notifications(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1)
 
 def finish(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Run a stream over what is there and read its Parquet sink; in complete mode the last batch replaces the rest."""
-    spark = stream.sparkSession
-    out = folder(spark)
+    out = folder(stream.sparkSession)
+    _run(stream, out, mode)
+    return stream.sparkSession.read.schema(stream.schema).parquet(f"{out}/data").select(*stream.columns)
+
 
+def _run(stream: DataFrame, out: str, mode: str = "append") -> None:
     def put(batch: DataFrame, batch_id: int) -> None:
         batch.write.mode("overwrite").parquet(f"{out}/data" if mode == "complete" else f"{out}/data/batch={batch_id}")
 
     q = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{out}/state").trigger(availableNow=True).foreachBatch(put).start()
     q.awaitTermination()
-    return spark.read.schema(stream.schema).parquet(f"{out}/data").select(*stream.columns)
 
 
 def ticks(stream: DataFrame, minutes: int = 60) -> DataFrame:
@@ -75,24 +77,56 @@ def first_seen(stream: DataFrame, horizon: str = "40 days") -> DataFrame:
 
 
 def pending_jobs(stream: DataFrame, service_us: int) -> DataFrame:
-    """Coalescing with state by file: a write joins the job in waiting, which starts a service time after its first write."""
+    """Coalescing with state by file: a write joins the job in waiting, which starts a service time after its first write.
+
+    A job leaves when a later write of its file arrives, or when the watermark passes its start.
+    Late writes are folded in as they arrive. Rows with ``op`` "end" only move the watermark.
+    """
 
     def fold(key, frames, state: GroupState):
-        start, first, last, n = state.get if state.exists else (None, 0, 0, 0)
+        def job(first, last, n):
+            return (*map(int, key), int(first), int(last), int(n))
+
         out = []
-        rows = pd.concat(list(frames)).sort_values(["ts_us", "seq"])
-        for seq, ts in zip(rows["seq"], rows["ts_us"]):
-            if start is not None and ts <= start + service_us:
-                last, n = int(seq), n + 1
-                continue
-            if start is not None:
-                out.append((*map(int, key), int(first), int(last), int(n)))
-            start, first, last, n = int(ts), int(seq), int(seq), 0
-        state.update((start, first, last, n))
+        if state.hasTimedOut:
+            out.append(job(*state.get[1:]))
+            state.remove()
+        else:
+            start, first, last, n = state.get if state.exists else (None, 0, 0, 0)
+            rows = pd.concat(list(frames)).sort_values(["ts_us", "seq"])
+            rows = rows[rows["op"] != "end"]
+            if not len(rows):
+                return
+            for seq, ts in zip(rows["seq"], rows["ts_us"]):
+                if start is not None and ts <= start + service_us:
+                    last, n = int(seq), n + 1
+                    continue
+                if start is not None:
+                    out.append(job(first, last, n))
+                start, first, last, n = int(ts), int(seq), int(seq), 0
+            state.update((start, first, last, n))
+            state.setTimeoutTimestamp(max((start + service_us) // 1000 + 1, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(out, columns=["vm", "path", "first_seq", "last_seq", "n_absorbed"]).astype("int64")
 
-    keyed = stream.where(F.col("op").isin("create", "modify")).select("vm", "path", "seq", "ts_us").groupBy("vm", "path")
-    return keyed.applyInPandasWithState(fold, "vm long, path long, first_seq long, last_seq long, n_absorbed long", "start long, first long, last long, n long", "append", GroupStateTimeout.NoTimeout)
+    # Spark drops rows whose event time is behind the watermark before a fold with timers; this column never is.
+    on_time = F.lit("2200-01-01").cast("timestamp").alias("on_time", metadata={"spark.watermarkDelayMs": 3_600_000})
+    writes = stream.where(F.col("op").isin("create", "modify", "end")).withWatermark("ts", "1 hour")
+    keyed = writes.select("vm", "path", "seq", "ts_us", "op", on_time).groupBy("vm", "path")
+    return keyed.applyInPandasWithState(fold, "vm long, path long, first_seq long, last_seq long, n_absorbed long", "start long, first long, last long, n long", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def closed_jobs(stream: DataFrame, service_us: int) -> DataFrame:
+    """The jobs of a log that ends: after all of it, an end mark lets the watermark pass every waiting job."""
+    spark = stream.sparkSession
+    out = folder(spark)
+    mark = spark.range(1).select(F.lit("end").alias("op"), F.lit("2200-01-01").cast("timestamp").alias("ts"))
+    mark = mark.select(*(F.col(f.name) if f.name in mark.columns else F.lit(None).cast(f.dataType).alias(f.name) for f in stream.schema))
+    mark.limit(0).write.parquet(f"{out}/end")
+    jobs = pending_jobs(stream.unionByName(spark.readStream.schema(stream.schema).parquet(f"{out}/end")), service_us)
+    _run(jobs, out)
+    mark.write.mode("append").parquet(f"{out}/end")
+    _run(jobs, out)
+    return spark.read.schema(jobs.schema).parquet(f"{out}/data").select(*jobs.columns)
 
 
 def index_by_batch(stream: DataFrame) -> DataFrame:

@@ -72,6 +72,30 @@ def test_pending_jobs_over_batches(spark, tmp_path):
     assert [tuple(r) for r in flows.finish(flows.pending_jobs(s, 10)).collect()] == [(1, 1, 1, 3, 2)]
 
 
+def test_the_last_job_of_each_file_leaves(spark, tmp_path):
+    """In one run once the watermark passes it, at the end of a log always; a file written once has its row."""
+    rows = [[(1, 1, 1, "create", 0, 1), (2, 1, 1, "modify", 5, 1), (3, 1, 2, "create", 7, 1)], [(4, 1, 1, "modify", 100, 1)], [(5, 2, 2, "create", 300 * M, 1)]]
+    s = pieces(spark, tmp_path, rows)
+    assert {(1, 1, 1, 2, 1), (1, 1, 4, 4, 0), (1, 2, 3, 3, 0)} <= {tuple(r) for r in flows.finish(flows.pending_jobs(s, 10)).collect()}
+    assert sorted(tuple(r) for r in flows.closed_jobs(s, 10).collect()) == [(1, 1, 1, 2, 1), (1, 1, 4, 4, 0), (1, 2, 3, 3, 0), (2, 2, 5, 5, 0)]
+
+
+def test_stream_pending_equals_the_whole_table(spark, sf):
+    from driftledger.plans import core, streams
+    from driftledger.sources import tables
+
+    want, service = [], core.SERVICE_US * 60
+    for (vm, path), rows in tables.notifications(spark, sf).where("op IN ('create', 'modify')").toPandas().groupby(["vm", "path"], dropna=False):
+        job = None
+        for seq, ts in rows.sort_values(["ts_us", "seq"])[["seq", "ts_us"]].itertuples(index=False):
+            if job and ts <= job[0] + service:
+                job[2:] = [seq, job[3] + 1]
+            else:
+                job = [ts, seq, seq, 0]
+                want.append((vm, path, job))
+    assert sorted(tuple(r) for r in streams.stream_pending(spark, sf).collect()) == sorted((v, p, *j[1:]) for v, p, j in want)
+
+
 def test_late_rows_go_aside(spark, tmp_path):
     s = pieces(spark, tmp_path, [[(1, 1, 1, "create", 100 * M, 1)], [(2, 1, 1, "modify", 10 * M, 1), (3, 1, 1, "modify", 101 * M, 1)]])
     in_time, late = flows.split_late(s, 5 * M)

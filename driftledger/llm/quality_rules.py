@@ -170,7 +170,8 @@ def filter_documents(docs: DataFrame, *, text_col: str = "text", host_col: str =
         losses.select("__host", "__k1", "__k2", "__drop"), ["__host", "__k1", "__k2"], "full_outer"
     )
     decided = materialize(judged, "verdicts")
-    decided = broadcast_if(decided, decided.count(), 512)
+    n, n_lines = decided.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.greatest(F.size("__drop"), F.lit(0))), F.lit(0))).first()
+    decided = broadcast_if(decided, n, 128 + 8 * -(-n_lines // max(n, 1)))
     text = F.when(F.col("__drop").isNull(), F.col(text_col)).otherwise(_without_lines(F.col(text_col), F.col("__drop")))
     out = (
         docs.withColumn("__host", F.coalesce(F.col(host_col).cast("string"), F.lit(NO_HOST)))

@@ -82,24 +82,35 @@ def example_texts(rendered: DataFrame) -> DataFrame:
 
 
 class _Reader:
-    """Reads one conversation's pieces in order and sums up what they hold."""
+    """Reads one conversation's pieces in order, checks each example against them, and sums up what they hold.
+
+    An example is the stream up to its end: it holds every turn before it if the pieces leave no gap,
+    and its mask is right if it covers the reply and nothing else.
+    """
 
     def __init__(self, conv_id):
-        self.conv_id, self.turns, self.loss_chars, self.chars = conv_id, 0, 0, 0
+        self.conv_id, self.turns, self.loss_chars, self.chars, self.at = conv_id, 0, 0, 0, 0
         self.every, self.loss = hashlib.sha256(), hashlib.sha256()
 
     def read(self, piece: str, start: int, end, loss_start, loss_end) -> None:
         if not (piece.startswith(OPEN) and piece.endswith(CLOSE)):
             raise ValueError("not a rendered turn")
+        if start != self.at:
+            raise ValueError("a turn before this one is missing")
+        self.at += len(piece)
         cut = piece.index(ROLE_END)
         role, text = unescape(piece[len(OPEN) : cut]), unescape(piece[cut + len(ROLE_END) : -len(CLOSE)])
         self.turns += 1
         self.every.update(f"{role}\n{text}\n".encode())
         if loss_start is not None:
             reply = unescape(piece[loss_start - start : loss_end - start])
+            if reply != text or end is None:
+                raise ValueError("the mask is not the reply")
             self.loss_chars += len(reply)
             self.loss.update(reply.encode())
         if end is not None:
+            if end != self.at:
+                raise ValueError("an example ends elsewhere than its turn")
             self.chars += end
 
     def row(self) -> tuple:

@@ -407,6 +407,21 @@ def test_chat_round_trip(spark):
 # --- SentencePiece -------------------------------------------------------------------------
 
 
+def test_reading_back_checks_context_and_mask():
+    ask, reply = (f"{chat.OPEN}{role}{chat.ROLE_END}{text}{chat.CLOSE}" for role, text in (("user", "hi"), ("assistant", "yes")))
+    n, m = len(ask), len(ask) + len(reply)
+    mask = (m - len(chat.CLOSE) - 3, m - len(chat.CLOSE))
+    for start, end, span in ((n, m, mask), (0, len(reply), (mask[0] - n, mask[1] - n)), (n, m + 1, mask), (n, m, (mask[0] - 1, mask[1]))):
+        reader = chat._Reader(1)
+        reader.read(ask, 0, None, None, None)
+        if (start, end, span) == (n, m, mask):
+            reader.read(reply, start, end, *span)
+            assert reader.row()[1] == 2 and reader.row()[3] == 3 and reader.row()[5] == m
+        else:
+            with pytest.raises(ValueError):
+                reader.read(reply, start, end, *span)
+
+
 @pytest.fixture(scope="module")
 def codec():
     return sentencepiece_codec.Codec(sentencepiece_codec.read_model(PIECES))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 import numpy as np
 import pandas as pd
 from pyspark.sql.functions import pandas_udf
@@ -10,34 +12,28 @@ from pyspark.sql.types import DoubleType, LongType
 from driftledger.operators import chunking
 
 
-def _whole(data: bytes, profile: chunking.Profile) -> int:
-    x = 0
-    for b in data:
-        x = (x << 8) | b
-        for k in range(x.bit_length() - 1, profile.degree - 1, -1):
-            if x >> k & 1:
-                x ^= profile.poly << (k - profile.degree)
-    return x
+#: Bytes taken in at a time: a residue times x^(8 * 512) plus the residue of the next 512 bytes.
+_STEP = 512
 
 
 @pandas_udf(LongType())
 def rabin_fingerprint(content: pd.Series) -> pd.Series:
-    """Residue of a whole content by the test polynomial."""
+    """Residue of a whole content by the test polynomial.
+
+    The fingerprint is linear, so a stretch of bytes is the XOR of one table entry for each
+    byte, looked up at once; the residue so far is moved on by such a table too.
+    """
     profile = chunking.TEST
-    step = np.array([_reduced(v << profile.degree, profile) for v in range(256)], np.uint64)
-    shift, mask, out = np.uint64(profile.degree - 8), np.uint64((1 << profile.degree) - 1), []
-    for raw in content:
-        x = np.uint64(0)
-        for b in raw or b"":
-            x = ((x << np.uint64(8)) & mask | np.uint64(b)) ^ step[int(x >> shift)]
-        out.append(int(x))
-    return pd.Series(out, dtype="int64")
-
-
-def _reduced(x: int, profile: chunking.Profile) -> int:
-    while x.bit_length() > profile.degree:
-        x ^= profile.poly << (x.bit_length() - 1 - profile.degree)
-    return x
+    entries = chunking.tables(replace(profile, window=_STEP + 4))
+
+    def residue(raw: bytes) -> int:
+        x = 0
+        for at in range(0, len(raw), _STEP):
+            piece = np.frombuffer(x.to_bytes(4, "big") + raw[at : at + _STEP], np.uint8)
+            x = int(np.bitwise_xor.reduce(entries[np.arange(len(piece) - 1, -1, -1), piece]))
+        return x
+
+    return pd.Series([residue(raw or b"") for raw in content], dtype="int64")
 
 
 @pandas_udf(DoubleType())

@@ -126,60 +126,101 @@ def _with(df: DataFrame, fields: list[StructField]) -> StructType:
     return StructType([f for f in df.schema.fields if f.name != "content"] + fields)
 
 
-def _by_bytes(df: DataFrame, cut_of, digest: bool) -> DataFrame:
-    """Run a cutter over ``content`` and emit a row for each block; content itself goes no further."""
+def batch_cuts(data: np.ndarray, offsets: np.ndarray, natural, window: int, max_len: int, min_len: int = 0) -> np.ndarray:
+    """Cuts of all files of a buffer at once, as offsets in the buffer; every file's end is one.
+
+    Windows that reach over the start of their file are not looked at, so a cut depends on
+    its own file only.
+    """
+    ends = offsets[1:][np.diff(offsets) > 0]
+    found = natural(data)
+    begin = offsets[np.searchsorted(offsets, found - 1, side="right") - 1]
+    cuts = np.union1d(found[found - begin >= window], ends).astype(np.int64)
+    if not min_len:
+        return bounded(cuts, int(offsets[-1]), max_len)
+    edges = np.searchsorted(cuts, np.concatenate([[0], ends]), side="right")
+    begins = np.concatenate([[0], ends[:-1]]).astype(np.int64) if len(ends) else ends
+    parts = [bounded(cuts[lo:hi] - at, int(end - at), max_len, min_len) + at for lo, hi, at, end in zip(edges[:-1], edges[1:], begins, ends)]
+    return np.concatenate(parts) if parts else np.empty(0, np.int64)
+
+
+def _buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(bytes, offsets from 0) of a binary column; nulls are empty."""
+    column = pa.concat_arrays([column.cast(pa.large_binary()).fill_null(b"")])
+    _, at, raw = column.buffers()
+    offsets = np.frombuffer(at, np.int64)[column.offset : column.offset + len(column) + 1]
+    data = np.frombuffer(raw, np.uint8) if raw is not None else np.empty(0, np.uint8)
+    return data[offsets[0] : offsets[-1]], offsets - offsets[0]
+
+
+#: Bytes of content worked on at a time; a larger file is worked on as a whole.
+_PIECE = 1 << 22
+
+
+def _by_bytes(df: DataFrame, cutter, digest: bool) -> DataFrame:
+    """Run a cutter over ``content`` and emit a row for each block; content itself goes no further.
+
+    ``cutter()`` is made once a task and maps (data, offsets) to the cuts of all files.
+    """
     fields = [StructField(n, LongType()) for n in ("blk_no", "off", "len")] + ([StructField("digest", BinaryType())] if digest else [])
     names = [f.name for f in df.schema.fields if f.name != "content"]
+    out_names = [*names, *(f.name for f in fields)]
+
+    def cut_piece(piece: pa.RecordBatch, cut_of) -> pa.RecordBatch | None:
+        data, offsets = _buffer(piece.column("content"))
+        cuts = cut_of(data, offsets)
+        if not len(cuts):
+            return None
+        starts = np.concatenate([[0], cuts[:-1]])
+        rows = np.searchsorted(offsets, starts, side="right") - 1
+        no = np.arange(len(cuts)) - np.searchsorted(starts, offsets[rows])
+        cols = [piece.column(n).take(pa.array(rows)) for n in names] + [pa.array(x.astype(np.int64)) for x in (no, starts - offsets[rows], cuts - starts)]
+        if digest:
+            view = memoryview(data)
+            cols.append(pa.array([hashlib.sha256(view[a:b]).digest() for a, b in zip(starts.tolist(), cuts.tolist())], pa.binary()))
+        return pa.RecordBatch.from_arrays(cols, names=out_names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cutter = cut_of()
+        cut_of = cutter()
         for batch in batches:
-            rows, offs, lens, nos, digests = [], [], [], [], []
-            for i, raw in enumerate(batch.column("content")):
-                raw = raw.as_buffer() if raw.is_valid else b""
-                cuts = cutter(np.frombuffer(raw, np.uint8))
-                if not len(cuts):
-                    continue
-                starts = np.concatenate([[0], cuts[:-1]]).astype(np.int64)
-                rows.append(np.full(len(cuts), i))
-                nos.append(np.arange(len(cuts)))
-                offs.append(starts)
-                lens.append(cuts - starts)
-                if digest:
-                    view = memoryview(raw)
-                    digests += [hashlib.sha256(view[a:b]).digest() for a, b in zip(starts.tolist(), cuts.tolist())]
-            if rows:
-                take = pa.array(np.concatenate(rows))
-                cols = [batch.column(n).take(take) for n in names] + [pa.array(np.concatenate(x).astype(np.int64)) for x in (nos, offs, lens)]
-                yield pa.RecordBatch.from_arrays(cols + ([pa.array(digests, pa.binary())] if digest else []), names=[*names, "blk_no", "off", "len", *(["digest"] if digest else [])])
+            if not batch.num_rows:
+                continue
+            _, offsets = _buffer(batch.column("content"))
+            at = 0
+            while at < batch.num_rows:
+                end = max(at + 1, int(np.searchsorted(offsets, offsets[at] + _PIECE, side="right")) - 1)
+                if (rows := cut_piece(batch.slice(at, end - at), cut_of)) is not None:
+                    yield rows
+                at = end
 
     out = df.mapInArrow(run, _with(df, fields))
     return out.withColumn("digest", F.lower(F.hex("digest"))) if digest else out
 
 
-def rabin_blocks(df: DataFrame, profile: Profile = TEST) -> DataFrame:
-    """Content-defined blocks with their digests."""
+def _cutter(profile: Profile, max_len: int, hashed=None):
+    """A cutter of whole buffers by the polynomial fingerprint, or by ``hashed(data, profile)``."""
+
+    def make():
+        lookup = None if hashed else _lookup(profile)
+        natural = (lambda data: hashed(data, profile)) if hashed else (lambda data: natural_cuts(data, profile, lookup))
+        return lambda data, offsets: batch_cuts(data, offsets, natural, profile.window, max_len, profile.min_len)
+
+    return make
 
-    def cutter():
-        lookup = _lookup(profile)
-        return lambda data: bounded(natural_cuts(data, profile, lookup), len(data), profile.max_len, profile.min_len)
 
-    return _by_bytes(df, cutter, True)
+def rabin_blocks(df: DataFrame, profile: Profile = TEST) -> DataFrame:
+    """Content-defined blocks with their digests."""
+    return _by_bytes(df, _cutter(profile, profile.max_len), True)
 
 
 def poly_blocks(df: DataFrame, profile: Profile = TEST) -> DataFrame:
     """The same by the multiplicative hash, which costs log2(w) multiplications a byte."""
-    return _by_bytes(df, lambda: lambda data: bounded(poly_cuts(data, profile), len(data), profile.max_len, profile.min_len), True)
+    return _by_bytes(df, _cutter(profile, profile.max_len, poly_cuts), True)
 
 
 def candidates(df: DataFrame, profile: Profile = TEST) -> DataFrame:
     """Natural pieces only: each row ends at a natural cut, or at the end of its file."""
-
-    def cutter():
-        lookup = _lookup(profile)
-        return lambda data: bounded(natural_cuts(data, profile, lookup), len(data), 1 << 62)
-
-    return _by_bytes(df, cutter, False)
+    return _by_bytes(df, _cutter(profile, 1 << 62), False)
 
 
 def fixed_blocks(df: DataFrame, size: int) -> DataFrame:

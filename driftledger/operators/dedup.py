@@ -6,13 +6,19 @@ of this module; round 2 reads it by (vm, path, off, len).
 
 from __future__ import annotations
 
+from decimal import Decimal
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
+#: Block numbers of a file take up the last 18 digits of the order, its version the 19 before: any two LONGs fit.
+_BLOCKS = 10**18
+
+
 def order() -> Column:
-    """Total order of block writes, as one LONG, so that the holder is a mutable-buffer minimum."""
-    return F.col("seq") * (1 << 20) + F.col("blk_no")
+    """Total order of block writes by (version, block), as one DECIMAL: a mutable aggregation buffer, so that hash aggregation serves."""
+    return F.col("seq").cast("decimal(19,0)") * F.lit(Decimal(_BLOCKS)) + F.col("blk_no").cast("decimal(19,0)")
 
 
 def seed_from_images(golden_fps: DataFrame) -> DataFrame:
@@ -29,10 +35,9 @@ def two_round(fps: DataFrame, index: DataFrame | None = None) -> DataFrame:
     if index is not None:
         fps = fps.join(index, ["agg_id", "digest"], "left_anti")
     o = order()
-    return fps.groupBy("agg_id", "digest").agg(
-        F.min(o).alias("ord"), F.min_by("vm", o).alias("vm"), F.min_by("path", o).alias("path"), F.min_by("seq", o).alias("seq"),
-        F.min_by("off", o).alias("off"), F.min_by("len", o).alias("len"),
-    )
+    asked = fps.groupBy("agg_id", "digest").agg(F.min(o).alias("ord"), F.min_by("vm", o).alias("vm"), F.min_by("path", o).alias("path"), F.min_by("off", o).alias("off"), F.min_by("len", o).alias("len"))
+    return asked.withColumn("blk_no", F.pmod("ord", F.lit(Decimal(_BLOCKS))).cast("long")).withColumn("seq", F.floor((F.col("ord") - F.col("blk_no")) / F.lit(Decimal(_BLOCKS))).cast("long")).select(
+        "agg_id", "digest", "vm", "path", "seq", "blk_no", "off", "len")
 
 
 def updated_index(index: DataFrame, requests: DataFrame) -> DataFrame:
@@ -50,7 +55,7 @@ def by_batch(fps: DataFrame, batch: Column) -> DataFrame:
 def origins(fps: DataFrame) -> DataFrame:
     """Bytes by host and origin: first copy anywhere, repeated within the host, or first here but known from another."""
     o = order()
-    hosts = fps.groupBy("digest", "vm").agg(F.min(o).alias("mine"), F.sum("len").alias("bytes"), F.first("len").alias("len"))
+    hosts = fps.groupBy("digest", "vm").agg(F.min(o).alias("mine"), F.sum("len").alias("bytes"), F.first("len").alias("len"))  # a row for each host at most
     first = hosts.withColumn("first", F.min("mine").over(Window.partitionBy("digest")))
     return first.groupBy("vm").agg(
         F.sum(F.when(F.col("mine") == F.col("first"), F.col("len")).otherwise(0)).alias("first_bytes"),
@@ -59,10 +64,18 @@ def origins(fps: DataFrame) -> DataFrame:
     )
 
 
-def pack_messages(requests: DataFrame, most: int = 500) -> DataFrame:
-    """Messages of at most ``most`` blocks for each aggregator and host."""
-    place = F.row_number().over(Window.partitionBy("agg_id", "vm").orderBy("ord")) - 1
-    return requests.withColumn("msg_no", F.floor(place / most))
+def pack_messages(requests: DataFrame, most: int = 500, versions_apart: int = 1024) -> DataFrame:
+    """Messages of at most ``most`` blocks for each aggregator and host, in the order of (version, block).
+
+    The first host to move is asked for nearly everything, so its requests are numbered in
+    sub-ranges of versions, each a window of its own, and the sub-ranges' sizes are added up.
+    """
+    part = requests.withColumn("__part", F.expr(f"seq div {versions_apart}"))
+    key = ["agg_id", "vm", "__part"]
+    before = Window.partitionBy("agg_id", "vm").orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)
+    starts = part.groupBy(*key).agg(F.count(F.lit(1)).alias("__n")).select(*key, F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__start"))
+    place = F.col("__start") + F.row_number().over(Window.partitionBy(*key).orderBy("seq", "blk_no")) - 1
+    return part.join(starts, key).withColumn("msg_no", F.floor(place / most)).drop("__part", "__start")
 
 
 def messages(packed: DataFrame) -> DataFrame:
@@ -81,9 +94,11 @@ def payloads(requests: DataFrame, versions: DataFrame) -> DataFrame:
 
 
 def edit_cost(before: DataFrame, after: DataFrame) -> DataFrame:
-    """Bytes of the edited versions, and those of blocks the versions before do not have."""
-    new = after.join(before.select("digest").distinct(), "digest", "left_anti").groupBy("digest").agg(F.first("len").alias("len"))
-    return after.agg(F.sum("len").alias("bytes")).crossJoin(new.agg(F.coalesce(F.sum("len"), F.lit(0)).alias("resent_bytes"), F.count(F.lit(1)).alias("resent_blocks")))
+    """Bytes of the edited versions, and those of blocks the versions before do not have. Each side is read once."""
+    known = before.select("digest").distinct().withColumn("known", F.lit(True))
+    found = after.groupBy("digest").agg(F.sum("len").alias("bytes"), F.first("len").alias("len")).join(known, "digest", "left")
+    new = F.col("known").isNull()
+    return found.agg(F.sum("bytes").alias("bytes"), F.coalesce(F.sum(F.when(new, F.col("len"))), F.lit(0)).alias("resent_bytes"), F.count(F.when(new, F.lit(1))).alias("resent_blocks"))
 
 
 def sampled_estimate(fps: DataFrame, k: int) -> DataFrame:

@@ -29,10 +29,9 @@ def dedup_aggregate(written: DataFrame, requests: DataFrame) -> DataFrame:
 
 
 def unique_duplicate(fps: DataFrame) -> DataFrame:
-    """Bytes by host of content on no other host, and of content also elsewhere."""
-    hosts = fps.groupBy("digest", "vm").agg(F.sum("len").alias("bytes"))
-    spread = hosts.groupBy("digest").agg(F.count(F.lit(1)).alias("hosts"))
-    return hosts.join(spread, "digest").groupBy("vm").agg(
+    """Bytes by host of content on no other host, and of content also elsewhere. A digest has at most one row for each host in its window."""
+    hosts = fps.groupBy("digest", "vm").agg(F.sum("len").alias("bytes")).withColumn("hosts", F.count(F.lit(1)).over(Window.partitionBy("digest")))
+    return hosts.groupBy("vm").agg(
         F.sum(F.when(F.col("hosts") == 1, F.col("bytes")).otherwise(0)).alias("unique_bytes"), F.sum(F.when(F.col("hosts") > 1, F.col("bytes")).otherwise(0)).alias("dup_bytes")
     )
 
@@ -45,9 +44,8 @@ def reduction(ops: DataFrame, jobs: DataFrame) -> DataFrame:
 
 def route_loss(fps: DataFrame) -> DataFrame:
     """Bytes sent more than once because equal blocks have different owners."""
-    scoped = fps.groupBy("agg_id", "digest").agg(F.first("len").alias("len")).agg(F.sum("len").alias("scoped"))
-    once = fps.groupBy("digest").agg(F.first("len").alias("len")).agg(F.sum("len").alias("once"))
-    return scoped.crossJoin(once).select("scoped", "once", (F.col("scoped") - F.col("once")).alias("loss_bytes"))
+    owned = fps.groupBy("agg_id", "digest").agg(F.first("len").alias("len")).groupBy("digest").agg(F.sum("len").alias("scoped"), F.first("len").alias("once"))
+    return owned.agg(F.sum("scoped").alias("scoped"), F.sum("once").alias("once")).select("scoped", "once", (F.col("scoped") - F.col("once")).alias("loss_bytes"))
 
 
 def lag_by_file(ran: DataFrame) -> DataFrame:
@@ -97,3 +95,38 @@ def control_bytes(fps: DataFrame, requests: DataFrame) -> DataFrame:
     w = fps.groupBy("vm").agg(F.sum("len").alias("written"), (F.count(F.lit(1)) * DIGEST_BYTES).alias("control"))
     s = requests.groupBy("vm").agg(F.sum("len").alias("sent"))
     return w.join(s, "vm", "left").select("vm", "control", milli(F.col("written"), F.coalesce("sent", F.lit(0)) + F.col("control")).alias("net_dedup_milli"))
+
+
+def mean_held(ran: DataFrame) -> DataFrame:
+    """Average bytes between cutting and sending: each job's bytes for the time they wait, over the span."""
+    span = F.max("done2_us") - F.min("arr_us")
+    held = F.sum(F.col("sent").cast("decimal(38,0)") * (F.col("done2_us") - F.col("done1_us")))
+    return ran.groupBy("vm").agg(held.alias("held"), span.alias("span")).select("vm", F.when(F.col("span") > 0, F.expr("held div span")).cast("long").alias("held_bytes"))
+
+
+def held_curve(ran: DataFrame, tick_us: int) -> DataFrame:
+    """Bytes that are cut but not sent at the end of each tick in which that changes."""
+    moves = ran.where("sent > 0").select("vm", F.explode(F.array(F.struct(F.col("done1_us").alias("t"), F.col("sent").alias("d")), F.struct(F.col("done2_us").alias("t"), (-F.col("sent")).alias("d")))).alias("x"))
+    net = moves.groupBy("vm", F.expr(f"x.t div {tick_us}").alias("tick")).agg(F.sum("x.d").alias("d"))
+    upto = Window.partitionBy("vm").orderBy("tick").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return net.select("vm", "tick", F.sum("d").over(upto).alias("held_bytes"))
+
+
+def busy_curve(clocked: DataFrame, wake_us: int, sleep_us: int) -> DataFrame:
+    """Share of each cycle that the agent works, from stage times in its awake clock (done1_us, done2_us, c1_us, c2_us).
+
+    A stage's work ends at its completion and has no break in that clock, so it covers one
+    interval, which is dealt out to the cycles it meets; both stages together may fill two.
+    """
+    work = clocked.select("vm", F.explode(F.array(*(F.struct((F.col(f"done{k}_us") - F.col(f"c{k}_us")).alias("a"), F.col(f"done{k}_us").alias("b")) for k in (1, 2)))).alias("x")).select("vm", "x.a", "x.b")
+    ticks = work.withColumn("tick", F.explode(F.sequence(F.expr(f"a div {wake_us}"), F.expr(f"(b - 1) div {wake_us}"))))
+    share = F.least("b", (F.col("tick") + 1) * wake_us) - F.greatest("a", F.col("tick") * wake_us)
+    return ticks.groupBy("vm", "tick").agg(F.sum(share).alias("busy_us")).select(
+        "vm", "tick", (F.col("tick") * (wake_us + sleep_us)).alias("from_us"), "busy_us", F.expr(f"busy_us * 1000 div {wake_us + sleep_us}").alias("busy_milli"))
+
+
+def aggregator_load(fps: DataFrame, requests: DataFrame, span: DataFrame, lookup_us: int, intake_rate: int) -> DataFrame:
+    """The aggregator's busy time and share over a span (one row), its index in bytes; it looks up every fingerprint and takes in what it asked for."""
+    looked = fps.agg(F.count(F.lit(1)).alias("lookups"), F.countDistinct("vm").alias("agents"))
+    got = requests.agg(F.coalesce(F.sum("len"), F.lit(0)).alias("bytes"), (F.count(F.lit(1)) * DIGEST_BYTES).alias("index_bytes"))
+    return looked.crossJoin(got).crossJoin(span).withColumn("busy_us", F.expr(f"lookups * {lookup_us} + bytes * 1000000 div {intake_rate}")).withColumn("busy_milli", milli(F.col("busy_us"), F.col("span_us")))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from driftledger.operators import routing
@@ -26,15 +26,27 @@ def classify(notifs: DataFrame) -> DataFrame:
     return notifs.withColumn("kind", kind).select(*notifs.columns, "kind", F.posexplode(steps).alias("step", "action"))
 
 
-def build_reports(ops: DataFrame, n_agg: int, batch: int = 1000) -> DataFrame:
+def slices(notifs: DataFrame, every: int, excluded_prefixes: tuple[str, ...] = (), *, path_col: str = "path") -> DataFrame:
+    """The whole log by consecutive checkpoints: entries ``every`` numbers apart fall in one slice, excluded paths in none."""
+    out = notifs.withColumn("slice_no", F.expr(f"seq div {every}"))
+    for prefix in excluded_prefixes:
+        out = out.where(~F.col(path_col).cast("string").startswith(prefix))
+    return out
+
+
+def build_reports(ops: DataFrame, owners: DataFrame, n_agg: int, batch: int = 1000) -> DataFrame:
     """Per aggregator and host what changed, without content; deletes go to every aggregator.
 
-    Reports are cut by ranges of the log, so no report grows with the table.
+    ``owners`` (vm, path, agg_id) holds the owner of each file by its leading bytes; a file
+    that cannot be read is one of no bytes. Reports are cut by ranges of the log, so no
+    report grows with the table.
     """
-    own = F.array(routing.range_of(routing.position(F.col("path").cast("string")), n_agg))
-    where = F.when(F.col("action") == "delete", F.sequence(F.lit(0).cast("long"), F.lit(n_agg - 1).cast("long"))).otherwise(own)
+    empty = routing.range_of(routing.position(F.lit("")), n_agg)
+    own = F.array(F.coalesce(F.col("agg_id"), empty))
+    every = F.sequence(F.lit(0).cast("long"), F.lit(n_agg - 1).cast("long"))
+    routed = ops.join(owners.select("vm", "path", "agg_id"), ["vm", "path"], "left")
     return (
-        ops.withColumn("agg_id", F.explode(where)).withColumn("batch_id", F.expr(f"seq div {batch}"))
+        routed.withColumn("agg_id", F.explode(F.when(F.col("action") == "delete", every).otherwise(own))).withColumn("batch_id", F.expr(f"seq div {batch}"))
         .groupBy("agg_id", "vm", "batch_id").agg(
             F.count(F.lit(1)).alias("n_changes"), F.sum((F.col("action") == "delete").cast("long")).alias("n_deletes"),
             F.min("seq").alias("first_seq"), F.max("seq").alias("last_seq"),
@@ -52,12 +64,12 @@ def _job() -> list:
     return [F.min("ts_us").alias("enq_us"), F.max("ts_us").alias("last_us"), F.max("seq").alias("last_seq"), (F.count(F.lit(1)) - 1).alias("n_absorbed"), F.max_by("bytes", "seq").alias("bytes")]
 
 
-def coalesce_gap(ops: DataFrame, gap_us: int) -> DataFrame:
-    """Writes of a file that follow one another by at most ``gap_us`` are one job."""
+def coalesce_gap(ops: DataFrame, gap_us: int, *more: Column) -> DataFrame:
+    """Writes of a file that follow one another by at most ``gap_us`` are one job; ``more`` are further aggregates of its writes."""
     by = Window.partitionBy("vm", "path").orderBy("ts_us", "seq")
     opened = F.coalesce((F.col("ts_us") - F.lag("ts_us").over(by) > gap_us).cast("long"), F.lit(1))
     numbered = ops.withColumn("job", F.sum(opened).over(by.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
-    return numbered.groupBy("vm", "path", "job").agg(*_job())
+    return numbered.groupBy("vm", "path", "job").agg(*_job(), *more)
 
 
 def coalesce_tick(ops: DataFrame, tick_us: int) -> DataFrame:

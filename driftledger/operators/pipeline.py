@@ -9,7 +9,7 @@ times are whole microseconds.
 from __future__ import annotations
 
 import random
-from collections import OrderedDict
+from collections import OrderedDict, deque
 from collections.abc import Iterator
 from fractions import Fraction
 
@@ -55,6 +55,12 @@ def from_awake(u: Column, wake: int, sleep: int) -> Column:
     return F.when((rest == 0) & (u > 0), (laps - 1) * cycle + wake).otherwise(laps * cycle + rest)
 
 
+def clocked(jobs: DataFrame, theta: Fraction, wake_us: int = WAKE_US) -> DataFrame:
+    """Stage times in the clock that runs only while the agent is awake; ``real_us`` is the arrival."""
+    sleep = sleep_us(theta, wake_us)
+    return tandem(jobs.withColumn("real_us", F.col("arr_us")).withColumn("arr_us", to_awake(F.col("arr_us"), wake_us, sleep)))
+
+
 def throttled(jobs: DataFrame, theta: Fraction, wake_us: int = WAKE_US, every_stage: bool = False) -> DataFrame:
     """Chunking and sending run only while awake; reading the log is never throttled, unless ``every_stage``.
 
@@ -68,9 +74,8 @@ def throttled(jobs: DataFrame, theta: Fraction, wake_us: int = WAKE_US, every_st
         cycle = wake_us + sleep
         asleep = F.pmod("arr_us", F.lit(cycle).cast("long")) >= wake_us
         arrivals = jobs.withColumn("arr_us", F.when(asleep, (F.floor(F.col("arr_us") / F.lit(cycle).cast("long")) + 1) * cycle).otherwise(F.col("arr_us")))
-    clock = arrivals.withColumn("__real", F.col("arr_us")).withColumn("arr_us", to_awake(F.col("arr_us"), wake_us, sleep))
-    ran = tandem(clock)
-    return ran.withColumn("arr_us", F.col("__real")).withColumn("done1_us", from_awake(F.col("done1_us"), wake_us, sleep)).withColumn("done2_us", from_awake(F.col("done2_us"), wake_us, sleep)).drop("__real")
+    back = lambda c: from_awake(F.col(c), wake_us, sleep)
+    return clocked(arrivals, theta, wake_us).withColumn("arr_us", F.col("real_us")).withColumn("done1_us", back("done1_us")).withColumn("done2_us", back("done2_us")).drop("real_us")
 
 
 def gated(jobs: DataFrame, theta: Fraction, wake_us: int = WAKE_US) -> DataFrame:
@@ -109,71 +114,127 @@ def occupancy(items: DataFrame, enter: str, leave: str) -> DataFrame:
     return netted.withColumn("held", F.sum("d").over(upto)).groupBy("vm").agg(F.max("held").alias("max_held"), F.count(F.lit(1)).alias("moments"))
 
 
-_CACHE = "vm long, policy string, blocks long, hits long, second_reads long, waits long, wait_us long, done_us long"
-
-
-def cache(blocks: DataFrame, cap: int, policy: str = "block", seed: int = 1) -> DataFrame:
-    """Producer-consumer cache of each host (blocks: vm, job, arr_us, c1_us, c2_us, wanted).
+_CACHE = "vm long, cap long, policy string, blocks long, hits long, second_reads long, waits long, wait_us long, done_us long"
+
+
+class _Held:
+    """Entries of a bounded cache by digest, each with the number of its blocks that wait to be sent."""
+
+    def __init__(self, cap: int, policy: str, seed: int):
+        self.cap, self.policy, self.rng = cap, policy, random.Random(seed)
+        self.waiting: OrderedDict = OrderedDict()
+        self.keys: list = []  # for random victims: a list, and where each key is in it
+        self.place: dict = {}
+
+    def __contains__(self, key) -> bool:
+        return key in self.waiting
+
+    def __len__(self) -> int:
+        return len(self.waiting)
+
+    def drop(self, key) -> None:
+        del self.waiting[key]
+        if self.policy == "random":
+            at, last = self.place.pop(key), self.keys.pop()
+            if last != key:
+                self.keys[at], self.place[last] = last, at
+
+    def put(self, key) -> None:
+        """Keep a block; beyond the capacity an entry is replaced. A block that is there already is touched."""
+        if key in self.waiting:
+            self.waiting[key] += 1
+            if self.policy == "lru":
+                self.waiting.move_to_end(key)
+            return
+        while self.policy != "block" and len(self.waiting) >= self.cap:
+            self.drop(self.rng.choice(self.keys) if self.policy == "random" else next(iter(self.waiting)))
+        self.waiting[key] = 1
+        if self.policy == "random":
+            self.place[key] = len(self.keys)
+            self.keys.append(key)
+
+    def take(self, key) -> bool:
+        """Send one block of an entry; True if that frees it."""
+        self.waiting[key] -= 1
+        if not self.waiting[key]:
+            self.drop(key)
+            return True
+        return False
+
+
+class _Host:
+    """Producer and consumer of one host under one capacity and policy."""
+
+    def __init__(self, vm: int, cap: int, policy: str, seed: int):
+        self.vm, self.cap, self.policy, self.held = vm, cap, policy, _Held(cap, policy, seed + vm)
+        self.blocks = self.hits = self.again = self.waits = self.wait = self.done = self.made = self.sent = 0
+        self.line: deque = deque()  # cut, in order, not yet taken: (digest, made, c1, c2, wanted)
+        self.exits: deque = deque()  # entries taken but still being sent, by the time they leave
+
+    def consume(self, until: int | None) -> None:
+        """Let the sender take blocks from the front of the line until a time."""
+        while self.line and (until is None or max(self.sent, self.line[0][1]) < until):
+            key, made, c1, c2, wanted = self.line.popleft()
+            there = key in self.held
+            cost = (c2 if there else c1 + c2) if wanted else 1
+            if wanted:
+                self.hits += there
+                self.again += not there
+            self.sent = self.done = max(self.sent, made) + cost
+            if there and self.held.take(key):
+                self.exits.append(self.sent)
+
+    def leave(self, now: int) -> None:
+        while self.exits and self.exits[0] <= now:
+            self.exits.popleft()
+
+    def add(self, key, arr: int, c1: int, c2: int, wanted: bool) -> None:
+        self.blocks += 1
+        start = asked = max(self.made, arr)
+        self.consume(start)
+        self.leave(start)
+        if self.policy == "block":
+            while key not in self.held and len(self.held) + len(self.exits) >= self.cap:
+                if not self.exits:
+                    self.consume(max(self.sent, self.line[0][1]) + 1)
+                start = max(start, self.exits[0] if self.exits else start)
+                self.leave(start)
+            self.waits += start > asked
+            self.wait += start - asked
+        self.made = start + c1
+        if self.policy != "none":
+            self.held.put(key)
+        self.line.append((key, self.made, c1, c2, wanted))
+
+    def row(self) -> tuple:
+        self.consume(None)
+        return self.vm, self.cap, self.policy, self.blocks, self.hits, self.again, self.waits, self.wait, self.done
+
+
+def cache(blocks: DataFrame, variants: list[tuple[int, str]], seed: int = 1) -> DataFrame:
+    """Producer-consumer cache of each host (blocks: vm, job, arr_us, c1_us, c2_us, wanted, digest) under each (capacity, policy).
 
     ``block``: entries are never replaced and the producer waits for room. ``lru``,
     ``fifo`` and ``random`` replace an unread entry instead, which is then read from disk
-    a second time; as an entry is touched only when it is made, ``lru`` and ``fifo`` pick
-    the same one. ``none``: no cache. The recurrence over a bounded cache has no closed
-    window form, so a host's blocks are streamed in order through a fold.
+    a second time; a block that is cut again while it is held touches its entry, which
+    ``lru`` minds and ``fifo`` does not. ``none``: no cache. The recurrence over a bounded
+    cache has no closed window form, so a host's blocks are streamed in order through a
+    fold, one task for each host and variant.
     """
+    names = [c.split()[0] for c in _CACHE.split(", ")]
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        state: dict = {}
-
-        def close() -> pd.DataFrame:
-            return pd.DataFrame([(state["vm"], policy, *(state[k] for k in ("blocks", "hits", "again", "waits", "wait", "done")))] if state else [], columns=[c.split()[0] for c in _CACHE.split(", ")])
-
-        def consume(s: dict, until: int | None) -> None:
-            """Let the sender take blocks from the front of the line until a time."""
-            while s["line"] and (until is None or max(s["sent"], s["line"][0][1]) < until):
-                key, made, c1, c2, wanted = s["line"].pop(0)
-                held = key in s["held"]
-                cost = (c2 if held else c1 + c2) if wanted else 1
-                if wanted:
-                    s["hits" if held else "again"] += 1
-                s["sent"] = max(s["sent"], made) + cost
-                if held:
-                    del s["held"][key]
-                    s["exits"].append(s["sent"])
-                s["done"] = s["sent"]
-
+        host = None
         for frame in frames:
-            for vm, arr, c1, c2, wanted in zip(frame["vm"], frame["arr_us"], frame["c1_us"], frame["c2_us"], frame["wanted"]):
-                if state.get("vm") != vm:
-                    if state:
-                        consume(state, None)
-                        yield close()
-                    state = {"vm": vm, "blocks": 0, "hits": 0, "again": 0, "waits": 0, "wait": 0, "done": 0, "made": 0, "sent": 0, "held": OrderedDict(), "line": [], "exits": [], "rng": random.Random(seed + int(vm))}
-                s, c1, c2 = state, int(c1), int(c2)
-                s["blocks"] += 1
-                start = max(s["made"], int(arr))
-                consume(s, start)
-                s["exits"] = [t for t in s["exits"] if t > start]  # taken, but still being sent
-                if policy == "block":
-                    asked = start
-                    while len(s["held"]) + len(s["exits"]) >= cap:
-                        if not s["exits"]:
-                            consume(s, max(s["sent"], s["line"][0][1]) + 1)
-                        start = max(start, min(s["exits"], default=start))
-                        s["exits"] = [t for t in s["exits"] if t > start]
-                    s["waits"] += start > asked
-                    s["wait"] += start - asked
-                s["made"] = start + c1
-                key = s["blocks"]
-                if policy != "none":
-                    while policy != "block" and len(s["held"]) >= cap:
-                        victim = s["rng"].choice(list(s["held"])) if policy == "random" else next(iter(s["held"]))
-                        del s["held"][victim]
-                    s["held"][key] = True
-                s["line"].append((key, s["made"], c1, c2, bool(wanted)))
-        if state:
-            consume(state, None)
-        yield close()
-
-    rows = blocks.select("vm", "job", "arr_us", "c1_us", "c2_us", "wanted").repartition("vm").sortWithinPartitions("vm", "arr_us", "job")
-    return rows.mapInPandas(run, _CACHE)
+            for vm, cap, policy, key, arr, c1, c2, wanted in zip(*(frame[c] for c in ("vm", "cap", "policy", "digest", "arr_us", "c1_us", "c2_us", "wanted"))):
+                if host is None or (host.vm, host.cap, host.policy) != (vm, cap, policy):
+                    if host:
+                        yield pd.DataFrame([host.row()], columns=names)
+                    host = _Host(int(vm), int(cap), policy, seed)
+                host.add(key, int(arr), int(c1), int(c2), bool(wanted))
+        if host:
+            yield pd.DataFrame([host.row()], columns=names)
+
+    cases = F.explode(F.array(*(F.struct(F.lit(c).cast("long").alias("cap"), F.lit(p).alias("policy")) for c, p in variants)))
+    rows = blocks.select("vm", "job", "arr_us", "c1_us", "c2_us", "wanted", "digest", cases.alias("v")).select("*", "v.cap", "v.policy").drop("v")
+    return rows.repartition("vm", "cap", "policy").sortWithinPartitions("vm", "cap", "policy", "arr_us", "job").mapInPandas(run, _CACHE)

@@ -26,11 +26,12 @@ def merge_offline(image: DataFrame, update: DataFrame) -> DataFrame:
 def contents(recipes: DataFrame, payload: DataFrame) -> DataFrame:
     """Files put together from their blocks, in order, with a signature to verify.
 
-    A file's blocks are one file's bytes, which some task must hold to write it.
+    A file's blocks are one file's bytes, which some task must hold to write it; they are
+    joined in one pass (as hex digits, the only text that keeps any byte).
     """
     joined = recipes.join(payload, ["agg_id", "digest"])
-    parts = F.transform(F.array_sort(F.collect_list(F.struct("blk_no", "block"))), lambda x: x["block"])
-    whole = F.aggregate(parts, F.lit(b""), lambda a, x: F.concat(a, x))
+    parts = F.transform(F.array_sort(F.collect_list(F.struct("blk_no", "block"))), lambda x: F.hex(x["block"]))
+    whole = F.unhex(F.array_join(parts, ""))
     return joined.groupBy("vm", "path", "seq").agg(whole.alias("content")).withColumn("sig", F.sha2("content", 256))
 
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 INTERVAL_US = 300_000_000
@@ -21,21 +21,20 @@ def full(commits: DataFrame, interval_us: int = INTERVAL_US) -> DataFrame:
 
 
 def consistent(recipes: DataFrame, arrivals: DataFrame, cut_us: int) -> DataFrame:
-    """Files of which every block had arrived at the cut (recipes: vm, path, seq, digest; arrivals: digest, ts_us)."""
-    there = recipes.join(arrivals.where(F.col("ts_us") <= cut_us).select("digest").distinct().withColumn("here", F.lit(1)), "digest", "left")
+    """Files of which every block had arrived at their own aggregator at the cut (recipes: agg_id, vm, path, seq, digest; arrivals: agg_id, digest, ts_us)."""
+    there = recipes.join(arrivals.where(F.col("ts_us") <= cut_us).select("agg_id", "digest").distinct().withColumn("here", F.lit(1)), ["agg_id", "digest"], "left")
     return there.groupBy("vm", "path", "seq").agg(F.count(F.lit(1)).alias("n_blocks"), F.count("here").alias("n_here")).where("n_blocks = n_here")
 
 
-def shipping(increments: DataFrame, rate: int, interval_us: int = INTERVAL_US) -> DataFrame:
-    """When each increment is saved at the far site: one queue for each aggregator, bytes over rate.
+def shipping(increments: DataFrame, rate: int | Column, interval_us: int = INTERVAL_US) -> DataFrame:
+    """When each increment is saved at the far site: one queue for each aggregator, bytes over rate (which may depend on ``cut_us``).
 
     done = S + max over earlier of (cut - S before), S the running sum of costs.
     """
     by = Window.partitionBy("agg_id").orderBy("snap_id")
     upto = by.rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    cost = F.expr(f"bytes * 1000000 div {rate}")
     return (
-        increments.withColumn("cut_us", (F.col("snap_id") + 1) * interval_us).withColumn("cost_us", cost)
+        increments.withColumn("cut_us", (F.col("snap_id") + 1) * interval_us).withColumn("__rate", F.lit(rate).cast("long")).withColumn("cost_us", F.expr("bytes * 1000000 div __rate"))
         .withColumn("sum_us", F.sum("cost_us").over(upto))
         .withColumn("saved_us", F.col("sum_us") + F.max(F.col("cut_us") - (F.col("sum_us") - F.col("cost_us"))).over(upto))
         .select("agg_id", "snap_id", "bytes", "cut_us", "saved_us", (F.col("saved_us") - F.col("cut_us")).alias("lag_us"))

@@ -1,9 +1,48 @@
-"""Stores: the block index bucketed by digest, payload by aggregator and round, snapshots by number."""
+"""Stores: the block index bucketed by digest, payload by aggregator and round, snapshots by number; tables kept for one application."""
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 
+_OWN_FOLDERS: dict[str, str] = {}
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """A folder of this application below spark.checkpoint.dir, deleted when the application ends.
+
+    Where the setting is missing a folder of our own serves, in local mode only: on a
+    cluster executors would each write to a disk of their own.
+    """
+    app = spark.sparkContext.applicationId
+    if app not in _OWN_FOLDERS:
+        base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+        if not base:
+            master = spark.sparkContext.master
+            if master != "local" and not master.startswith("local["):
+                raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+            base = tempfile.mkdtemp(prefix="driftledger-")
+        _OWN_FOLDERS[app] = f"{base.rstrip('/')}/driftledger-{app}-{uuid.uuid4().hex[:8]}"
+        path = spark._jvm.org.apache.hadoop.fs.Path(_OWN_FOLDERS[app])
+        files = path.getFileSystem(spark._jsc.hadoopConfiguration())
+        files.mkdirs(path)
+        files.deleteOnExit(path)
+    return _OWN_FOLDERS[app]
+
+
+def new_folder(spark: SparkSession, label: str) -> str:
+    return f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
+
+
+def once(df: DataFrame, label: str) -> DataFrame:
+    """Write a small table (fingerprints, jobs; never content) once and read it back, for plans that use it several times."""
+    spark = df.sparkSession
+    path = new_folder(spark, label)
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
 
 def save_index(index: DataFrame, name: str, buckets: int = 64) -> DataFrame:
     """Keep the index as a table bucketed and sorted by digest, so that later rounds never shuffle it."""

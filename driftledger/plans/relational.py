@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from driftledger.functions import sqlfn
 from driftledger.operators import dedup, routing
 from driftledger.operators.segments import read_segments
+from driftledger.operators.store import new_folder, once
 from driftledger.plans import core
 from driftledger.plans import workloads as w
 from driftledger.plans.registry import query
@@ -40,7 +41,7 @@ def join_broadcast_hosts(spark, sf):
 @query(f"{FX} SELECT fx.vm, fx.path, fx.seq, fx.blk_no, rq.seq AS holder_seq, rq.off AS holder_off FROM fx JOIN rq USING (agg_id, digest)")
 def join_payload(spark, sf):
     """Recipe with stored blocks, on (aggregator, digest), as a sort-merge join: both sides grow with the data."""
-    f = core.fps(spark, sf, 4)
+    f = core.kept(spark, sf, 4)
     stored = dedup.two_round(f).select("agg_id", "digest", F.col("seq").alias("holder_seq"), F.col("off").alias("holder_off"))
     return f.join(stored.hint("merge"), ["agg_id", "digest"]).select("vm", "path", "seq", "blk_no", "holder_seq", "holder_off")
 
@@ -50,19 +51,19 @@ _IX = "ix AS (SELECT DISTINCT agg_id, digest FROM fx WHERE vm < 4)"
 
 @query(f"{FX}, {_IX} SELECT vm, count(*) AS known FROM fx JOIN ix USING (agg_id, digest) GROUP BY vm")
 def join_index(spark, sf):
-    f = core.fps(spark, sf, 4)
+    f = core.kept(spark, sf, 4)
     return f.join(dedup.seed_from_images(f.where("vm < 4")).hint("shuffle_hash"), ["agg_id", "digest"]).groupBy("vm").agg(F.count(F.lit(1)).alias("known"))
 
 
 @query(f"{FX}, {_IX} SELECT vm, path, seq, blk_no FROM fx ANTI JOIN ix USING (agg_id, digest)")
 def join_anti_unseen(spark, sf):
-    f = core.fps(spark, sf, 4)
+    f = core.kept(spark, sf, 4)
     return f.join(dedup.seed_from_images(f.where("vm < 4")), ["agg_id", "digest"], "left_anti").select("vm", "path", "seq", "blk_no")
 
 
 @query(f"{FX}, {_IX} SELECT vm, path, seq, blk_no FROM fx SEMI JOIN ix USING (agg_id, digest)")
 def join_semi_known(spark, sf):
-    f = core.fps(spark, sf, 4)
+    f = core.kept(spark, sf, 4)
     return f.join(dedup.seed_from_images(f.where("vm < 4")), ["agg_id", "digest"], "left_semi").select("vm", "path", "seq", "blk_no")
 
 
@@ -112,7 +113,7 @@ p AS (SELECT a.vm AS vm_a, b.vm AS vm_b, sum(a.len)::BIGINT AS shared FROM h a J
 SELECT vm_a, vm_b, shared, (1000 * shared // (x.size + y.size - shared))::BIGINT AS jaccard_milli, (1000 * shared // least(x.size, y.size))::BIGINT AS containment_milli FROM p JOIN s x ON x.vm = vm_a JOIN s y ON y.vm = vm_b""")
 def sim_host_pairs(spark, sf):
     """Shared bytes of pairs of hosts. A digest's hosts are at most the hosts there are, so pairs stay bounded."""
-    h = core.fps(spark, sf).select("vm", "digest", "len").distinct()
+    h = once(core.fps(spark, sf).select("vm", "digest", "len").distinct(), "held")
     size = h.groupBy("vm").agg(F.sum("len").alias("size"))
     held = h.groupBy("digest").agg(F.array_sort(F.collect_set("vm")).alias("vms"), F.first("len").alias("len")).where(F.size("vms") > 1)
     # hosts of one digest set are counted once for each distinct set, not for each block
@@ -292,7 +293,7 @@ def fn_sql_udf(spark, sf):
     return spark.sql("SELECT seq, aggregator_of(content, 8) AS agg_id, saving_milli(1000 + seq) AS saving_milli, sleep_us(seq % 3, 4) AS sleep_us FROM driftledger_versions")
 
 
-@query(f"WITH {core._CAPPED} SELECT seq, blk_no, off, cut - off AS len FROM bl")
+@query(f"WITH {core._CAPPED} SELECT k AS seq, blk_no, off, len FROM bl")
 def fn_udtf_blocks(spark, sf):
     """Content-defined blocks as a table function."""
     sqlfn.register_udtf(spark)
@@ -312,8 +313,8 @@ def src_fixed_records(spark, sf):
 
 @query()
 def src_binaryfile(spark, sf):
-    """Raw files with their signatures."""
-    return logs.raw_files(spark, sf, "region.parquet").select(F.element_at(F.split("path", "/"), -1).alias("name"), "length", F.sha2("content", 256).alias("sig"))
+    """All raw files of the folder with their signatures. A file is one value here; larger ones go through ``byte_ranges``."""
+    return logs.raw_files(spark, sf, "*.parquet").select(F.element_at(F.split("path", "/"), -1).alias("name"), "length", F.sha2("content", 256).alias("sig"))
 
 
 @query("SELECT s_suppkey AS vm, n_name AS site, r_name AS zone, 'g' || (s_suppkey % 4) AS image_id FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey")
@@ -327,7 +328,7 @@ def src_log_text(spark, sf):
     return logs.parse(logs.lines(t.notifications(spark, sf)))
 
 
-@query(f"WITH {core._CAPPED} SELECT seq, off, cut - off AS len FROM bl")
+@query(f"WITH {core._CAPPED} SELECT k AS seq, off, len FROM bl")
 def src_segments(spark, sf):
     """Files cut in segments that overlap by a window less one byte, chunked apart, joined by the cap's closed form."""
     return read_segments(t.versions(spark, sf).select("seq", "content"), 4096)
@@ -362,8 +363,6 @@ def udaf_lag_area(spark, sf):
 @query("SELECT vm, path, seq, n_bytes, agg_id FROM (SELECT *, n AS n_bytes FROM (WITH " + w.routed(4) + " SELECT * FROM r))")
 def sink_partitioned(spark, sf):
     """Versions without content, written by aggregator and read back."""
-    from driftledger.streaming.flows import folder
-
-    path = folder(spark)
+    path = new_folder(spark, "versions")
     core.docs(spark, sf, 4).drop("content").write.partitionBy("agg_id").parquet(path)
     return spark.read.parquet(path).withColumn("agg_id", F.col("agg_id").cast("long")).select("vm", "path", "seq", "n_bytes", "agg_id")

@@ -2,60 +2,70 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from driftledger.operators.store import new_folder
 from driftledger.sources import tables as t
 
 
-def folder(spark: SparkSession) -> str:
-    """A new folder where all executors see it."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="driftledger-")
-    return f"{base.rstrip('/')}/stream-{uuid.uuid4().hex}"
+def pieces(spark: SparkSession, sf_dir: str, n: int = 4, behind_every: int = 0) -> list[DataFrame]:
+    """The notification log in ``n`` pieces of equal spans of time; every ``behind_every``-th entry comes a piece late."""
+    rows = t.notifications(spark, sf_dir).withColumn("ts", F.timestamp_micros("ts_us"))
+    lo, hi = rows.agg(F.min("ts_us"), F.max("ts_us")).first()
+    if lo is None:
+        return [rows]
+    piece = F.expr(f"(ts_us - {lo}) * {n} div {hi - lo + 1}")
+    if behind_every:
+        piece = piece + (F.col("seq") % behind_every == 7).cast("int")
+    return [rows.where(piece == k) for k in range(n + bool(behind_every))]
 
 
-def notifications(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
-    """The notification log as a stream, with an event time."""
-    schema = t.table(spark, sf_dir, "events").schema
-    raw = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").option("maxFilesPerTrigger", files_per_trigger).parquet(sf_dir)
-    us = t.micros(F.col("ts"))
-    op = F.when(F.col("event_type") == "purchase", "create").when(F.col("event_type").isin("click", "view"), "modify").when(F.col("event_type") == "signup", "meta").otherwise("delete")
-    return raw.select(
-        F.col("event_id").alias("seq"), (F.col("user_id") % 6 + 1).alias("vm"), F.get_json_object("props", "$.k").cast("long").alias("path"), op.alias("op"), us.alias("ts_us"),
-        F.timestamp_micros(us).alias("ts"), F.ceil(F.col("value") * 1024).cast("long").alias("bytes"),
-    )
+class Arrivals:
+    """A log that arrives in pieces: after each, the stream takes in what is new as one batch.
 
+    A log that ends is ``closed``: a last piece holds a row with op "end" in the year 2200,
+    which lets the watermark pass everything that waits.
+    """
 
-def finish(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there and read its Parquet sink; in complete mode the last batch replaces the rest."""
-    out = folder(stream.sparkSession)
-    _run(stream, out, mode)
-    return stream.sparkSession.read.schema(stream.schema).parquet(f"{out}/data").select(*stream.columns)
+    def __init__(self, parts: list[DataFrame], closed: bool = False):
+        self.spark, self.parts = parts[0].sparkSession, list(parts)
+        self.out = new_folder(self.spark, "stream")
+        if closed:
+            known = {"op": F.lit("end"), "ts": F.lit("2200-01-01").cast("timestamp")}
+            self.parts.append(self.spark.range(1).select(*(known.get(f.name, F.lit(None).cast(f.dataType)).alias(f.name) for f in parts[0].schema)))
+        parts[0].limit(0).write.parquet(f"{self.out}/in")
+        self.stream = self.spark.readStream.schema(parts[0].schema).parquet(f"{self.out}/in")
 
+    def run(self, result: DataFrame, put, mode: str = "append") -> None:
+        """Let every piece arrive and hand each batch of ``result`` to ``put(batch, batch_id)``."""
+        for part in self.parts:
+            part.write.mode("append").parquet(f"{self.out}/in")
+            writer = result.writeStream.outputMode(mode).option("checkpointLocation", f"{self.out}/state").trigger(availableNow=True)
+            writer.foreachBatch(put).start().awaitTermination()
 
-def _run(stream: DataFrame, out: str, mode: str = "append") -> None:
-    def put(batch: DataFrame, batch_id: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{out}/data" if mode == "complete" else f"{out}/data/batch={batch_id}")
+    def rows(self, result: DataFrame) -> DataFrame:
+        """All rows that ``result`` appends. A batch that is run again writes the same folder again."""
+        self.run(result, lambda batch, batch_id: batch.write.mode("overwrite").parquet(f"{self.out}/data/batch={batch_id}"))
+        return self.spark.read.schema(result.schema).parquet(f"{self.out}/data").select(*result.columns)
 
-    q = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{out}/state").trigger(availableNow=True).foreachBatch(put).start()
-    q.awaitTermination()
+
+#: What coalescing looks at; "end" only moves the watermark.
+_WRITES = "op IN ('create', 'modify', 'end')"
 
 
 def ticks(stream: DataFrame, minutes: int = 60) -> DataFrame:
     """One job for each file and tick, under a watermark."""
     w = F.window("ts", f"{minutes} minutes")
-    return stream.where(F.col("op").isin("create", "modify")).withWatermark("ts", "1 hour").groupBy("vm", "path", w).agg(F.count(F.lit(1)).alias("n"), F.max("seq").alias("last_seq")).select(
+    return stream.where(_WRITES).withWatermark("ts", "1 hour").groupBy("vm", "path", w).agg(F.count(F.lit(1)).alias("n"), F.max("seq").alias("last_seq")).select(
         "vm", "path", F.unix_micros("window.start").alias("tick_us"), "n", "last_seq")
 
 
 def sessions(stream: DataFrame, gap: str = "60 minutes") -> DataFrame:
     """Look-ahead coalescing as session windows (writes exactly a gap apart merge)."""
-    return stream.where(F.col("op").isin("create", "modify")).withWatermark("ts", "1 hour").groupBy("vm", "path", F.session_window("ts", gap)).agg(
+    return stream.where(_WRITES).withWatermark("ts", "1 hour").groupBy("vm", "path", F.session_window("ts", gap)).agg(
         F.count(F.lit(1)).alias("n"), F.max("seq").alias("last_seq")).select("vm", "path", "n", "last_seq")
 
 
@@ -110,42 +120,26 @@ def pending_jobs(stream: DataFrame, service_us: int) -> DataFrame:
 
     # Spark drops rows whose event time is behind the watermark before a fold with timers; this column never is.
     on_time = F.lit("2200-01-01").cast("timestamp").alias("on_time", metadata={"spark.watermarkDelayMs": 3_600_000})
-    writes = stream.where(F.col("op").isin("create", "modify", "end")).withWatermark("ts", "1 hour")
+    writes = stream.where(_WRITES).withWatermark("ts", "1 hour")
     keyed = writes.select("vm", "path", "seq", "ts_us", "op", on_time).groupBy("vm", "path")
     return keyed.applyInPandasWithState(fold, "vm long, path long, first_seq long, last_seq long, n_absorbed long", "start long, first long, last long, n long", "append", GroupStateTimeout.EventTimeTimeout)
 
 
-def closed_jobs(stream: DataFrame, service_us: int) -> DataFrame:
-    """The jobs of a log that ends: after all of it, an end mark lets the watermark pass every waiting job."""
-    spark = stream.sparkSession
-    out = folder(spark)
-    mark = spark.range(1).select(F.lit("end").alias("op"), F.lit("2200-01-01").cast("timestamp").alias("ts"))
-    mark = mark.select(*(F.col(f.name) if f.name in mark.columns else F.lit(None).cast(f.dataType).alias(f.name) for f in stream.schema))
-    mark.limit(0).write.parquet(f"{out}/end")
-    jobs = pending_jobs(stream.unionByName(spark.readStream.schema(stream.schema).parquet(f"{out}/end")), service_us)
-    _run(jobs, out)
-    mark.write.mode("append").parquet(f"{out}/end")
-    _run(jobs, out)
-    return spark.read.schema(jobs.schema).parquet(f"{out}/data").select(*jobs.columns)
-
-
-def index_by_batch(stream: DataFrame) -> DataFrame:
+def index_by_batch(log: Arrivals) -> DataFrame:
     """The block index kept over batches: what a batch brings that the index lacks is appended under its batch id.
 
     Replaying a batch writes the same folder again, so the index has each block once.
     """
-    spark = stream.sparkSession
-    out = folder(spark)
+    spark, index = log.spark, f"{log.out}/index"
     schema = "vm long, path long, batch long"
-    spark.createDataFrame([], "vm long, path long").write.parquet(f"{out}/index/batch=-1")
+    spark.createDataFrame([], "vm long, path long").write.parquet(f"{index}/batch=-1")
 
     def put(batch: DataFrame, batch_id: int) -> None:
-        known = spark.read.schema(schema).parquet(f"{out}/index").where(F.col("batch") < batch_id)
-        batch.select("vm", "path").distinct().join(known.select("vm", "path"), ["vm", "path"], "left_anti").write.mode("overwrite").parquet(f"{out}/index/batch={batch_id}")
+        known = spark.read.schema(schema).parquet(index).where(F.col("batch") < batch_id)
+        batch.select("vm", "path").distinct().join(known.select("vm", "path"), ["vm", "path"], "left_anti").write.mode("overwrite").parquet(f"{index}/batch={batch_id}")
 
-    q = stream.writeStream.option("checkpointLocation", f"{out}/state").trigger(availableNow=True).foreachBatch(put).start()
-    q.awaitTermination()
-    return spark.read.schema(schema).parquet(f"{out}/index").select("vm", "path")
+    log.run(log.stream, put)
+    return spark.read.schema(schema).parquet(index).select("vm", "path")
 
 
 def lag_join(stream_a: DataFrame, stream_b: DataFrame) -> DataFrame:
@@ -175,18 +169,25 @@ def heartbeats(stream: DataFrame, timeout_ms: int) -> DataFrame:
     return beats.groupBy("agg_id").applyInPandasWithState(watch, "agg_id long, last_us long", "last long", "append", GroupStateTimeout.EventTimeTimeout)
 
 
-def split_late(stream: DataFrame, allowed_us: int) -> tuple[DataFrame, DataFrame]:
-    """(rows in time, late rows): lateness is judged batch by batch against the newest event so far, and late rows are kept aside."""
-    spark = stream.sparkSession
-    out = folder(spark)
-    newest = {"us": 0}
+def split_late(log: Arrivals, allowed_us: int) -> tuple[DataFrame, DataFrame]:
+    """(rows in time, late rows): lateness is judged batch by batch against the newest event of earlier batches, and late rows are kept aside.
+
+    The newest event of each batch is kept beside its rows, so a restarted or repeated
+    batch is judged as before.
+    """
+    spark, out = log.spark, log.out
+    spark.createDataFrame([(-(1 << 62),)], "us long").write.parquet(f"{out}/newest/batch=-1")
 
     def put(batch: DataFrame, batch_id: int) -> None:
-        late = F.col("ts_us") < newest["us"] - allowed_us
-        batch.where(~late).write.mode("overwrite").parquet(f"{out}/in_time/batch={batch_id}")
-        batch.where(late).write.mode("overwrite").parquet(f"{out}/late/batch={batch_id}")
-        newest["us"] = max(newest["us"], batch.agg(F.coalesce(F.max("ts_us"), F.lit(0))).first()[0])
-
-    stream.writeStream.option("checkpointLocation", f"{out}/state").trigger(availableNow=True).foreachBatch(put).start().awaitTermination()
-    read = lambda side: spark.read.schema(stream.schema).parquet(f"{out}/{side}").select(*stream.columns)
-    return read("in_time"), read("late")
+        newest = spark.read.schema("us long, batch long").parquet(f"{out}/newest").where(F.col("batch") < batch_id).agg(F.max("us").alias("newest"))
+        judged = batch.crossJoin(F.broadcast(newest)).withColumn("late", F.col("ts_us") < F.col("newest") - allowed_us).drop("newest")
+        judged.write.mode("overwrite").partitionBy("late").parquet(f"{out}/judged/batch={batch_id}")
+        batch.agg(F.coalesce(F.max("ts_us"), F.lit(-(1 << 62))).alias("us")).write.mode("overwrite").parquet(f"{out}/newest/batch={batch_id}")
+
+    log.run(log.stream, put)
+    judged = spark.read.schema(f"{_ddl(log.stream)}, batch long, late boolean").parquet(f"{out}/judged")
+    return tuple(judged.where(F.col("late") == side).select(*log.stream.columns) for side in (False, True))
+
+
+def _ddl(df: DataFrame) -> str:
+    return ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in df.schema)

@@ -43,9 +43,27 @@ def test_by_batch_sums_to_two_round(spark):
 
 
 def test_messages_hold_at_most_500(spark):
-    req = spark.range(1201).select(F.lit(0).alias("agg_id"), F.lit(1).alias("vm"), F.col("id").alias("ord"), F.lit(7).cast("long").alias("len"))
-    got = sorted((r.msg_no, r.blocks) for r in dedup.messages(dedup.pack_messages(req)).collect())
-    assert got == [(0, 500), (1, 500), (2, 201)]
+    req = spark.range(1201).select(F.lit(0).alias("agg_id"), F.lit(1).alias("vm"), F.expr("id div 7").alias("seq"), F.col("id").alias("blk_no"), F.lit(7).cast("long").alias("len"))
+    for apart in (1, 10, 1024):  # however a host's requests are split into windows
+        packed = dedup.pack_messages(req, versions_apart=apart)
+        assert sorted((r.msg_no, r.blocks) for r in dedup.messages(packed).collect()) == [(0, 500), (1, 500), (2, 201)]
+        assert all(r.msg_no == r.blk_no // 500 for r in packed.collect())
+
+
+def test_orders_of_large_files_do_not_collide(spark):
+    """Block numbers beyond 2^20, and versions beyond 2^43."""
+    rows = [(0, 1, 1, s, b, 0, 1, d) for s, b, d in ((5, 1 << 21, "x"), (6, 0, "x"), (1 << 60, 3, "y"), ((1 << 60) + 1, 0, "y"), (7, 1 << 40, "z"), (7, (1 << 40) - 1, "z"))]
+    f = spark.createDataFrame(rows, "agg_id long, vm long, path long, seq long, blk_no long, off long, len long, digest string")
+    assert {(r.digest, r.seq, r.blk_no) for r in dedup.two_round(f).collect()} == {("x", 5, 1 << 21), ("y", 1 << 60, 3), ("z", 7, (1 << 40) - 1)}
+    plan = dedup.two_round(f)._jdf.queryExecution().executedPlan().toString()
+    assert "SortAggregate" not in plan and "HashAggregate" in plan
+
+
+def test_a_block_elsewhere_is_not_here(spark):
+    """A block that another aggregator holds does not complete a file."""
+    recipes = spark.createDataFrame([(0, 1, 1, 1, "a"), (0, 1, 1, 1, "b"), (1, 1, 2, 2, "b")], "agg_id long, vm long, path long, seq long, digest string")
+    arrivals = spark.createDataFrame([(0, "a", 5), (1, "b", 6)], "agg_id long, digest string, ts_us long")
+    assert [r.seq for r in snapshot.consistent(recipes, arrivals, 10).collect()] == [2]
 
 
 def writes(spark, times):
@@ -66,8 +84,10 @@ def test_modify_is_delete_then_create_and_meta_makes_no_job(spark):
     n = spark.createDataFrame([(1, 1, 1, "modify", 0, 1), (2, 1, 2, "meta", 0, 1), (3, 1, 3, "delete", 0, 1)], "seq long, vm long, path long, op string, ts_us long, bytes long")
     got = [(r.seq, r.step, r.action, r.kind) for r in notify.classify(n).orderBy("seq", "step").collect()]
     assert got == [(1, 0, "delete", "content"), (1, 1, "create", "content"), (2, 0, "meta", "metadata"), (3, 0, "delete", "delete")]
-    reports = notify.build_reports(notify.classify(n), 4).collect()
+    owners = spark.createDataFrame([(1, 1, 3)], "vm long, path long, agg_id long")
+    reports = notify.build_reports(notify.classify(n), owners, 4).collect()
     assert sum(r.n_deletes for r in reports) == 8  # two deletes, to every aggregator
+    assert {r.agg_id for r in reports for x in r.changes if x.action == "create"} == {3}
     assert notify.content_ops(n).count() == 1
 
 
@@ -215,19 +235,96 @@ def test_gated_starts_wait_and_work_goes_on(spark):
     assert [r.done2_us for r in free] == [r.done2_us for r in pipeline.tandem(j).orderBy("job").collect()]
 
 
+def cache_rows(spark, rows):
+    return spark.createDataFrame([(1, i, a, c1, c2, w, d) for i, (a, c1, c2, w, d) in enumerate(rows)], "vm long, job long, arr_us long, c1_us long, c2_us long, wanted boolean, digest string")
+
+
 def test_cache_never_replacing_reads_once(spark):
-    b = spark.createDataFrame([(1, i, 0, 1, 5, True) for i in range(50)], "vm long, job long, arr_us long, c1_us long, c2_us long, wanted boolean")
-    got = {p: pipeline.cache(b, 5, p).first() for p in ("block", "fifo", "random", "none")}
+    b = cache_rows(spark, [(0, 1, 5, True, str(i)) for i in range(50)])
+    got = {r.policy: r for r in pipeline.cache(b, [(5, p) for p in ("block", "fifo", "random", "none")]).collect()}
     assert got["block"].second_reads == 0 and got["block"].waits > 0
     assert got["fifo"].second_reads > 0 and got["random"].second_reads > 0 and got["none"].second_reads == 50
     assert got["block"].done_us <= min(got[p].done_us for p in ("fifo", "random", "none"))
 
 
+def test_lru_minds_what_is_cut_again(spark):
+    """The first block is cut again before the cache is full, so least recently used keeps it and first in, first out drops it."""
+    b = cache_rows(spark, [(0, 1, 100, True, d) for d in "xabacd"])
+    got = {r.policy: (r.hits, r.second_reads) for r in pipeline.cache(b, [(3, "fifo"), (3, "lru")]).collect()}
+    assert got["lru"][0] > got["fifo"][0] and sum(got["lru"]) == sum(got["fifo"]) == 6
+
+
 def test_failover_never_loses_a_block(spark):
-    f = fps(spark).withColumn("agg_id", F.when(F.col("digest").isin("A", "B"), 1).otherwise(0).cast("long"))
-    acting = routing.failover(f, 1, 0, 2, 4).withColumn("agg_id", F.col("acting"))
-    a, b = dedup.two_round(f), dedup.two_round(acting)
+    f = fps(spark).withColumn("agg_id", F.when(F.col("digest").isin("A", "B"), 1).otherwise(0).cast("long")).withColumn("ts_us", F.col("seq"))
+    beats = spark.createDataFrame([(a, ts) for a in (0, 1) for ts in range(6) if not (a == 1 and ts in (2, 3))], "agg_id long, ts_us long")
+    outage = routing.outages(beats, 1)
+    assert [tuple(r) for r in outage.collect()] == [(1, 1, 2, 4, 0)]
+    acting = routing.failover(f, outage)
+    a, b = dedup.two_round(f), dedup.two_round(acting.withColumn("agg_id", F.col("acting")))
     assert {r.digest for r in a.collect()} == {r.digest for r in b.collect()} and b.count() >= a.count()
+    # the snapshot holds A; B, written before the outage and again during it, is handed back by the leader
+    r = routing.failover_balance(acting, spark.createDataFrame([(1, "A")], "agg_id long, digest string")).first()
+    assert (r.restored_blocks, r.lost_blocks, r.handed_back_blocks, r.asked_again_blocks, r.new_after_blocks, r.blocks) == (1, 1, 2, 0, 0, 2)
+    assert (r.leader_bytes, r.duplicate_bytes) == (20, 20)
+
+
+def test_silence_of_two_leaves_the_third(spark):
+    beats = spark.createDataFrame([(a, ts) for a in (0, 1, 2) for ts in range(10) if not (a == 0 and 2 <= ts <= 5) and not (a == 1 and 4 <= ts <= 7)], "agg_id long, ts_us long")
+    assert {(r.agg_id, r.leader) for r in routing.outages(beats, 2).collect()} == {(0, 2), (1, 2)}
+
+
+def test_queue_equals_a_plain_queue(spark):
+    """One write at a time: absorbed if its file's entry has not been taken yet."""
+    rng = np.random.default_rng(8)
+    rows = [(i, 1 + i % 2, int(p), "modify", int(t), 10) for i, (p, t) in enumerate(zip(rng.integers(0, 4, 120), np.sort(rng.integers(0, 400, 120))))]
+    want = []
+    for vm in (1, 2):
+        queue, free = [], 0  # entries (taken at, path, first, last, absorbed)
+        for seq, v, path, _, ts, _ in rows:
+            if v != vm:
+                continue
+            entry = next((e for e in queue if e[1] == path and e[0] > ts), None)
+            if entry:
+                entry[3], entry[4] = seq, entry[4] + 1
+            else:
+                start = max(ts, free)
+                free = start + 7
+                queue.append([start, path, seq, seq, 0])
+        want += [(vm, e[1], e[2], e[0], e[3], e[4]) for e in queue]
+    got = notify.coalesce_queue(spark.createDataFrame(rows, "seq long, vm long, path long, op string, ts_us long, bytes long"), 7).collect()
+    assert sorted((r.vm, r.path, r.job, r.deq_us, r.last_seq, r.n_absorbed) for r in got) == sorted(want)
+
+
+def test_day_follows_the_schedule(spark, sf):
+    from driftledger.plans import workloads as w
+
+    assert abs(sum(w.THINK_US) / len(w.THINK_US) / 1e6 - 120) < 30 and len({*w.THINK_US}) == 9
+    assert w.DAY_RUNS[-1][1] == w.DAY_US and w.DAY_RUNS[9][0] - w.DAY_RUNS[8][1] > w.PATCH_WINDOW_US
+    day = w.day_case(spark, sf).drop("content")
+    assert day.groupBy("vm").agg(F.countDistinct("arr_us").alias("n")).count() == 6 and day.count() == day.select("seq").distinct().count()
+    by = {r.pkg: r.t for r in day.groupBy("pkg").agg(F.min("arr_us").alias("t")).collect()}
+    assert all(w.DAY_RUNS[k][0] <= by[k] < w.DAY_RUNS[k][1] for k in range(w.RUNS) if k in by)
+    assert min(t for k, t in by.items() if w.RUNS <= k < w.RUNS + w.PATCHES) >= w.DAY_PATCH_US
+
+
+def test_busy_curve_sums_to_the_costs(spark):
+    s = 1_000_000
+    j = jobs(spark, [(0, 7 * s, 3 * s), (6 * s, 4 * s, 2 * s), (40 * s, 1, 1)])
+    for theta in (Fraction(0), Fraction(2, 3)):
+        rows = metrics.busy_curve(pipeline.clocked(j, theta), pipeline.WAKE_US, pipeline.sleep_us(theta)).collect()
+        assert sum(r.busy_us for r in rows) == 16 * s + 2 and all(r.busy_us <= 2 * pipeline.WAKE_US for r in rows)
+
+
+def test_blocks_of_a_batch_depend_on_their_file_only(spark):
+    """Files next to one another in a buffer, short and empty ones too, are cut as each would be alone."""
+    rng = np.random.default_rng(6)
+    files = [rng.integers(0, 3, n, dtype=np.uint8).tobytes() for n in (700, 0, 5, 15, 16, 17, 900, 0, 3000)]
+    profile = chunking.Profile(chunking.TEST.poly, 16, 3, 64)
+    for p in (profile, chunking.Profile(profile.poly, 16, 3, 64, 9)):
+        rows = chunking.rabin_blocks(versions(spark, files).coalesce(1), p).collect()
+        for i, content in enumerate(files):
+            alone = chunking.bounded(chunking.natural_cuts(np.frombuffer(content, np.uint8), p), len(content), 64, p.min_len).tolist()
+            assert [r.off + r.len for r in sorted(rows, key=lambda r: r.off) if r.path == i] == alone
 
 
 def test_round_one_reads_no_content(spark, sf):

@@ -7,7 +7,6 @@ import pytest
 from driftledger.plans import catalog
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"fig_lag_throttle", "tab_throttle", "agg_pivot_throttle", "w8_cache_stress"}
 
 
 @pytest.fixture(scope="module")
@@ -25,7 +24,7 @@ def canon(df: pd.DataFrame) -> list[tuple]:
     return sorted(tuple(map(cell, row)) for row in df.itertuples(index=False))
 
 
-@pytest.mark.parametrize("name", sorted(set(catalog.QUERIES) - SLOW))
+@pytest.mark.parametrize("name", sorted(catalog.QUERIES))
 def test_query(spark, sf, duck, name):
     got = catalog.QUERIES[name](spark, sf).toPandas()
     if name in catalog.ORACLES:
@@ -36,6 +35,8 @@ def test_query(spark, sf, duck, name):
             if pd.api.types.is_numeric_dtype(got[c]) and pd.api.types.is_numeric_dtype(want[c]):
                 got[c], want[c] = got[c].astype(float), want[c].astype(float)
         assert canon(got) == canon(want)
+    else:
+        assert len(got) and not got.isna().any().any()
 
 
 def test_entry(spark):

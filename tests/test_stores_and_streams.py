@@ -1,6 +1,7 @@
 """Stores, byte ranges, vectorised functions and streams fed in pieces."""
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from driftledger.functions import pandas_fns
@@ -42,42 +43,52 @@ def test_byte_ranges_equal_whole_file(spark, tmp_path):
     assert sorted(set(cuts)) == chunking.natural_cuts(np.frombuffer(data, np.uint8), chunking.TEST).tolist()
 
 
+def whole(data: bytes, profile) -> int:
+    x = 0
+    for b in data:
+        x = (x << 8) | b
+        while x.bit_length() > profile.degree:
+            x ^= profile.poly << (x.bit_length() - 1 - profile.degree)
+    return x
+
+
 def test_functions(spark):
-    words = ["", "a", "abcd", "some longer content é"]
+    words = ["", "a", "abcd", "some longer content é", "long " * 500]
     df = spark.createDataFrame([(w,) for w in words], "w string").select("w", pandas_fns.rabin_fingerprint(F.encode("w", "UTF-8")).alias("fp"))
-    assert all(r.fp == pandas_fns._whole(r.w.encode(), chunking.TEST) for r in df.collect())
+    assert all(r.fp == whole(r.w.encode(), chunking.TEST) for r in df.collect())
     area = spark.createDataFrame([(0, 10), (10, 20), (30, 0)], "t long, v long").agg(pandas_fns.lag_area("t", "v").alias("m")).first().m
     assert abs(area - (100 + 400) / 30) < 1e-9
 
 
-def pieces(spark, tmp_path, batches):
-    """A stream of (seq, vm, path, op, ts_us) that arrives in pieces."""
-    folder = tmp_path / "in"
+def pieces(spark, batches, closed=False):
+    """A log of (seq, vm, path, op, ts_us, bytes) that arrives in pieces."""
     schema = "seq long, vm long, path long, op string, ts_us long, bytes long"
-    for k, rows in enumerate(batches):
-        spark.createDataFrame(rows, schema).coalesce(1).write.parquet(str(folder / f"{k}"))
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(folder)).withColumn("ts", F.timestamp_micros("ts_us"))
+    return flows.Arrivals([spark.createDataFrame(rows, schema).withColumn("ts", F.timestamp_micros("ts_us")) for rows in batches], closed)
 
 
 M = 60_000_000
 
 
-def test_index_over_batches_keeps_each_block_once(spark, tmp_path):
-    s = pieces(spark, tmp_path, [[(1, 1, 1, "create", 0, 1), (2, 1, 2, "create", 1, 1)], [(3, 1, 1, "create", 2, 1), (4, 2, 1, "create", 3, 1)]])
-    assert sorted(map(tuple, flows.index_by_batch(s).collect())) == [(1, 1), (1, 2), (2, 1)]
-
+def test_index_over_batches_keeps_each_block_once(spark):
+    log = pieces(spark, [[(1, 1, 1, "create", 0, 1), (2, 1, 2, "create", 1, 1)], [(3, 1, 1, "create", 2, 1), (4, 2, 1, "create", 3, 1)]])
+    assert sorted(map(tuple, flows.index_by_batch(log).collect())) == [(1, 1), (1, 2), (2, 1)]
 
-def test_pending_jobs_over_batches(spark, tmp_path):
-    s = pieces(spark, tmp_path, [[(1, 1, 1, "create", 0, 1), (2, 1, 1, "modify", 5, 1)], [(3, 1, 1, "modify", 9, 1), (4, 1, 1, "modify", 100, 1)]])
-    assert [tuple(r) for r in flows.finish(flows.pending_jobs(s, 10)).collect()] == [(1, 1, 1, 3, 2)]
 
-
-def test_the_last_job_of_each_file_leaves(spark, tmp_path):
+def test_the_last_job_of_each_file_leaves(spark):
     """In one run once the watermark passes it, at the end of a log always; a file written once has its row."""
     rows = [[(1, 1, 1, "create", 0, 1), (2, 1, 1, "modify", 5, 1), (3, 1, 2, "create", 7, 1)], [(4, 1, 1, "modify", 100, 1)], [(5, 2, 2, "create", 300 * M, 1)]]
-    s = pieces(spark, tmp_path, rows)
-    assert {(1, 1, 1, 2, 1), (1, 1, 4, 4, 0), (1, 2, 3, 3, 0)} <= {tuple(r) for r in flows.finish(flows.pending_jobs(s, 10)).collect()}
-    assert sorted(tuple(r) for r in flows.closed_jobs(s, 10).collect()) == [(1, 1, 1, 2, 1), (1, 1, 4, 4, 0), (1, 2, 3, 3, 0), (2, 2, 5, 5, 0)]
+    log = pieces(spark, rows)
+    assert {(1, 1, 1, 2, 1), (1, 1, 4, 4, 0), (1, 2, 3, 3, 0)} <= {tuple(r) for r in log.rows(flows.pending_jobs(log.stream, 10)).collect()}
+    log = pieces(spark, rows, closed=True)
+    assert sorted(tuple(r) for r in log.rows(flows.pending_jobs(log.stream, 10)).collect()) == [(1, 1, 1, 2, 1), (1, 1, 4, 4, 0), (1, 2, 3, 3, 0), (2, 2, 5, 5, 0)]
+
+
+def test_windows_leave_once_and_in_append_mode(spark):
+    rows = [[(k, 1, 1, "modify", t * M, 7) for k, t in part] for part in (((0, 1), (1, 2)), ((2, 61),), ((3, 500),))]
+    log = pieces(spark, rows, closed=True)
+    assert sorted((r.tick_us // M, r.n) for r in log.rows(flows.ticks(log.stream)).collect()) == [(0, 2), (60, 1), (480, 1)]
+    log = pieces(spark, rows)
+    assert sorted((r.tick_us // M, r.n) for r in log.rows(flows.ticks(log.stream)).collect()) == [(0, 2), (60, 1)]  # the last is still open
 
 
 def test_stream_pending_equals_the_whole_table(spark, sf):
@@ -96,20 +107,30 @@ def test_stream_pending_equals_the_whole_table(spark, sf):
     assert sorted(tuple(r) for r in streams.stream_pending(spark, sf).collect()) == sorted((v, p, *j[1:]) for v, p, j in want)
 
 
-def test_late_rows_go_aside(spark, tmp_path):
-    s = pieces(spark, tmp_path, [[(1, 1, 1, "create", 100 * M, 1)], [(2, 1, 1, "modify", 10 * M, 1), (3, 1, 1, "modify", 101 * M, 1)]])
-    in_time, late = flows.split_late(s, 5 * M)
-    seqs = sorted(r.seq for r in in_time.collect()) + [-1] + sorted(r.seq for r in late.collect())
-    assert seqs in ([1, 3, -1, 2], [1, 2, 3, -1])  # the pieces' order is the file system's
+def test_late_rows_go_aside(spark):
+    log = pieces(spark, [[(1, 1, 1, "create", 100 * M, 1)], [(2, 1, 1, "modify", 10 * M, 1), (3, 1, 1, "modify", 101 * M, 1)], [(4, 1, 1, "modify", 95 * M, 1)]])
+    in_time, late = flows.split_late(log, 5 * M)
+    assert sorted(r.seq for r in in_time.collect()) == [1, 3] and sorted(r.seq for r in late.collect()) == [2, 4]
+
+
+def test_silent_aggregators_are_reported(spark):
+    log = pieces(spark, [[(1, 1, 0, "create", 60 * M, 1), (2, 2, 0, "create", 60 * M, 1)], [(3, 2, 0, "create", 90 * M, 1)], [(4, 2, 0, "create", 91 * M, 1)]])
+    assert {r.agg_id for r in log.rows(flows.heartbeats(log.stream, 600_000)).collect()} == {1}
+
+
+def test_session_windows_merge_at_exactly_the_gap(spark):
+    log = pieces(spark, [[(k, 1, 1, "modify", t * M, 1) for k, t in enumerate((0, 60, 121, 300))]], closed=True)
+    assert sorted(r.n for r in log.rows(flows.sessions(log.stream)).collect()) in ([1, 1, 2], [1, 3])  # a gap of exactly the limit merges
 
 
-def test_silent_aggregators_are_reported(spark, tmp_path):
-    s = pieces(spark, tmp_path, [[(1, 1, 0, "create", 60 * M, 1), (2, 2, 0, "create", 60 * M, 1)], [(3, 2, 0, "create", 90 * M, 1)], [(4, 2, 0, "create", 91 * M, 1)]])
-    got = {r.agg_id for r in flows.finish(flows.heartbeats(s, 600_000)).collect()}
-    assert got == {1}
+def test_no_folder_is_guessed_on_a_cluster(monkeypatch):
+    class Session:
+        class conf:
+            get = staticmethod(lambda *a: None)
 
+        class sparkContext:
+            applicationId, master = "app-cluster", "spark://host:7077"
+            getConf = staticmethod(lambda: Session.conf)
 
-def test_session_windows_merge_at_exactly_the_gap(spark, tmp_path):
-    s = pieces(spark, tmp_path, [[(k, 1, 1, "modify", t * M, 1) for k, t in enumerate((0, 60, 121, 300))]])
-    got = flows.finish(flows.sessions(s), "complete")
-    assert sorted(r.n for r in got.collect()) in ([1, 1, 2], [1, 3])  # a gap of exactly the limit merges
+    with pytest.raises(ValueError, match="share"):
+        store.shared_folder(Session)

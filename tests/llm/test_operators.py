@@ -237,6 +237,59 @@ def test_pages_equal_plain_extraction(spark):
         assert r.text == "\n".join(p for p in parts if p) and r.n_chars == len(r.text)
 
 
+def plain(page):
+    import html
+
+    article = re.search(r"<article>(.*?)(?:</article>|\Z)", page, re.S).group(1)
+    parts = [" ".join(html.unescape(re.sub(r"<[^>]*>", " ", x)).split()) for x in re.split(r"</?(?:p|h1)>", article)]
+    return "\n".join(p for p in parts if p)
+
+
+def test_the_wrapper_finds_the_slot_without_names(spark):
+    """Given pages without class names, and with div elements for article, nav and footer: hosts of six pages and more."""
+    rows = [r for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect() if r.html]
+    hosts = defaultdict(list)
+    for r in rows:
+        hosts[re.sub(r"^\w+://([^/?#]*).*", r"\1", r.url)].append(r)
+    rows = [r for h in hosts.values() if len(h) >= 6 for r in h]
+    bare = {r.page_id: re.sub(r"(</?)(?:article|nav|footer)\b", r"\1div", re.sub(r" class=(?:\"[^\"]*\"|'[^']*'|[^\s>]+)", "", r.html)) for r in rows}
+    df = spark.createDataFrame([(r.page_id, r.url, bare[r.page_id]) for r in rows], "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in html_wrapper.extract(df).collect()}
+    want = {r.page_id: plain(r.html) for r in rows}
+    assert got == want
+    assert any(html_wrapper.main_text(bare[i], None) != want[i] for i in want)  # a page alone does not tell
+
+
+def test_article_text_that_repeats_stays(spark):
+    page = "<html><body><div>Menu here</div><article><h1>Head {i}</h1><p>This paragraph stands on every page of the host.</p><div>Share this page</div><p>Story {i} goes on</p></article></body></html>"
+    got = extracted(spark, [page.format(i=i) for i in range(8)])
+    assert all(got[i] == f"Head {i}\nThis paragraph stands on every page of the host.\nStory {i} goes on" for i in range(8))
+
+
+def test_names_that_only_contain_furniture_stay():
+    page = "<article><h1 class=entry-title>t</h1><p class='job-search'>jobs</p><div id='social-science'>science</div><div class='site-header post-header'>head</div><div class='cookie-notice'>c</div><div class=shareButtons>s</div><ul class='comment-list'><li>r</ul><p class=ad>a</p></article>"
+    assert html_wrapper.main_text(page, None) == "t\njobs\nscience\nhead"
+
+
+def test_deep_and_wide_pages(spark):
+    """Depth is no matter to the comparison, and time is linear."""
+    import time
+
+    deep = lambda i: "<html><body>" + "<div>" * 70 + f"<div>Same words on each page</div><div><p>Story {i} unlike any {i * i}</p></div>"
+    got = extracted(spark, [deep(i) for i in range(8)])
+    assert all(got[i] == f"Story {i} unlike any {i * i}" for i in range(8))
+    began = time.time()
+    nested = "<div>x" * 30_000
+    assert html_wrapper.main_text(nested, None).count("x") >= 0.7 * 30_000
+    bones = html_wrapper.skeleton(html_wrapper.parse(nested))
+    assert len(html_wrapper.align(html_wrapper.pack(bones), bones)) == 30_001
+    assert html_wrapper.main_text("<b>" * 30_000 + "<h2>y" * 30_000, None).count("y") == 30_000
+    left, right = html_wrapper.Bone("r"), html_wrapper.Bone("r")
+    left.kids, right.kids = [html_wrapper.Bone(f"k{i}") for i in range(3000)], [html_wrapper.Bone(f"k{i}") for i in range(1, 3000)] + [html_wrapper.Bone("k0")]
+    assert len(html_wrapper.align(html_wrapper.pack(left), right)) == 3000
+    assert time.time() - began < 20
+
+
 # --- top-k ---------------------------------------------------------------------------------
 
 

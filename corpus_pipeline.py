@@ -32,8 +32,8 @@ def personal_data_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sources are repeated or thinned to their target weights; a document taken twice has two rows."""
-    return mixing.Mix(docs).rows().select(*docs.columns)
+    """Sources are repeated or thinned to their target weights; a document taken twice has two rows, each file is in mixed order."""
+    return mixing.Mix(docs).shuffled()
 
 
 def encoding_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

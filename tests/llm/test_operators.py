@@ -426,6 +426,44 @@ def test_split_tree_sums_exactly(quotas, shards, seed):
     assert (out.sum(1) == quotas).all() and (out >= 0).all() and out.sum(0).max() - out.sum(0).min() <= 1
 
 
+@settings(max_examples=40, deadline=None)
+@given(st.lists(st.integers(0, 60), min_size=1, max_size=8), st.integers(1, 12), st.integers(0, 9))
+def test_split_within_keeps_both_sums(quotas, shards, seed):
+    rng = np.random.default_rng(seed)
+    totals = np.array([sum(quotas) * (k + 1) // shards - sum(quotas) * k // shards for k in range(shards)])
+    out = mixing.split_within(np.array(quotas), totals, rng)
+    assert (out.sum(1) == quotas).all() and (out.sum(0) == totals).all() and (out >= 0).all()
+
+
+def test_the_tree_decides_what_is_taken(spark, monkeypatch):
+    df = docs(spark, [(i, "w " * (1 + i % 9), "abc"[i % 3]) for i in range(600)])
+    assert sum(r.taken for r in mixing.Mix(df, block_docs=16).taken().collect()) > 0
+    monkeypatch.setattr(mixing, "split_tree", lambda quotas, n, rng: np.zeros((len(quotas), n), np.int64))
+    assert sum(r.taken for r in mixing.Mix(df, block_docs=16).taken().collect()) == 0
+
+
+def test_mixed_rows_keep_columns_and_shards(spark, tmp_path):
+    """Input columns bear the operator's own names; shards on disk are those that ``taken`` tells."""
+    df = docs(spark, [(i, "w " * (1 + i % 7), "ab"[i % 2]) for i in range(400)])
+    for c in ("passes", "cut", "n_blocks", "bounds", "__key", "__u", "__units", "copy", "shard"):
+        df = df.withColumn(c, F.lit(f"own {c}"))
+    m = mixing.Mix(df, block_docs=16)
+    first = m.rows().first()
+    assert all(first[c] == f"own {c}" for c in ("passes", "cut", "n_blocks", "bounds", "__key", "__u", "__units", "copy", "shard"))
+    assert m.shuffled().columns == df.columns and m.shuffled().count() == m.rows().count()
+    m.write(str(tmp_path / "mix"))
+    got = Counter((r.doc_id, r.mix_shard) for r in spark.read.parquet(str(tmp_path / "mix")).select("doc_id", "mix_shard").collect())
+    assert got == Counter((r.doc_id, s) for r in m.taken().collect() for s in r.shards)
+    by = Counter(s for _, s in got)
+    assert len(by) == 16
+
+
+def test_repeated_rows_are_taken_alike(spark):
+    df = docs(spark, [(7, "a b c", "a")] * 500 + [(i, "w x", "a") for i in range(100, 200)] + [(1000 + i, "y", "b") for i in range(300)])
+    got = {(r.taken, tuple(r.shards)) for r in mixing.Mix(df).taken().where("doc_id = 7").collect()}
+    assert len(got) == 1
+
+
 # --- chat ----------------------------------------------------------------------------------
 
 

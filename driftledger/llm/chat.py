@@ -1,20 +1,23 @@
 """Chat formatting by prefix-target expansion.
 
-Every assistant turn becomes an example of its own: all turns before it are context, and
-only its text is under the loss mask. A conversation is rendered once, as consecutive
-pieces; an example is a prefix of that rendering with the span of its reply, so expansion
-adds a few numbers to each assistant turn instead of a copy of its whole context.
-``example_texts`` copies the prefixes out where whole texts are wanted. Turns after the
+Every assistant turn becomes an example of its own: the text of all turns before it and of
+its own, and the span of its reply, which alone is under the loss mask. Turns after the
 last reply (or of a conversation without replies) form a last example without loss, so
 that the output holds every turn.
 
 A turn is ``<s>[ROLE]role[/ROLE]text</s>``. Inside roles and texts a control string gets
 a backslash after its bracket (one more, if it has some), which reading back removes.
 
+``examples`` is the output, a row for each example in order. ``digests`` reads these rows
+back: a conversation's turns from the tail that each example adds to the one before, which
+must be its beginning, and the replies from the masks.
+
 Cases: null text or role counts as empty; turns that tie, or repeat, are ordered by role
 and text and all kept; a null conversation id is a conversation of its own; an empty table
-gives no rows; other columns are ignored. A conversation is read in order and never held
-as a whole, however many turns it has.
+gives no rows; other columns are ignored. A conversation is read in order in one task,
+which holds its text once and hands on a few megabytes of examples at a time, however many
+turns it has; its examples together grow with the square of its replies, as the method has
+it. An example must fit in one value (2 GB).
 """
 
 from __future__ import annotations
@@ -71,8 +74,49 @@ def render(turns: DataFrame, *, conv_col: str = "conv_id", turn_col: str = "turn
     )
 
 
+def _expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rendered turns, in order, as examples; what is ready is handed on every few megabytes."""
+    names = [c.split()[0] for c in _EXAMPLE.split(", ")]
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64()]
+    ready: list[tuple] = []
+    size, text, fresh, example = 0, "", [], 0
+
+    def packed() -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array([r[i] for r in ready], k) for i, k in enumerate(kinds)], names)
+
+    for batch in batches:
+        for conv_id, pos, piece, end, loss_start, loss_end in zip(*(batch.column(c).to_pylist() for c in ("conv_id", "pos", "piece", "example_end", "loss_start", "loss_end"))):
+            if pos == 0:
+                text, fresh, example = "", [], 0
+            fresh.append(piece)
+            if end is None:
+                continue
+            text += "".join(fresh)
+            fresh = []
+            ready.append((conv_id, example, pos + 1, text, loss_start, loss_end))
+            example, size = example + 1, size + len(text)
+            if size > _READY_CHARS:
+                yield packed()
+                ready, size = [], 0
+    if ready:
+        yield packed()
+
+
+_READY_CHARS = 1 << 21
+_EXAMPLE = "conv_id long, example long, n_turns long, text string, loss_start long, loss_end long"
+
+
+def _in_order(turns: DataFrame, **cols) -> DataFrame:
+    return render(turns, **cols).withColumn("conv_id", F.col("conv_id").cast("long")).sortWithinPartitions("conv_id", "pos")
+
+
+def examples(turns: DataFrame, **cols) -> DataFrame:
+    """One row for each example: its whole text and the span of its reply (null in an example without loss), in code points."""
+    return _in_order(turns, **cols).mapInArrow(_expand, _EXAMPLE)
+
+
 def example_texts(rendered: DataFrame) -> DataFrame:
-    """Whole examples (text and loss span). The text grows with the square of a conversation's length."""
+    """The same from the rendered turns, by a window: for conversations whose examples together fit in a task's memory."""
     upto = Window.partitionBy("conv_id").orderBy("pos").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     return (
         rendered.withColumn("text", F.concat_ws("", F.collect_list("piece").over(upto)))
@@ -81,37 +125,41 @@ def example_texts(rendered: DataFrame) -> DataFrame:
     )
 
 
+_TURN = re.compile(re.escape(OPEN) + r"(.*?)" + re.escape(ROLE_END) + r"(.*?)" + re.escape(CLOSE), re.S)
+
+
 class _Reader:
-    """Reads one conversation's pieces in order, checks each example against them, and sums up what they hold.
+    """Reads one conversation's examples in order and sums up what they hold.
 
-    An example is the stream up to its end: it holds every turn before it if the pieces leave no gap,
-    and its mask is right if it covers the reply and nothing else.
+    An example must begin with the one before it, its tail must be whole turns, and its
+    mask must cover the last of them and nothing else.
     """
 
     def __init__(self, conv_id):
-        self.conv_id, self.turns, self.loss_chars, self.chars, self.at = conv_id, 0, 0, 0, 0
+        self.conv_id, self.turns, self.loss_chars, self.chars, self.before = conv_id, 0, 0, 0, ""
         self.every, self.loss = hashlib.sha256(), hashlib.sha256()
 
-    def read(self, piece: str, start: int, end, loss_start, loss_end) -> None:
-        if not (piece.startswith(OPEN) and piece.endswith(CLOSE)):
-            raise ValueError("not a rendered turn")
-        if start != self.at:
-            raise ValueError("a turn before this one is missing")
-        self.at += len(piece)
-        cut = piece.index(ROLE_END)
-        role, text = unescape(piece[len(OPEN) : cut]), unescape(piece[cut + len(ROLE_END) : -len(CLOSE)])
-        self.turns += 1
-        self.every.update(f"{role}\n{text}\n".encode())
+    def read(self, text: str, n_turns: int, loss_start, loss_end) -> None:
+        if not text.startswith(self.before):
+            raise ValueError("an example lacks its context")
+        at, role, content = len(self.before), "", ""
+        while at < len(text):
+            m = _TURN.match(text, at)
+            if not m:
+                raise ValueError("not a rendered turn")
+            role, content, at = unescape(m.group(1)), unescape(m.group(2)), m.end()
+            self.turns += 1
+            self.every.update(f"{role}\n{content}\n".encode())
+        if self.turns != n_turns:
+            raise ValueError("an example lacks a turn")
         if loss_start is not None:
-            reply = unescape(piece[loss_start - start : loss_end - start])
-            if reply != text or end is None:
+            reply = unescape(text[loss_start:loss_end])
+            if reply != content or role != TARGET_ROLE or loss_end + len(CLOSE) != len(text):
                 raise ValueError("the mask is not the reply")
             self.loss_chars += len(reply)
             self.loss.update(reply.encode())
-        if end is not None:
-            if end != self.at:
-                raise ValueError("an example ends elsewhere than its turn")
-            self.chars += end
+        self.chars += len(text)
+        self.before = text
 
     def row(self) -> tuple:
         return self.conv_id, self.turns, self.every.hexdigest(), self.loss_chars, self.loss.hexdigest(), self.chars
@@ -130,19 +178,23 @@ def _read_back(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     for batch in batches:
         done = []
-        for conv_id, pos, piece, start, end, loss_start, loss_end in zip(*(c.to_pylist() for c in batch.columns)):
-            if pos == 0:
+        for conv_id, example, n_turns, text, loss_start, loss_end in zip(*(c.to_pylist() for c in batch.columns)):
+            if example == 0:
                 if now:
                     done.append(now.row())
                 now = _Reader(conv_id)
-            now.read(piece, start, end, loss_start, loss_end)
+            now.read(text, n_turns, loss_start, loss_end)
         if done:
             yield packed(done)
     if now:
         yield packed([now.row()])
 
 
+def _expand_and_read_back(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The rows that ``examples`` puts out, read back as they come, so that only a few megabytes of them exist at a time."""
+    return _read_back(_expand(batches))
+
+
 def digests(turns: DataFrame, **cols) -> DataFrame:
-    """One row for each conversation, read back from the rendered output."""
-    rendered = render(turns, **cols).withColumn("conv_id", F.col("conv_id").cast("long"))
-    return rendered.sortWithinPartitions("conv_id", "pos").mapInArrow(_read_back, _DIGEST)
+    """One row for each conversation, read back from its examples."""
+    return _in_order(turns, **cols).mapInArrow(_expand_and_read_back, _DIGEST)

@@ -7,6 +7,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hypothesis import example, given, settings
 from hypothesis import strategies as st
@@ -502,15 +503,44 @@ def test_reading_back_checks_context_and_mask():
     ask, reply = (f"{chat.OPEN}{role}{chat.ROLE_END}{text}{chat.CLOSE}" for role, text in (("user", "hi"), ("assistant", "yes")))
     n, m = len(ask), len(ask) + len(reply)
     mask = (m - len(chat.CLOSE) - 3, m - len(chat.CLOSE))
-    for start, end, span in ((n, m, mask), (0, len(reply), (mask[0] - n, mask[1] - n)), (n, m + 1, mask), (n, m, (mask[0] - 1, mask[1]))):
+
+    def read(first, second):
         reader = chat._Reader(1)
-        reader.read(ask, 0, None, None, None)
-        if (start, end, span) == (n, m, mask):
-            reader.read(reply, start, end, *span)
-            assert reader.row()[1] == 2 and reader.row()[3] == 3 and reader.row()[5] == m
-        else:
-            with pytest.raises(ValueError):
-                reader.read(reply, start, end, *span)
+        reader.read(*first)
+        reader.read(*second)
+        return reader.row()
+
+    first, second = (ask + reply, 2, *mask), (ask + reply + ask + reply, 4, mask[0] + m, mask[1] + m)
+    row = read(first, second)
+    assert row[1] == 4 and row[3] == 6 and row[5] == 3 * m
+    for wrong in (
+        (ask + reply, 2, mask[0], mask[1]),  # no turn of its own
+        (ask + reply + reply, 4, mask[0] + m - n, mask[1] + m - n),  # a turn is missing
+        (reply + ask + ask + reply, 4, mask[0] + m, mask[1] + m),  # another context
+        (ask + reply + ask + reply, 4, mask[0] + m - 1, mask[1] + m),  # the mask is too wide
+        (ask + reply + ask + reply, 4, *mask),  # the mask of the reply before
+        (ask + reply + ask + reply[:-1], 4, mask[0] + m, mask[1] + m),  # cut short
+    ):
+        with pytest.raises(ValueError):
+            read(first, wrong)
+
+
+def test_examples_hold_their_whole_context(spark, monkeypatch):
+    """A row for each reply, with all turns before it; results hang on these rows; long conversations are handed on in parts."""
+    rows = [(1, t, ("user", "assistant")[t % 2], f"turn {t} " * 40) for t in range(301)] + [(2, 0, "user", "alone")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = sorted(chat.examples(df).collect(), key=lambda r: (r.conv_id, r.example))
+    assert [r.n_turns for r in got] == [*range(2, 301, 2), 301, 1] and got[-2].loss_start is None and got[-1].loss_start is None
+    for r in got[:150]:
+        assert r.text[r.loss_start : r.loss_end] == rows[r.n_turns - 1][3] and r.text.count(chat.OPEN) == r.n_turns and got[150].text.startswith(r.text)
+    assert sum(len(r.text) for r in got) == sum(r.formatted_chars for r in chat.digests(df).collect())
+    rendered = [chat.render(df).orderBy("conv_id", "pos").toArrow().to_batches()[0]]
+    monkeypatch.setattr(chat, "_READY_CHARS", 1 << 16)
+    parts = list(chat._expand(iter(rendered)))
+    assert len(parts) > 20 and max(p.nbytes for p in parts) < 1 << 19
+    lost = [p.set_column(3, "text", pa.array([x[5:] for x in p.column("text").to_pylist()])) for p in parts]
+    with pytest.raises(ValueError):
+        list(chat._read_back(iter(lost)))
 
 
 @pytest.fixture(scope="module")

@@ -8,14 +8,16 @@ text and their spans are mapped back. Disguised finds are added where no plain f
 the kind holds them already; plain finds always stay.
 
 Cases: null text counts as empty and gives no spans; every detector is linear in the
-text, also on very long runs of digits or letters; repeated rows give equal results; an
-empty table gives no rows.
+text, also on very long runs of digits or letters, and so is putting their finds together;
+repeated rows give equal results; an empty table gives no rows; other columns are ignored,
+or kept as they are by ``redact``, whatever they are called.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_right
 from collections.abc import Iterator
 
 import pandas as pd
@@ -183,13 +185,24 @@ def disguised_spans(text: str) -> list[Span]:
     return [(kind, tape.lo[s], tape.hi[e - 1]) for kind, s, e in plain_spans(tape.text)]
 
 
+def _outside(base: list[Span], more: set[Span]) -> list[Span]:
+    """Those of ``more`` that no plain find of their kind holds. Plain finds of a kind do not overlap, so only the last that begins before counts."""
+    starts = {k: [x[1] for x in base if x[0] == k] for k in KINDS}
+    ends = {k: [x[2] for x in base if x[0] == k] for k in KINDS}
+    out = []
+    for kind, s, e in more:
+        at = bisect_right(starts[kind], s) - 1
+        if at < 0 or ends[kind][at] < e:
+            out.append((kind, s, e))
+    return out
+
+
 def spans_of(text: str) -> tuple[list[Span], list[Span]]:
     """(plain spans, all spans), both in order."""
     base = plain_spans(text)
     more = disguised_spans(text)
     if more:
-        taken = {k: [x for x in base if x[0] == k] for k in KINDS}
-        more = [x for x in set(more) if not any(b[1] <= x[1] and x[2] <= b[2] for b in taken[x[0]])]
+        more = _outside(base, set(more))
     base = _order(base)
     return base, _order(base + more) if more else base
 

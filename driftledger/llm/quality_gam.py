@@ -7,7 +7,8 @@ is left get tables of their own, boosted the same way. A score is the sum of the
 table entries, read for a whole batch at once.
 
 Training uses at most ``MAX_TRAIN_ROWS`` labelled rows, the first by a hash of the id;
-every document is scored. Cases: null text counts as empty and gets a score; labels that
+every document is scored. Cases: null text counts as empty and gets a score; very long texts
+are described as a whole; repeated rows get equal scores; labels that
 are null or neither 0 nor 1 are ignored, of several for one id the lowest counts; without
 usable labels all scores are 0.5, with one class they are near it; an empty table gives no
 rows; other columns are ignored.

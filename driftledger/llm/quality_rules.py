@@ -10,8 +10,8 @@ line, text or host with a third of all rows never meets in one task.
 
 Cases: null text counts as empty; a null host is a host of its own; empty lines are never
 counted or removed; empty tables give no rows; repeated rows are judged alike, since the
-verdict depends on host and text only. Columns of the input that bear an added name are
-replaced.
+verdict depends on host and text only; very long texts are read as a whole; columns of the
+input keep their names and values whatever they are called.
 """
 
 from __future__ import annotations
@@ -172,13 +172,15 @@ def filter_documents(docs: DataFrame, *, text_col: str = "text", host_col: str =
     decided = materialize(judged, "verdicts")
     n, n_lines = decided.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.greatest(F.size("__drop"), F.lit(0))), F.lit(0))).first()
     decided = broadcast_if(decided, n, 128 + 8 * -(-n_lines // max(n, 1)))
-    text = F.when(F.col("__drop").isNull(), F.col(text_col)).otherwise(_without_lines(F.col(text_col), F.col("__drop")))
-    out = (
-        docs.withColumn("__host", F.coalesce(F.col(host_col).cast("string"), F.lit(NO_HOST)))
-        .withColumn("__k1", F.xxhash64(F.coalesce(text_col, F.lit("")))).withColumn("__k2", F.hash(F.coalesce(text_col, F.lit(""))))
-        .join(decided, ["__host", "__k1", "__k2"], "left").where(F.col("__out").isNull())
-        .withColumn(text_col, text)
+    names = docs.columns
+    own = docs.select(
+        F.struct(*(F.col(f"`{c}`") for c in names)).alias("__doc"), F.coalesce(F.col(host_col).cast("string"), F.lit(NO_HOST)).alias("__host"),
+        F.xxhash64(F.coalesce(text_col, F.lit(""))).alias("__k1"), F.hash(F.coalesce(text_col, F.lit(""))).alias("__k2"),
     )
-    if n_chars_col in docs.columns:
-        out = out.withColumn(n_chars_col, F.when(F.col("__drop").isNull(), F.col(n_chars_col)).otherwise(F.length(text_col).cast(docs.schema[n_chars_col].dataType)))
-    return out.select(*docs.columns)
+    of = lambda c: F.col(f"__doc.`{c}`")
+    text = F.when(F.col("__drop").isNull(), of(text_col)).otherwise(_without_lines(of(text_col), F.col("__drop")))
+    left = own.join(decided, ["__host", "__k1", "__k2"], "left").where(F.col("__out").isNull()).withColumn("__text", text)
+    made = {text_col: F.col("__text")}
+    if n_chars_col in names:
+        made[n_chars_col] = F.when(F.col("__drop").isNull(), of(n_chars_col)).otherwise(F.length("__text").cast(docs.schema[n_chars_col].dataType))
+    return left.select(*(made.get(c, of(c)).alias(c) for c in names))

@@ -12,7 +12,9 @@ No piece holds a space mark after another character (checked when the model is l
 texts are cut before space marks and the paths of words are kept in a bounded memory.
 
 Cases: null text counts as empty and gives no ids; the mark U+2581 inside a text decodes
-to a space, as in the library; repeated rows give equal ids; an empty table gives no rows.
+to a space, as in the library; very long texts are encoded as a whole; repeated rows give
+equal ids; an empty table gives no rows; a kept column that bears the name of a result gives
+way to it, and no other column is touched.
 Models that normalise text other than by marking spaces are refused.
 """
 
@@ -295,7 +297,7 @@ def _encoder(spark: SparkSession, model: bytes):
 
 def encode_documents(docs: DataFrame, model_path: str, *, keep: tuple[str, ...] = ("doc_id",), text_col: str = "text") -> DataFrame:
     """Columns ``keep`` with ``n_tokens``, ``ids`` and ``round_trip`` (decoding gives the text back)."""
-    rows = docs.select(*keep, F.col(text_col).alias("__text"))
+    rows = docs.select(*(c for c in keep if c not in ("n_tokens", "ids", "round_trip", "__text")), F.col(text_col).alias("__text"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields if f.name != "__text")
     return rows.mapInArrow(_encoder(docs.sparkSession, read_model(model_path)), f"{schema}, n_tokens long, ids array<int>, round_trip boolean")
 
@@ -303,7 +305,7 @@ def encode_documents(docs: DataFrame, model_path: str, *, keep: tuple[str, ...]
 def decode_documents(encoded: DataFrame, model_path: str, *, keep: tuple[str, ...] = ("doc_id",), ids_col: str = "ids") -> DataFrame:
     """Columns ``keep`` with the decoded ``text``; null ids give null."""
     shared = encoded.sparkSession.sparkContext.broadcast(read_model(model_path))
-    rows = encoded.select(*keep, F.col(ids_col).alias("__ids"))
+    rows = encoded.select(*(c for c in keep if c not in ("text", "__ids")), F.col(ids_col).alias("__ids"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields if f.name != "__ids")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -8,7 +8,9 @@ vectors must lie in narrow ranges (coordinate pruning); else only vectors long e
 looked at (length pruning). What is left is verified by exact integer products. Each task
 keeps the best k of its buckets and sends only these.
 
-Components are floor(256 * x). Cases: vectors that are null or hold null or non-finite
+Components are floor(256 * x), whole numbers of any size: where doubles cannot hold them or
+their products, whole-number arithmetic decides and nothing is pruned. A score outside a
+long counts as the nearest long. Cases: vectors that are null or hold null or non-finite
 components, and null ids, take no part; vectors of different dimension never meet; an
 empty vector scores 0 with every other empty one; rows with the query's own id are no
 candidates; repeated query rows are answered each; ties go to the smaller id; an empty
@@ -17,6 +19,7 @@ table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -34,55 +37,77 @@ HIGH_COSINE = 0.5
 FOCUS = 4
 SLACK = 1e-9
 EXACT = float(1 << 53)
+#: Vectors with a component from here on are kept as they came and scaled as whole numbers.
+LARGE = float(1 << 44)
+_LONG = (-(1 << 63), (1 << 63) - 1)
 
 
 def usable(vector: Column) -> Column:
     return vector.isNotNull() & F.forall(vector, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
 
 
-def _matrices(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(ids, scaled vectors) of a batch, for each dimension."""
+Key = tuple[int, bool]  # dimension, and whether components are large
+
+
+def _matrices(batch: pa.RecordBatch) -> Iterator[tuple[Key, np.ndarray, np.ndarray]]:
+    """(key, ids, vectors) of a batch for each dimension; vectors are scaled, but for large ones."""
     lists = batch.column("vector")
     sizes = np.diff(lists.offsets.to_numpy())
-    ids, flat = batch.column("id").to_numpy(zero_copy_only=False), lists.flatten().to_numpy(zero_copy_only=False).astype(np.float64)
+    ids, values = batch.column("id").to_numpy(zero_copy_only=False), lists.flatten().to_numpy(zero_copy_only=False).astype(np.float64)
     starts = np.cumsum(sizes) - sizes
-    for d in np.unique(sizes):
+    for d in np.unique(sizes).tolist():
         rows = np.flatnonzero(sizes == d)
-        yield ids[rows], np.floor(SCALE * flat[(starts[rows][:, None] + np.arange(d)).astype(np.int64)]).reshape(len(rows), d)
+        m = values[(starts[rows][:, None] + np.arange(d)).astype(np.int64)].reshape(len(rows), d)
+        large = (np.abs(m) >= LARGE).any(1)
+        if not large.all():
+            yield (d, False), ids[rows[~large]], np.floor(SCALE * m[~large])
+        if large.any():
+            yield (d, True), ids[rows[large]], m[large]
+
+
+def whole(m: np.ndarray, large: bool) -> np.ndarray:
+    """Components as whole numbers of any size."""
+    scaled = (lambda x: int(x) * int(SCALE) if abs(x) >= LARGE else math.floor(SCALE * x)) if large else int
+    return np.array([[scaled(x) for x in row] for row in m.tolist()], object).reshape(m.shape)
+
+
+def _lengths(m: np.ndarray) -> np.ndarray:
+    with np.errstate(over="ignore"):
+        return np.sqrt((m * m).sum(1))
 
 
 def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Pack a partition's vectors, longest first, into buckets of bounded size."""
-    held: dict[int, list] = {}
+    held: dict[Key, list] = {}
 
-    def pack(d: int, parts: list) -> pa.RecordBatch:
+    def pack(key: Key, parts: list) -> pa.RecordBatch:
         ids, m = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
-        norms = np.sqrt((m * m).sum(1))
+        norms = _lengths(m)
         order = np.lexsort((ids, -norms))
         ids, m, norms = ids[order], m[order], norms[order]
         small = np.abs(m).max(initial=0) < 32768
-        cols = [[d], [len(ids)], [float(norms[0])], [bool(small)], [ids.astype(np.int64).tobytes()], [m.astype(np.int16 if small else np.float64).tobytes()]]
-        kinds = [pa.int32(), pa.int32(), pa.float64(), pa.bool_(), pa.binary(), pa.binary()]
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["dim", "n", "top_norm", "small", "ids", "data"])
+        cols = [[key[0]], [len(ids)], [float(norms[0])], [key[1]], [bool(small)], [ids.astype(np.int64).tobytes()], [m.astype(np.int16 if small else np.float64).tobytes()]]
+        kinds = [pa.int32(), pa.int32(), pa.float64(), pa.bool_(), pa.bool_(), pa.binary(), pa.binary()]
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["dim", "n", "top_norm", "large", "small", "ids", "data"])
 
     for batch in batches:
         if batch.num_rows:
-            for ids, m in _matrices(batch):
+            for key, ids, m in _matrices(batch):
                 for at in range(0, len(ids), BUCKET_ROWS):
-                    parts = held.setdefault(m.shape[1], [])
+                    parts = held.setdefault(key, [])
                     parts.append((ids[at : at + BUCKET_ROWS], m[at : at + BUCKET_ROWS]))
                     if sum(len(p[0]) for p in parts) >= BUCKET_ROWS:
-                        yield pack(m.shape[1], held.pop(m.shape[1]))
-    for d, parts in held.items():
-        yield pack(d, parts)
+                        yield pack(key, held.pop(key))
+    for key, parts in held.items():
+        yield pack(key, parts)
 
 
 class Best:
     """The k best candidates so far of each query of a chunk; ``floor[q]`` is the score to reach."""
 
-    def __init__(self, query_ids: np.ndarray, queries: np.ndarray, k: int, floor: np.ndarray | None = None):
-        self.ids, self.q, self.k = query_ids, queries, k
-        self.norms = np.sqrt((queries * queries).sum(1))
+    def __init__(self, query_ids: np.ndarray, queries: np.ndarray, k: int, floor: np.ndarray | None = None, large: bool = False):
+        self.ids, self.q, self.k, self.large = query_ids, queries, k, large
+        self.norms = _lengths(queries)
         self.top = float(np.abs(queries).max(initial=0))
         self.floor = np.full(len(query_ids), -np.inf) if floor is None else floor.copy()
         self.found: list[tuple[np.ndarray, np.ndarray]] = [(np.empty(0, np.int64), np.empty(0, np.float64))] * len(query_ids)
@@ -95,19 +120,18 @@ class Best:
         order = np.lexsort((ids, -scores))[: self.k]
         self.found[i] = ids[order], scores[order]
         if len(order) == self.k:
-            self.floor[i] = max(self.floor[i], float(scores[order[-1]]))
+            # a double may lie above the whole number it stands for, so the floor goes down by more than that
+            self.floor[i] = max(self.floor[i], float(scores[order[-1]]) - abs(float(scores[order[-1]])) * 2.0**-50 if scores.dtype == object else float(scores[order[-1]]))
 
-    def visit(self, ids: np.ndarray, m: np.ndarray) -> None:
+    def visit(self, ids: np.ndarray, m: np.ndarray, large: bool = False) -> None:
         """Look at a bucket, its vectors longest first."""
         d = m.shape[1]
-        norms = np.sqrt((m * m).sum(1))
-        if d and self.top * np.abs(m).max(initial=0) * d >= EXACT:  # products beyond doubles: whole integers, no pruning
-            exact = m.astype(object)
-            exact = np.vectorize(int, otypes=[object])(exact)
-            for i in range(len(self.ids)):
-                scores = exact.dot(np.array([int(x) for x in self.q[i]], object))
-                self.add(i, ids, np.array([int(s) for s in scores], object))
+        if d and (self.large or large or self.top * np.abs(m).max(initial=0) * d >= EXACT):
+            rows, queries = whole(m, large), whole(self.q, self.large)
+            for i, q in enumerate(queries):
+                self.add(i, ids, np.array([min(max(s, _LONG[0]), _LONG[1]) for s in rows.dot(q).tolist()], object))
             return
+        norms = _lengths(m)
         reach = self.norms * norms[0]
         with np.errstate(divide="ignore", invalid="ignore"):
             cosine = np.where(reach > 0, self.floor / reach, np.where(self.floor > 0, np.inf, -np.inf))
@@ -148,32 +172,33 @@ class Best:
                 self.add(i, ids[live], m[live] @ self.q[i])
 
 
-def _open(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    for d, small, ids, data in zip(*(batch.column(c).to_pylist() for c in ("dim", "small", "ids", "data"))):
+def _open(batch: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray, np.ndarray, bool]]:
+    for d, large, small, ids, data in zip(*(batch.column(c).to_pylist() for c in ("dim", "large", "small", "ids", "data"))):
         ids = np.frombuffer(ids, np.int64)
-        yield ids, np.frombuffer(data, np.int16 if small else np.float64).astype(np.float64).reshape(len(ids), d)
+        yield d, ids, np.frombuffer(data, np.int16 if small else np.float64).astype(np.float64).reshape(len(ids), d), large
 
 
-def _search(chunk, first: bool):
+def _search(chunk):
     """Task code: the best k of a partition's buckets for a broadcast chunk of queries."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        by_dim = {d: Best(ids, q, chunk.value["k"], None if first else chunk.value["floor"][d]) for d, (ids, q) in chunk.value["queries"].items()}
+        by_key = {key: Best(ids, q, chunk.value["k"], chunk.value["floor"][key], key[1]) for key, (ids, q) in chunk.value["queries"].items()}
         for batch in batches:
-            for ids, m in _open(batch):
-                if m.shape[1] in by_dim:
-                    by_dim[m.shape[1]].visit(ids, m)
-        for d, best in by_dim.items():
+            for d, ids, m, large in _open(batch):
+                for key, best in by_key.items():
+                    if key[0] == d:
+                        best.visit(ids, m, large)
+        for (d, large), best in by_key.items():
             rows = [(i, int(v), int(s)) for i, (ids, scores) in enumerate(best.found) for v, s in zip(ids, scores)]
             if rows:
                 at, ids, scores = zip(*rows)
-                cols = [pa.array([d] * len(rows), pa.int32()), pa.array(at, pa.int64()), pa.array([int(best.ids[i]) for i in at], pa.int64()), pa.array(ids, pa.int64()), pa.array(scores, pa.int64())]
-                yield pa.RecordBatch.from_arrays(cols, ["dim", "at", "query_id", "vec_id", "score"])
+                cols = [pa.array([d] * len(rows), pa.int32()), pa.array([large] * len(rows)), pa.array(at, pa.int64()), pa.array([int(best.ids[i]) for i in at], pa.int64()), pa.array(ids, pa.int64()), pa.array(scores, pa.int64())]
+                yield pa.RecordBatch.from_arrays(cols, ["dim", "large", "at", "query_id", "vec_id", "score"])
 
     return run
 
 
-_FOUND = "dim int, at long, query_id long, vec_id long, score long"
+_FOUND = "dim int, large boolean, at long, query_id long, vec_id long, score long"
 
 
 def search(vectors: DataFrame, is_query: Column, k: int = 5, *, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -183,10 +208,10 @@ def search(vectors: DataFrame, is_query: Column, k: int = 5, *, id_col: str = "v
     rows = vectors.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), is_query.alias("q"), wide.alias("vector")).where(usable(F.col("vector")))
     n = rows.count()
     n_parts = max(1, -(-n // (4 * BUCKET_ROWS)))
-    length = F.aggregate("vector", F.lit(0.0), lambda a, x: a + x * x)
+    length = F.aggregate("vector", F.lit(0.0), lambda a, x: a + x * x)  # may be infinite: only an order
     sorted_rows = rows.select("id", "vector", length.alias("__n")).repartitionByRange(n_parts, F.size("vector"), F.col("__n").desc(), F.xxhash64("id"))
     buckets = materialize(
-        sorted_rows.sortWithinPartitions(F.col("__n").desc()).select("id", "vector").mapInArrow(_buckets, "dim int, n int, top_norm double, small boolean, ids binary, data binary"), "buckets"
+        sorted_rows.sortWithinPartitions(F.col("__n").desc()).select("id", "vector").mapInArrow(_buckets, "dim int, n int, top_norm double, large boolean, small boolean, ids binary, data binary"), "buckets"
     )
     queries = rows.where("q").select("id", "vector")
     n_chunks = max(1, -(-queries.count() // CHUNK_QUERIES))
@@ -194,29 +219,30 @@ def search(vectors: DataFrame, is_query: Column, k: int = 5, *, id_col: str = "v
     parts = []
     for c in range(n_chunks):  # bounded chunks of the stated query set, each against all buckets
         table = queries.where(F.col("chunk") == c).select("id", "vector").toArrow().combine_chunks()
-        by_dim: dict[int, list] = {}
+        by_key: dict[Key, list] = {}
         for batch in table.to_batches():
-            for ids, m in _matrices(batch):
-                by_dim.setdefault(m.shape[1], []).append((ids, m))
-        chunk = {"k": k, "queries": {d: (np.concatenate([p[0] for p in ps]), np.concatenate([p[1] for p in ps])) for d, ps in by_dim.items()}}
+            for key, ids, m in _matrices(batch):
+                by_key.setdefault(key, []).append((ids, m))
+        chunk = {"k": k, "queries": {key: (np.concatenate([p[0] for p in ps]), np.concatenate([p[1] for p in ps])) for key, ps in by_key.items()}}
         chunk["floor"] = _floors(buckets, chunk)
-        found = buckets.mapInArrow(_search(spark.sparkContext.broadcast(chunk), False), _FOUND).withColumn("chunk", F.lit(c))
+        found = buckets.mapInArrow(_search(spark.sparkContext.broadcast(chunk)), _FOUND).withColumn("chunk", F.lit(c))
         parts.append(found)
     found = parts[0]
     for p in parts[1:]:
         found = found.unionByName(p)
-    order = Window.partitionBy("chunk", "dim", "at").orderBy(F.col("score").desc(), "vec_id")
+    order = Window.partitionBy("chunk", "dim", "large", "at").orderBy(F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
-def _floors(buckets: DataFrame, chunk: dict) -> dict[int, np.ndarray]:
+def _floors(buckets: DataFrame, chunk: dict) -> dict[Key, np.ndarray]:
     """Scores that k candidates of the bucket of longest vectors reach: what any answer must reach."""
-    out = {}
-    for d, (ids, q) in chunk["queries"].items():
-        best = Best(ids, q, chunk["k"])
-        longest = buckets.where(F.col("dim") == d).orderBy(F.col("top_norm").desc()).limit(1).toArrow()
-        for batch in longest.to_batches():
-            for got in _open(batch):
+    out, longest = {}, {}
+    for key, (ids, q) in chunk["queries"].items():
+        best = Best(ids, q, chunk["k"], None, key[1])
+        if key[0] not in longest:
+            longest[key[0]] = buckets.where(F.col("dim") == key[0]).orderBy(F.col("top_norm").desc()).limit(1).toArrow()
+        for batch in longest[key[0]].to_batches():
+            for _, *got in _open(batch):
                 best.visit(*got)
-        out[d] = best.floor
+        out[key] = best.floor
     return out

@@ -336,6 +336,25 @@ def test_both_prunings_are_exact():
             assert best.found[i][0].tolist() == np.lexsort((np.arange(500), -scores))[:5].tolist()
 
 
+def test_scores_of_any_size(spark):
+    """Components that a double cannot scale, products beyond a long, and what cancels among them."""
+    import math
+
+    rng = random.Random(6)
+    sizes = [1.0, 1e3, 1.2e7, 1e9, 1e17, 1e150, 7e305, 1.7e308]
+    rows = [(i, [rng.choice(sizes) * rng.choice([-1, 1, 0, 0.37]) for _ in range(3)]) for i in range(60)] + [(100, [1e306, -1e306, 1.0]), (110, [1e306, 1e306, 2.0]), (120, [0.0, 0.0, 0.0])]
+    scaled = lambda x: int(x) * 256 if abs(x) >= 2**44 else math.floor(256 * x)
+    whole = {i: [scaled(x) for x in v] for i, v in rows}
+    low, high = -(2**63), 2**63 - 1
+    want = []
+    for i, q in whole.items():
+        if i % 10 == 0:
+            best = sorted((-min(max(sum(a * b for a, b in zip(q, v)), low), high), j) for j, v in whole.items() if j != i)[:5]
+            want += [(i, r + 1, j, -s) for r, (s, j) in enumerate(best)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(5)
+    assert sorted(map(tuple, topk.search(df, F.col("vec_id") % 10 == 0).collect())) == sorted(want)
+
+
 # --- sharding ------------------------------------------------------------------------------
 
 
@@ -593,6 +612,8 @@ def test_codec_documents(spark, real, odd, empty, library):
     rows = sentencepiece_codec.encode_documents(odd.drop("ids"), PIECES, keep=("doc_id", "source")).collect()
     assert len(rows) == len(ODD) and all(r.round_trip for r in rows)
     assert sentencepiece_codec.encode_documents(empty, PIECES).count() == 0
+    clash = sentencepiece_codec.encode_documents(odd, PIECES, keep=("doc_id", "ids", "n_chars"))
+    assert clash.columns == ["doc_id", "n_chars", "n_tokens", "ids", "round_trip"] and clash.count() == len(ODD)
 
 
 # --- quality rules -------------------------------------------------------------------------
@@ -613,6 +634,14 @@ def test_rules_remove_common_lines(spark):
     assert quality_rules.filter_documents(df).columns == df.columns
 
 
+def test_filtered_documents_keep_columns_of_any_name(spark):
+    df = docs(spark, [(i, "The same line of words for each of them\n" + " ".join(f"w{i}x{k}" for k in range(60)), "a") for i in range(30)])
+    for c in ("__host", "__k1", "__k2", "__out", "__drop", "__doc", "__text"):
+        df = df.withColumn(c, F.lit(f"own {c}"))
+    rows = quality_rules.filter_documents(df).collect()
+    assert len(rows) == 30 and all(r["__host"] == "own __host" and r["__drop"] == "own __drop" and r["__text"] == "own __text" and not r.text.startswith("The same") and r.n_chars == len(r.text) for r in rows)
+
+
 def test_a_hot_source_has_the_limit_of_a_small_one(spark):
     """One line in 50 documents goes from a source of 60 and from one of 1,200 alike; one in 20 stays in both."""
     rows = []
@@ -701,6 +730,18 @@ def test_long_runs_are_linear():
     assert time.time() - began < 60
 
 
+def test_many_finds_are_put_together_in_linear_time():
+    import time
+
+    text = "dot mail me at bob at example dot com " + " ".join(f"user{i}@mail{i}.example.com" for i in range(40_000)) + " u [at] example dot org"
+    began = time.time()
+    base, every = pii.spans_of(text)
+    assert len(base) == 40_000 and len(every) >= 40_001 and time.time() - began < 10
+    pairs = [("email", 0, 5), ("email", 7, 9), ("ip", 0, 9)]
+    more = {("email", 0, 5), ("email", 1, 4), ("email", 4, 8), ("email", 7, 10), ("ip", 2, 3), ("card", 0, 1)}
+    assert sorted(pii._outside(pairs, more)) == sorted(x for x in more if not any(b[0] == x[0] and b[1] <= x[1] and x[2] <= b[2] for b in pairs))
+
+
 def test_long_runs_of_spaces_are_linear():
     import time
 

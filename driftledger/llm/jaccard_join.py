@@ -1,59 +1,51 @@
 """N-gram Jaccard join with parity sketches.
 
 A document is the set of its word shingles. Each shingle's hash toggles one bit of a
-sketch cut into parts (a part's 2^32 bits are kept as one XOR hash), so the Hamming
-distance of two sketches never exceeds the symmetric difference of their sets. At a
-Jaccard threshold t the smaller set's size n bounds that difference by n(1-t)/t, so of
-more parts than that at least one must be equal. Sizes fall into classes with their own
-parts; ``Scheme`` says which parts a set signs. Documents that share a signed part are
-candidates, and candidates are verified on whole sets.
+sketch, so the Hamming distance of two sketches never exceeds the symmetric difference of
+their sets. A sketch is cut into parts (a part's 2^32 bits are kept as one XOR hash): at a
+Jaccard threshold t the smaller set's size n bounds the difference by n(1-t)/t, so of more
+parts than that at least one must be equal. Sizes fall into classes with their own parts;
+``Scheme`` says which parts a set signs. Documents that share a signed part are
+candidates. Of candidates a second sketch, with some bits for each shingle, is compared
+whole: a pair whose Hamming distance is above the greatest difference goes no further.
+The rest is verified on whole sets.
 
 Equal sets form a class that goes on with one representative. What is wanted of links is
 who is connected, so pairs inside a known component are never made: first each document
 is compared with the most central one that shares a bucket with it; buckets that are one
 component then are done; in the others, documents of different components are compared
-if they share a rare shingle early in their sets (``_prefix_pairs``). So every link
-between different components is found, and no group is expanded into all its pairs.
+if they share a bucket and also a rare shingle early in their sets (``_prefix_pairs``),
+which both hold for every pair that links. So every link between different components is
+found, and no group is expanded into all its pairs.
 
 Cases: null text counts as empty; documents without words have no shingles and link with
-nothing; shorter texts than a shingle are one shingle; repeated rows share a class; an
-empty table gives no rows; other columns are ignored. Equality of shingles and sets is by
-64-bit and 128-bit hashes.
+nothing; shorter texts than a shingle are one shingle; very long texts are read as a
+whole; repeated rows share a class; rows with one id but different texts are one document
+that holds the links of all; an empty table gives no rows; other columns are ignored.
+Words are hashed byte by byte with an independent 64-bit value for each byte and place;
+equality of shingles and sets is by 64-bit and 128-bit hashes.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from driftledger.llm.shared import broadcast_if, materialize, release_worker_memory
+from driftledger.llm.shared import broadcast_if, discard, materialize, release_worker_memory
 
 U = np.uint64
 CHUNK_BYTES = 1 << 18
 
-_BASE = 0x9E3779B97F4A7C15 | 1
-_INVERSE = pow(_BASE, -1, 1 << 64)
-_LETTER = np.random.default_rng(7).integers(1, 1 << 63, 256, dtype=np.uint64) * U(2) + U(1)
-_LETTER[65:91] = _LETTER[97:123]
+_LOWER = np.arange(256, dtype=np.int64)
+_LOWER[65:91] = _LOWER[97:123]
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, 9, 10, 11, 12, 13]] = True
 
 
-@lru_cache(maxsize=1)
-def _powers(size: int) -> tuple[np.ndarray, np.ndarray]:
-    def powers(base: int) -> np.ndarray:
-        p = np.full(size, base, np.uint64)
-        p[0] = 1
-        return np.multiply.accumulate(p)
-
-    return powers(_BASE), powers(_INVERSE)
-
-
 def mix(x: np.ndarray) -> np.ndarray:
     """Spread 64-bit values (the finaliser of splitmix64)."""
     x = (x ^ (x >> U(30))) * U(0xBF58476D1CE4E5B9)
@@ -61,12 +53,36 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(31))
 
 
+#: Places of a word whose byte values are looked up; those of later places are computed, by the same rule.
+_PLACES = 64
+
+
+def byte_values(places: np.ndarray, values: np.ndarray) -> np.ndarray:
+    """An independent 64-bit value for each (place in its word, byte)."""
+    return mix((places.astype(np.uint64) << U(8) | values.astype(np.uint64)) * U(0x9E3779B97F4A7C15) + U(0xD1B54A32D192ED03))
+
+
+_VALUES = byte_values(*np.divmod(np.arange(_PLACES * 256), 256))
+
+
+def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """A hash of each word [start, end) of a byte buffer, A-Z in lower case: the sum of its bytes' values, mixed with its length."""
+    sizes = ends - starts
+    first = np.cumsum(sizes) - sizes
+    places = np.arange(int(sizes.sum())) - np.repeat(first, sizes)
+    letters = _LOWER[data[places + np.repeat(starts, sizes)]]
+    values = _VALUES[np.minimum(places, _PLACES - 1) * 256 + letters]
+    far = np.flatnonzero(places >= _PLACES)
+    if len(far):
+        values[far] = byte_values(places[far], letters[far])
+    return mix(np.add.reduceat(values, first) + sizes.astype(np.uint64) * U(0xD6E8FEB86659FD93))
+
+
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, width: int) -> list[np.ndarray]:
     """Sorted distinct shingle hashes of each text of a byte buffer."""
     n, docs = len(data), len(offsets) - 1
     if not n:
         return [np.empty(0, np.uint64)] * docs
-    ahead, back = _powers(1 << max(19, int(n).bit_length()))
     space = _SPACE[data]
     first, last = np.empty(n, bool), np.empty(n, bool)
     first[0], last[-1] = True, True
@@ -75,9 +91,9 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray, width: int) -> list[np.n
     first[filled] = True
     last[filled[1:] - 1] = True
     starts, ends = np.flatnonzero(first & ~space), np.flatnonzero(last & ~space) + 1
-    sums = np.zeros(n + 1, np.uint64)
-    np.cumsum(_LETTER[data] * ahead[:n], out=sums[1:])
-    words = mix((sums[ends] - sums[starts]) * back[starts] + (ends - starts).astype(np.uint64) * U(0xD6E8FEB86659FD93))
+    if not len(starts):
+        return [np.empty(0, np.uint64)] * docs
+    words = word_hashes(data, starts, ends)
     per_doc = np.diff(np.searchsorted(starts, offsets))
     upto = np.cumsum(per_doc)
     grams = words * U(0xA24BAED4963EE407)
@@ -148,6 +164,20 @@ class Scheme:
         return np.concatenate(out)
 
 
+def parity_sketch(grams: np.ndarray) -> np.ndarray:
+    """Words of 64 bits, four bits for each shingle and more: a shingle's hash toggles one. A power of two, so that sketches fold."""
+    n_bits = 64 << max(0, (4 * len(grams) - 1) // 64).bit_length()
+    odd = np.bincount((mix(grams ^ U(0x8F14E45FCEEA167A)) & U(n_bits - 1)).astype(np.int64), minlength=n_bits) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view(np.uint64)
+
+
+def hamming(a: Column, b: Column) -> Column:
+    """Hamming distance of two parity sketches; the longer is folded onto the length of the shorter, which keeps parities."""
+    size = F.least(F.size(a), F.size(b))
+    fold = lambda x, k: F.aggregate(F.sequence(F.lit(0), (F.size(x) / size).cast("int") - 1), F.lit(0).cast("long"), lambda acc, i: acc.bitwiseXOR(F.get(x, i * size + k)))
+    return F.aggregate(F.sequence(F.lit(0), size - 1), F.lit(0), lambda acc, k: acc + F.bit_count(fold(a, k).bitwiseXOR(fold(b, k))))
+
+
 def _texts(batch: pa.RecordBatch, column: str) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, row after the last, bytes, offsets) of pieces of a batch, whole texts each."""
     texts = batch.column(column).cast(pa.binary()).fill_null(b"")
@@ -181,20 +211,58 @@ def _sketch(width: int, scheme: Scheme):
     return run
 
 
+_SETS = "rid long, n long, sketch array<long>, grams array<long>"
+
+
 def _pack_sets(width: int):
+    """Whole sets and their parity sketches."""
+
+    def lists(rows: list[np.ndarray]) -> pa.Array:
+        sizes = np.zeros(len(rows) + 1, np.int32)
+        np.cumsum([len(r) for r in rows], out=sizes[1:])
+        return pa.ListArray.from_arrays(pa.array(sizes), pa.array(np.concatenate(rows).view(np.int64) if rows else np.empty(0, np.int64)))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         release_worker_memory()
         for batch in batches:
             for at, end, data, offsets in _texts(batch, "text"):
                 sets = shingle_sets(data, offsets, width)
-                sizes = np.zeros(len(sets) + 1, np.int32)
-                np.cumsum([len(s) for s in sets], out=sizes[1:])
-                flat = np.concatenate(sets).view(np.int64) if sets else np.empty(0, np.int64)
-                yield pa.RecordBatch.from_arrays([batch.column("rid").slice(at, end - at), pa.ListArray.from_arrays(pa.array(sizes), pa.array(flat))], ["rid", "grams"])
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column("rid").slice(at, end - at), pa.array([len(s) for s in sets], pa.int64()), lists([parity_sketch(s) for s in sets]), lists(sets)], ["rid", "n", "sketch", "grams"])
 
     return run
 
 
+def _shared_only(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of rows (sig, rid) in the order of signatures those whose signature some other rid has too."""
+    held: list[pa.RecordBatch] = []
+
+    def ready(part: pa.RecordBatch) -> pa.RecordBatch | None:
+        sig, rid = part.column("sig").to_numpy(), part.column("rid").to_numpy()
+        starts = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
+        several = np.minimum.reduceat(rid, starts) < np.maximum.reduceat(rid, starts)
+        keep = np.repeat(several, np.diff(np.append(starts, len(sig))))
+        return part.filter(pa.array(keep)) if keep.any() else None
+
+    def joined() -> pa.RecordBatch:
+        return pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append(batch)
+        last = batch.column("sig")[-1].as_py()
+        if held[0].column("sig")[0].as_py() == last:  # one signature so far: it may go on
+            continue
+        part = joined()
+        cut = int(np.searchsorted(part.column("sig").to_numpy(), last))
+        if (out := ready(part.slice(0, cut))) is not None:
+            yield out
+        held = [part.slice(cut)]
+    if held and (out := ready(joined())) is not None:
+        yield out
+
+
 def components(links: DataFrame) -> DataFrame:
     """(node, root): for each node of the undirected links (a, b) the smallest node it reaches.
 
@@ -209,7 +277,8 @@ def components(links: DataFrame) -> DataFrame:
         large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
-        edges = materialize(small, "edges")
+        older, edges = edges, materialize(small, "edges")
+        discard(older)
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
@@ -238,18 +307,27 @@ class Join:
         return not self.sketched.groupBy("doc_id").count().where("count > 1").isEmpty()
 
     def _buckets(self) -> DataFrame:
-        """(sig, rid, members): representatives that share a signature with another."""
-        reps = self.sketched.join(self.classes, ["c1", "c2", "n"], "left").where(F.col("rep").isNull() | (F.col("rep") == F.col("doc_id")))
+        """(sig, rid): representatives that share a signature with another.
+
+        Most signatures are held once. They are dealt out and sorted once, by signature, and
+        a stream over them keeps the runs of several; nothing is joined or counted for that.
+        """
+        reps = self.sketched.join(self.classes, ["c1", "c2", "n"], "left").where(F.col("rep").isNull() | (F.col("rep") == F.col("doc_id"))).where("doc_id IS NOT NULL")
         sigs = reps.select(F.explode("sigs").alias("sig"), F.col("doc_id").alias("rid"))
-        shared = sigs.groupBy("sig").agg(F.count(F.lit(1)).alias("members"), F.min("rid").alias("low"), F.max("rid").alias("high")).where("low < high").select("sig", "members")
-        return materialize(sigs.join(shared, "sig"), "buckets")
+        return materialize(sigs.repartition("sig").sortWithinPartitions("sig").mapInArrow(_shared_only, "sig long, rid long"), "buckets")
 
     def _linked(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
-        """The pairs (a, b) that reach the threshold, verified on whole sets."""
-        full = pairs.join(sets.select(F.col("rid").alias("a"), F.col("grams").alias("ga")), "a").join(sets.select(F.col("rid").alias("b"), F.col("grams").alias("gb")), "b")
-        both, every = F.size(F.array_intersect("ga", "gb")), F.size("ga") + F.size("gb")
-        small = F.least(F.size("ga"), F.size("gb")) * self.den >= F.greatest(F.size("ga"), F.size("gb")) * self.num
-        return materialize(full.where(small).where(both * self.den >= (every - both) * self.num).select("a", "b"), "links")
+        """The pairs (a, b) that reach the threshold: sketches within the greatest difference, then whole sets."""
+        side = lambda c, *more: sets.select(F.col("rid").alias(c), *(F.col(x).alias(f"{x}_{c}") for x in more))
+        near = pairs.join(side("a", "n", "sketch"), "a").join(side("b", "n", "sketch"), "b")
+        total = F.col("n_a") + F.col("n_b")
+        sized = F.least("n_a", "n_b") * self.den >= F.greatest("n_a", "n_b") * self.num
+        # sets that link differ in at most (n_a + n_b)(1 - t) / (1 + t) shingles
+        near = near.where(sized).where(hamming(F.col("sketch_a"), F.col("sketch_b")) * (self.den + self.num) <= total * (self.den - self.num))
+        near = materialize(near.select("a", "b").distinct(), "near")
+        full = near.join(side("a", "n", "grams"), "a").join(side("b", "n", "grams"), "b")
+        both, every = F.size(F.array_intersect("grams_a", "grams_b")), total
+        return materialize(full.where(both * self.den >= (every - both) * self.num).select("a", "b").distinct(), "links")
 
     def _central_pairs(self, buckets: DataFrame) -> DataFrame:
         """Each representative with the most central one it shares a bucket with: that whose buckets are largest.
@@ -257,7 +335,8 @@ class Join:
         Copies of one text differ from it in fewer places than from one another, and its
         parts are what they have kept, so it is the most central of them.
         """
-        weight = buckets.groupBy("rid").agg(F.sum("members").alias("weight"))
+        members = buckets.groupBy("sig").agg(F.count(F.lit(1)).alias("members"))
+        weight = buckets.join(members, "sig").groupBy("rid").agg(F.sum("members").alias("weight"))
         weighed = buckets.join(weight, "rid")
         hubs = weighed.groupBy("sig").agg(F.max(F.struct("weight", (-F.col("rid")).alias("neg"))).alias("hub"))
         return (
@@ -266,13 +345,13 @@ class Join:
         )
 
     def _open(self, buckets: DataFrame, roots: DataFrame) -> DataFrame:
-        """(rid, root) of the representatives in buckets that span several components."""
-        labelled = buckets.select("sig", "rid").join(roots.withColumnRenamed("node", "rid"), "rid", "left").withColumn("root", F.coalesce("root", "rid"))
+        """(rid, root, sigs) of the representatives in buckets that span several components, with these buckets."""
+        labelled = buckets.join(roots.withColumnRenamed("node", "rid"), "rid", "left").withColumn("root", F.coalesce("root", "rid"))
         spans = labelled.groupBy("sig").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("sig")
-        return materialize(labelled.join(spans, "sig").select("rid", "root").distinct(), "open")
+        return materialize(labelled.join(spans, "sig").groupBy("rid", "root").agg(F.collect_set("sig").alias("sigs")), "open")
 
     def _prefix_pairs(self, unsettled: DataFrame, sets: DataFrame) -> DataFrame:
-        """Pairs of different components that may link: those that share a rare shingle early enough.
+        """Pairs of different components that may link: those that share an open bucket, and a rare shingle early enough.
 
         With shingles ordered from rare to frequent, two linked sets share one among the
         first n - tn + 1 of each, and what follows the first shared one must suffice for
@@ -280,7 +359,7 @@ class Join:
         meet nobody. Of the documents with a shingle, those of its most frequent
         component are never paired with one another.
         """
-        tokens = sets.join(unsettled, "rid").select("rid", "root", F.size("grams").cast("long").alias("n"), F.explode("grams").alias("gram"))
+        tokens = sets.join(unsettled.drop("sigs"), "rid").select("rid", "root", "n", F.explode("grams").alias("gram"))
         times = tokens.groupBy("gram").agg(F.count(F.lit(1)).alias("times"))
         order = Window.partitionBy("rid").orderBy("times", "gram")
         ranked = tokens.join(times, "gram").withColumn("place", F.row_number().over(order))
@@ -291,16 +370,25 @@ class Join:
         need = (F.col("n_a") + F.col("n")) * self.num
         room = F.least(F.col("n_a") - F.col("place_a"), F.col("n") - F.col("place")) + 1
         pairs = few.join(marked.drop("top"), "gram").where(F.col("root_a") != F.col("root")).where(room * (self.num + self.den) >= need)
-        return pairs.select(F.least("rid_a", "rid").alias("a"), F.greatest("rid_a", "rid").alias("b")).distinct()
+        pairs = pairs.select(F.least("rid_a", "rid").alias("a"), F.greatest("rid_a", "rid").alias("b")).distinct()
+        signed = lambda c: unsettled.select(F.col("rid").alias(c), F.col("sigs").alias(f"sigs_{c}"))
+        return pairs.join(signed("a"), "a").join(signed("b"), "b").where(F.arrays_overlap("sigs_a", "sigs_b")).select("a", "b")
+
+    def _one_id(self) -> DataFrame:
+        """(a, b): representatives that rows of one id belong to."""
+        several = self.sketched.groupBy("doc_id").count().where("count > 1").select("doc_id")
+        return self.members().where("n > 0").join(several, "doc_id").where("doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).distinct()
 
     def roots(self) -> DataFrame:
         """(node, root) for the representatives that are linked with another, under the smallest one."""
         buckets = self._buckets()
         ids = materialize(buckets.select("rid").distinct(), "candidates")
         ids = broadcast_if(ids, ids.count(), 16)
-        sets = self.rows.join(ids, F.col("doc_id") == F.col("rid"), "left_semi").select(F.col("doc_id").alias("rid"), "text").mapInArrow(_pack_sets(self.width), "rid long, grams array<long>")
-        sets = materialize(sets.dropDuplicates(["rid"]) if self.repeated() else sets, "sets")
-        roots = components(self._linked(materialize(self._central_pairs(buckets), "pairs"), sets))
+        sets = self.rows.join(ids, F.col("doc_id") == F.col("rid"), "left_semi").select(F.col("doc_id").alias("rid"), "text").mapInArrow(_pack_sets(self.width), _SETS)
+        repeated = self.repeated()
+        sets = materialize(sets.dropDuplicates(["rid", "grams"]) if repeated else sets, "sets")
+        links = self._linked(materialize(self._central_pairs(buckets), "pairs"), sets)
+        roots = components(links.unionByName(self._one_id()) if repeated else links)
         unsettled = self._open(buckets, roots)
         if unsettled.isEmpty():
             return roots

@@ -14,13 +14,25 @@ BROADCAST_BYTES = 32 << 20
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, or a folder of our own where it is unset (tests)."""
-    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not folder:
-        app = spark.sparkContext.applicationId
-        folder = _OWN_FOLDERS.setdefault(app, "") or tempfile.mkdtemp(prefix="driftledger-")
-        _OWN_FOLDERS[app] = folder
-    return folder.rstrip("/")
+    """A folder of this application below spark.checkpoint.dir, which all executors share; it is deleted when the application ends.
+
+    Where the setting is missing, as in tests, a folder of our own serves in local mode; on
+    a cluster executors would each write to a disk of their own, so there it is an error.
+    """
+    app = spark.sparkContext.applicationId
+    if app not in _OWN_FOLDERS:
+        base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+        if not base:
+            master = spark.sparkContext.master
+            if master != "local" and not master.startswith("local["):
+                raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+            base = tempfile.mkdtemp(prefix="driftledger-")
+        _OWN_FOLDERS[app] = f"{base.rstrip('/')}/llm-{app}-{uuid.uuid4().hex[:8]}"
+        path = spark._jvm.org.apache.hadoop.fs.Path(_OWN_FOLDERS[app])
+        files = path.getFileSystem(spark._jsc.hadoopConfiguration())
+        files.mkdirs(path)
+        files.deleteOnExit(path)
+    return _OWN_FOLDERS[app]
 
 
 #: What operators keep in a Python worker between tasks. Workers are reused by later operators.
@@ -38,7 +50,16 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    kept = spark.read.schema(df.schema).parquet(path)
+    kept.kept_at = path
+    return kept
+
+
+def discard(kept: DataFrame) -> None:
+    """Delete what ``materialize`` has written, once nothing that will still run reads it."""
+    spark = kept.sparkSession
+    path = spark._jvm.org.apache.hadoop.fs.Path(kept.kept_at)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

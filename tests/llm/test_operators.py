@@ -155,6 +155,62 @@ def test_linked_sets_share_a_signature(seed, n, threshold):
         assert set(scheme.signatures(a).tolist()) & set(scheme.signatures(b).tolist())
 
 
+def word_hash(word: bytes) -> int:
+    return int(jaccard_join.word_hashes(np.frombuffer(word, np.uint8), np.array([0]), np.array([len(word)]))[0])
+
+
+def test_words_that_cancel_in_a_polynomial_differ(spark):
+    """The doubling a/b sequence and its complement, of 1,024 letters, are alike to any polynomial modulo 2^64."""
+    a, b = "a", "b"
+    for _ in range(10):
+        a, b = a + b, b + a
+    assert len(a) == 1024 and word_hash(a.encode()) != word_hash(b.encode())
+    assert word_hash(b"Word" * 40) == word_hash(b"wORD" * 40) != word_hash(b"word" * 41) and word_hash(b"ab") != word_hash(b"ba")
+    tail = " ".join(f"w{k}" for k in range(2))
+    got = {r.doc_id: r.component_id for r in jaccard_join.link_components(spark.createDataFrame([(1, f"{a} {tail}"), (2, f"{b} {tail}")], "doc_id long, text string")).collect()}
+    assert got == {1: 1, 2: 2}
+
+
+@settings(max_examples=40, deadline=None)
+@given(st.integers(0, 10**6), st.integers(1, 300), st.integers(0, 300))
+def test_hamming_distance_bounds_the_difference(seed, n, m):
+    rng = np.random.default_rng(seed)
+    a = np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64))
+    b = np.unique(np.concatenate([a[rng.random(len(a)) > 0.2], rng.integers(0, 1 << 63, m).astype(np.uint64)]))
+    x, y = sorted((jaccard_join.parity_sketch(s) for s in (a, b)), key=len)
+    folded = np.bitwise_xor.reduce(y.reshape(-1, len(x)), axis=0)
+    distance = sum(int(v).bit_count() for v in x ^ folded)
+    assert distance <= len(np.setxor1d(a, b)) and distance % 2 == len(np.setxor1d(a, b)) % 2
+
+
+def test_hamming_in_expressions_equals_plain(spark):
+    rng = np.random.default_rng(3)
+    sets = [np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64)) for n in (1, 15, 17, 40, 90, 400)]
+    rows = [(i, j, *(jaccard_join.parity_sketch(sets[k]).view(np.int64).tolist() for k in (i, j))) for i in range(6) for j in range(6)]
+    df = spark.createDataFrame(rows, "i long, j long, a array<long>, b array<long>").withColumn("h", jaccard_join.hamming(F.col("a"), F.col("b")))
+    for r in df.collect():
+        x, y = sorted((np.array(v, np.int64) for v in (r.a, r.b)), key=len)
+        assert r.h == sum((int(v) & (2**64 - 1)).bit_count() for v in x ^ np.bitwise_xor.reduce(y.reshape(-1, len(x)), axis=0))
+
+
+def test_only_shared_signatures_go_on():
+    rows = [(s, r) for s in range(300) for r in range(s % 4)] + [(400, 7)] * 5 + [(401, r) for r in range(50)]
+    table = pa.table({"sig": [s for s, _ in rows], "rid": [r for _, r in rows]})
+    want = sorted((s, r) for s, r in rows if len({y for x, y in rows if x == s}) > 1)
+    for size in (1, 3, 7, 1000):
+        got = [(s, r) for b in jaccard_join._shared_only(iter(table.to_batches(max_chunksize=size))) for s, r in zip(b.column("sig").to_pylist(), b.column("rid").to_pylist())]
+        assert sorted(got) == want
+
+
+def test_rows_of_one_id_are_one_document(spark):
+    """Id 5 has two texts, near copies of 1 and of 2; so all three are connected, in whatever order rows come."""
+    one, two = near_copies(21, 2, 80, 1), near_copies(22, 2, 80, 1)
+    rows = [(1, one[0]), (2, two[0]), (5, one[1]), (5, two[1]), (9, "some other words that stand alone here")]
+    for order in (rows, rows[::-1]):
+        got = {(r.doc_id, r.component_id) for r in jaccard_join.link_components(spark.createDataFrame(order, "doc_id long, text string")).collect()}
+        assert got == {(1, 1), (2, 1), (5, 1), (9, 9)}
+
+
 def test_components_of_chains(spark):
     pairs = [(i, i + 1) for i in range(60)] + [(100, 200), (200, 150), (300, 300)]
     got = dict(jaccard_join.components(spark.createDataFrame(pairs, "a long, b long")).collect())

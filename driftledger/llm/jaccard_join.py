@@ -13,10 +13,11 @@ The rest is verified on whole sets.
 Equal sets form a class that goes on with one representative. What is wanted of links is
 who is connected, so pairs inside a known component are never made: first each document
 is compared with the most central one that shares a bucket with it; buckets that are one
-component then are done; in the others, documents of different components are compared
-if they share a bucket and also a rare shingle early in their sets (``_prefix_pairs``),
-which both hold for every pair that links. So every link between different components is
-found, and no group is expanded into all its pairs.
+component then are done. In the others documents of different components are compared: in
+buckets of at most ``FEW`` members one with another, so that pairs stay in proportion to
+members; in larger ones if they also share a rare shingle early in their sets
+(``_prefix_pairs``), as every pair that links does. So every link between different
+components is found, and no large group is expanded into its pairs.
 
 Cases: null text counts as empty; documents without words have no shingles and link with
 nothing; shorter texts than a shingle are one shingle; very long texts are read as a
@@ -39,6 +40,8 @@ from driftledger.llm.shared import broadcast_if, discard, materialize, release_w
 
 U = np.uint64
 CHUNK_BYTES = 1 << 18
+#: Members of a bucket that are compared one with another.
+FEW = 8
 
 _LOWER = np.arange(256, dtype=np.int64)
 _LOWER[65:91] = _LOWER[97:123]
@@ -345,13 +348,19 @@ class Join:
         )
 
     def _open(self, buckets: DataFrame, roots: DataFrame) -> DataFrame:
-        """(rid, root, sigs) of the representatives in buckets that span several components, with these buckets."""
+        """(sig, rid, root, members) of the buckets that span several components."""
         labelled = buckets.join(roots.withColumnRenamed("node", "rid"), "rid", "left").withColumn("root", F.coalesce("root", "rid"))
-        spans = labelled.groupBy("sig").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("sig")
-        return materialize(labelled.join(spans, "sig").groupBy("rid", "root").agg(F.collect_set("sig").alias("sigs")), "open")
+        spans = labelled.groupBy("sig").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi").select("sig", "members")
+        return materialize(labelled.join(spans, "sig").select("sig", "rid", "root", "members"), "open")
+
+    def _few_pairs(self, opened: DataFrame) -> DataFrame:
+        """Pairs of different components in small buckets: fewer than FEW / 2 for each member."""
+        few = opened.where(F.col("members") <= FEW)
+        other = few.select("sig", F.col("rid").alias("b"), F.col("root").alias("root_b"))
+        return few.join(other, "sig").where("rid < b AND root <> root_b").select(F.col("rid").alias("a"), "b").distinct()
 
     def _prefix_pairs(self, unsettled: DataFrame, sets: DataFrame) -> DataFrame:
-        """Pairs of different components that may link: those that share an open bucket, and a rare shingle early enough.
+        """Pairs of different components that may link: those that share a crowded bucket, and a rare shingle early enough.
 
         With shingles ordered from rare to frequent, two linked sets share one among the
         first n - tn + 1 of each, and what follows the first shared one must suffice for
@@ -389,10 +398,14 @@ class Join:
         sets = materialize(sets.dropDuplicates(["rid", "grams"]) if repeated else sets, "sets")
         links = self._linked(materialize(self._central_pairs(buckets), "pairs"), sets)
         roots = components(links.unionByName(self._one_id()) if repeated else links)
-        unsettled = self._open(buckets, roots)
-        if unsettled.isEmpty():
+        opened = self._open(buckets, roots)
+        if opened.isEmpty():
             return roots
-        found = self._linked(materialize(self._prefix_pairs(unsettled, sets), "pairs"), sets)
+        pairs = self._few_pairs(opened)
+        crowded = materialize(opened.where(F.col("members") > FEW).groupBy("rid", "root").agg(F.collect_set("sig").alias("sigs")), "crowded")
+        if not crowded.isEmpty():
+            pairs = pairs.unionByName(self._prefix_pairs(crowded, sets)).distinct()
+        found = self._linked(materialize(pairs, "pairs"), sets)
         return components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(found))
 
 

@@ -125,8 +125,9 @@ def near_copies(seed, n, words, edits):
     return out
 
 
-@pytest.mark.parametrize(("width", "num"), [(3, 90), (5, 80)])
-def test_join_equals_brute_force_on_dense_groups(spark, width, num):
+@pytest.mark.parametrize(("width", "num", "few"), [(3, 90, 8), (5, 80, 8), (3, 90, 0), (3, 90, 1000)])
+def test_join_equals_brute_force_on_dense_groups(spark, monkeypatch, width, num, few):
+    monkeypatch.setattr(jaccard_join, "FEW", few)
     texts = near_copies(1, 120, 150, 6) + near_copies(2, 60, 30, 3) + near_copies(3, 60, 14, 2) + near_copies(4, 40, 600, 25)
     rows = list(enumerate(texts))
     random.Random(5).shuffle(rows)

@@ -31,7 +31,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from driftledger.llm.shared import broadcast_if, materialize
+from driftledger.llm.shared import broadcast_if, materialize, settle
 
 WEIGHTS = (5, 2, 1)
 TOTAL_PERCENT = 150
@@ -160,6 +160,7 @@ class Mix:
         )
         plan = materialize(plan, "targets")
         cut = self._cuts(plan, n_docs[1])
+        settle(docs.sparkSession)
         self.sources = self._with_bounds(plan.join(cut, "__key", "left").withColumn("cut", F.coalesce("cut", F.lit(0).cast("long"))))
 
     def _cuts(self, plan: DataFrame, most_docs: int) -> DataFrame:

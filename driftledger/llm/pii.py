@@ -26,6 +26,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, StringType, StructType
 
+from driftledger.llm.shared import lean
+
 KINDS = ("email", "ip", "card", "phone")
 Span = tuple[str, int, int]
 
@@ -227,7 +229,7 @@ def _digest_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
 def digests(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """For each document the counts and digest of plain finds, and all spans."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(_digest_batches, "doc_id long, " + "".join(f"n_{k} long, " for k in KINDS) + "base_sha256 string, spans string")
+    return rows.mapInArrow(lean(_digest_batches), "doc_id long, " + "".join(f"n_{k} long, " for k in KINDS) + "base_sha256 string, spans string")
 
 
 _SPAN_TYPE = ArrayType(
@@ -267,9 +269,14 @@ def redact_text(text: str) -> str:
     return "".join((*out, text[at:]))
 
 
-@F.pandas_udf(StringType())
-def _redact_udf(texts: pd.Series) -> pd.Series:
-    return pd.Series([None if t is None else redact_text(t) for t in texts], dtype=object)
+@F.arrow_udf(StringType())
+def _redact_udf(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+    def run(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for column in texts:
+            parts = [pa.array([None if t is None else redact_text(t) for t in column.slice(at, 500).to_pylist()], pa.string()) for at in range(0, len(column), 500)]
+            yield pa.concat_arrays(parts) if parts else pa.array([], pa.string())
+
+    yield from lean(run)(batches)
 
 
 def redact(docs: DataFrame, *, text_col: str = "text", n_chars_col: str = "n_chars") -> DataFrame:

@@ -21,11 +21,10 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import StringType
 
-from driftledger.llm.shared import broadcast_if, materialize, release_worker_memory
+from driftledger.llm.shared import broadcast_if, lean, materialize, settle
 
 SYMBOLS = "#*$%&|<>"
 SPACES = " \t\n\x0b\x0c\r"
@@ -41,12 +40,9 @@ NO_HOST = "\x00"
 _STATS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
 
-def normal_line(line: bytes) -> bytes:
-    return b" ".join(line.lower().split())
-
-
 def line_hash(normal: bytes) -> int:
-    h = xxhash.xxh3_64_intdigest(normal)
+    """The hash that the built-in ``xxhash64`` gives, so that lines are told again without Python."""
+    h = xxhash.xxh64_intdigest(normal, 42)
     return h - (1 << 64) if h >> 63 else h
 
 
@@ -83,7 +79,6 @@ def profile_text(text: str) -> tuple[list[int], list[int], list[int]]:
 
 
 def _profile_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    release_worker_memory()
     for batch in batches:
         for start in range(0, batch.num_rows, 500):
             part = batch.slice(start, 500)
@@ -105,7 +100,7 @@ def profile(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
         F.col(text_col).alias("__text"),
     )
     schema = "doc_id long, __host string, __k1 long, __k2 int, " + "".join(f"{s} long, " for s in _STATS) + "__lines array<long>, __line_words array<int>"
-    return rows.mapInArrow(_profile_batches, schema)
+    return rows.mapInArrow(lean(_profile_batches), schema)
 
 
 def frequent_lines(profiled: DataFrame, min_docs: int = MIN_DOCS, share: float = SHARE, max_docs: int = MAX_DOCS) -> DataFrame:
@@ -150,17 +145,14 @@ def verdicts(docs: DataFrame, **params) -> DataFrame:
     return judge(docs, **params)[0].select("doc_id", *_STATS, "base_failed", "n_removed_words", "kept")
 
 
-@F.pandas_udf(StringType())
-def _without_lines(text, drop):
-    out = []
-    for t, d in zip(text, drop):
-        if d is not None and len(d):
-            gone = set(map(int, d))
-            t = "\n".join(x for x in t.split("\n") if not (n := normal_line(x.encode("utf-8", "surrogatepass"))) or line_hash(n) not in gone)
-        out.append(t)
-    import pandas as pd
+def without_lines(text: Column, drop: Column) -> Column:
+    """A text without the lines whose hash, once normalised, is in ``drop``; a null ``drop`` leaves it as it is."""
+
+    def stays(line: Column) -> Column:
+        normal = F.trim(F.regexp_replace(F.translate(line, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), r"[\x20\x09-\x0D]+", " "))
+        return (normal == "") | ~F.array_contains(drop, F.xxhash64(normal))
 
-    return pd.Series(out, dtype=object)
+    return F.when(drop.isNull(), text).otherwise(F.array_join(F.filter(F.split(text, "\n", -1), stays), "\n"))
 
 
 def filter_documents(docs: DataFrame, *, text_col: str = "text", host_col: str = "source", n_chars_col: str = "n_chars", **params) -> DataFrame:
@@ -170,6 +162,7 @@ def filter_documents(docs: DataFrame, *, text_col: str = "text", host_col: str =
         losses.select("__host", "__k1", "__k2", "__drop"), ["__host", "__k1", "__k2"], "full_outer"
     )
     decided = materialize(judged, "verdicts")
+    settle(docs.sparkSession)
     n, n_lines = decided.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.greatest(F.size("__drop"), F.lit(0))), F.lit(0))).first()
     decided = broadcast_if(decided, n, 128 + 8 * -(-n_lines // max(n, 1)))
     names = docs.columns
@@ -178,8 +171,7 @@ def filter_documents(docs: DataFrame, *, text_col: str = "text", host_col: str =
         F.xxhash64(F.coalesce(text_col, F.lit(""))).alias("__k1"), F.hash(F.coalesce(text_col, F.lit(""))).alias("__k2"),
     )
     of = lambda c: F.col(f"__doc.`{c}`")
-    text = F.when(F.col("__drop").isNull(), of(text_col)).otherwise(_without_lines(of(text_col), F.col("__drop")))
-    left = own.join(decided, ["__host", "__k1", "__k2"], "left").where(F.col("__out").isNull()).withColumn("__text", text)
+    left = own.join(decided, ["__host", "__k1", "__k2"], "left").where(F.col("__out").isNull()).withColumn("__text", without_lines(of(text_col), F.col("__drop")))
     made = {text_col: F.col("__text")}
     if n_chars_col in names:
         made[n_chars_col] = F.when(F.col("__drop").isNull(), of(n_chars_col)).otherwise(F.length("__text").cast(docs.schema[n_chars_col].dataType))

@@ -20,45 +20,58 @@ Models that normalise text other than by marking spaces are refused.
 
 from __future__ import annotations
 
+import hashlib
 import re
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import ahocorasick
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftledger.llm.shared import WORKER_MEMORY
+from driftledger.llm.shared import WORKER_MEMORY, give_back, release_worker_memory
 
 MARK = "▁"
 #: Words whose paths a worker keeps, in each of two generations: when the younger is full it
 #: becomes the older one, so that frequent words stay.
-MEMORY = 200_000
+MEMORY = 40_000
 #: What an unknown character costs below the lowest score of the model.
 UNKNOWN_PENALTY = 10.0
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 
 
+class Model(NamedTuple):
+    """What a model file says, without the library's classes."""
+
+    bpe: bool
+    prefix: str
+    pieces: list[str]
+    kinds: list[int]
+    scores: list[float]
+
+
+def parse_model(model: bytes) -> Model:
+    from sentencepiece import sentencepiece_model_pb2 as pb
+
+    proto = pb.ModelProto()
+    proto.ParseFromString(model)
+    norm, trainer = proto.normalizer_spec, proto.trainer_spec
+    if norm.precompiled_charsmap or norm.remove_extra_whitespaces or not norm.escape_whitespaces:
+        raise ValueError("only models that leave texts as they are, but for space marks, are supported")
+    bpe = trainer.model_type == pb.TrainerSpec.BPE
+    if not bpe and trainer.model_type != pb.TrainerSpec.UNIGRAM:
+        raise ValueError("only unigram and BPE models are supported")
+    return Model(bpe, MARK if norm.add_dummy_prefix else "", [p.piece for p in proto.pieces], [p.type for p in proto.pieces], [p.score for p in proto.pieces])
+
+
 class Codec:
-    """Encoder and decoder of one model, given as the bytes of its file."""
-
-    def __init__(self, model: bytes):
-        from sentencepiece import sentencepiece_model_pb2 as pb
-
-        proto = pb.ModelProto()
-        proto.ParseFromString(model)
-        norm, trainer = proto.normalizer_spec, proto.trainer_spec
-        if norm.precompiled_charsmap or norm.remove_extra_whitespaces or not norm.escape_whitespaces:
-            raise ValueError("only models that leave texts as they are, but for space marks, are supported")
-        self.bpe = trainer.model_type == pb.TrainerSpec.BPE
-        if not self.bpe and trainer.model_type != pb.TrainerSpec.UNIGRAM:
-            raise ValueError("only unigram and BPE models are supported")
-        self.prefix = MARK if norm.add_dummy_prefix else ""
-        self.pieces = [p.piece for p in proto.pieces]
-        self.kinds = [p.type for p in proto.pieces]
-        self.scores = [p.score for p in proto.pieces]
-        self.ids = {p.piece: i for i, p in enumerate(proto.pieces) if p.type in (NORMAL, USER)}
-        self.bytes = {int(p.piece[3:5], 16): i for i, p in enumerate(proto.pieces) if p.type == BYTE}
+    """Encoder and decoder of one model, given as the bytes of its file or as what they say."""
+
+    def __init__(self, model: bytes | Model):
+        self.bpe, self.prefix, self.pieces, self.kinds, self.scores = parse_model(model) if isinstance(model, bytes) else model
+        self.ids = {p: i for i, (p, kind) in enumerate(zip(self.pieces, self.kinds)) if kind in (NORMAL, USER)}
+        self.bytes = {int(p[3:5], 16): i for i, (p, kind) in enumerate(zip(self.pieces, self.kinds)) if kind == BYTE}
         self.byte_of = {i: b for b, i in self.bytes.items()}
         self.unknown = next(i for i, k in enumerate(self.kinds) if k == UNKNOWN)
         self.lowest = min((self.scores[i] for i in self.ids.values()), default=0.0) - UNKNOWN_PENALTY
@@ -252,15 +265,16 @@ class Codec:
         return text[1:] if self.prefix and text[:1] == " " else text
 
 
-_CODECS: dict[int, Codec] = {}
+_CODECS: dict[str, Codec] = {}
 WORKER_MEMORY.append(_CODECS)
 
 
-def _codec(model: bytes) -> Codec:
-    """The codec of a model, built once in each worker."""
-    key = hash(model)
+def _codec(key: str, shared) -> Codec:
+    """The codec of a broadcast model, built once in each worker."""
     if key not in _CODECS:
-        _CODECS[key] = Codec(model)
+        release_worker_memory()
+        _CODECS[key] = Codec(shared.value)
+        give_back()
     return _CODECS[key]
 
 
@@ -270,13 +284,20 @@ def read_model(path: str) -> bytes:
         return f.read()
 
 
-def _encoder(spark: SparkSession, model: bytes):
-    shared = spark.sparkContext.broadcast(model)
+def _shared(spark: SparkSession, path: str):
+    """(key, broadcast) of a model: the driver reads it, workers get what it says."""
+    model = read_model(path)
+    return hashlib.sha256(model).hexdigest(), spark.sparkContext.broadcast(parse_model(model))
+
+
+def _encoder(spark: SparkSession, path: str):
+    key, shared = _shared(spark, path)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import numpy as np
 
-        codec = _codec(shared.value)
+        pa.set_memory_pool(pa.system_memory_pool())
+        codec = _codec(key, shared)
         for batch in batches:
             for start in range(0, batch.num_rows, 256):
                 part = batch.slice(start, 256)
@@ -299,17 +320,17 @@ def encode_documents(docs: DataFrame, model_path: str, *, keep: tuple[str, ...]
     """Columns ``keep`` with ``n_tokens``, ``ids`` and ``round_trip`` (decoding gives the text back)."""
     rows = docs.select(*(c for c in keep if c not in ("n_tokens", "ids", "round_trip", "__text")), F.col(text_col).alias("__text"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields if f.name != "__text")
-    return rows.mapInArrow(_encoder(docs.sparkSession, read_model(model_path)), f"{schema}, n_tokens long, ids array<int>, round_trip boolean")
+    return rows.mapInArrow(_encoder(docs.sparkSession, model_path), f"{schema}, n_tokens long, ids array<int>, round_trip boolean")
 
 
 def decode_documents(encoded: DataFrame, model_path: str, *, keep: tuple[str, ...] = ("doc_id",), ids_col: str = "ids") -> DataFrame:
     """Columns ``keep`` with the decoded ``text``; null ids give null."""
-    shared = encoded.sparkSession.sparkContext.broadcast(read_model(model_path))
+    key, shared = _shared(encoded.sparkSession, model_path)
     rows = encoded.select(*(c for c in keep if c not in ("text", "__ids")), F.col(ids_col).alias("__ids"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields if f.name != "__ids")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = _codec(shared.value)
+        codec = _codec(key, shared)
         for batch in batches:
             names = [n for n in batch.schema.names if n != "__ids"]
             texts = [None if ids is None else codec.decode(ids) for ids in batch.column("__ids").to_pylist()]

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
+from functools import wraps
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -39,10 +43,36 @@ def shared_folder(spark: SparkSession) -> str:
 WORKER_MEMORY: list[dict] = []
 
 
+def give_back() -> None:
+    """Let the C library hand free pages back to the system, where it can."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def release_worker_memory() -> None:
     """Let go of what earlier operators have kept in this worker."""
-    for kept in WORKER_MEMORY:
-        kept.clear()
+    if any(WORKER_MEMORY):
+        for kept in WORKER_MEMORY:
+            kept.clear()
+        gc.collect()
+        give_back()
+
+
+def lean(run):
+    """Task code over Arrow batches that starts and ends with little memory: workers go on to serve other operators, or idle."""
+
+    @wraps(run)
+    def task(batches):
+        release_worker_memory()
+        pa.set_memory_pool(pa.system_memory_pool())
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return task
 
 
 def materialize(df: DataFrame, label: str) -> DataFrame:
@@ -55,6 +85,15 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return kept
 
 
+def settle(spark: SparkSession) -> None:
+    """Let Spark remove broadcasts and shuffles that nothing refers to any more from the executors.
+
+    It does so when the driver's garbage is collected, by itself only every half hour or
+    when the driver is short of memory, while executors run out of theirs.
+    """
+    spark._jvm.System.gc()
+
+
 def discard(kept: DataFrame) -> None:
     """Delete what ``materialize`` has written, once nothing that will still run reads it."""
     spark = kept.sparkSession

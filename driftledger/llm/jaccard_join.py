@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from driftledger.llm.shared import broadcast_if, discard, materialize, release_worker_memory
+from driftledger.llm.shared import broadcast_if, discard, lean, materialize, settle
 
 U = np.uint64
 CHUNK_BYTES = 1 << 18
@@ -196,7 +196,6 @@ def _texts(batch: pa.RecordBatch, column: str) -> Iterator[tuple[int, int, np.nd
 
 def _sketch(width: int, scheme: Scheme):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        release_worker_memory()
         for batch in batches:
             for at, end, data, offsets in _texts(batch, "text"):
                 sets = shingle_sets(data, offsets, width)
@@ -226,7 +225,6 @@ def _pack_sets(width: int):
         return pa.ListArray.from_arrays(pa.array(sizes), pa.array(np.concatenate(rows).view(np.int64) if rows else np.empty(0, np.int64)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        release_worker_memory()
         for batch in batches:
             for at, end, data, offsets in _texts(batch, "text"):
                 sets = shingle_sets(data, offsets, width)
@@ -236,34 +234,71 @@ def _pack_sets(width: int):
     return run
 
 
-def _shared_only(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of rows (sig, rid) in the order of signatures those whose signature some other rid has too."""
-    held: list[pa.RecordBatch] = []
-
-    def ready(part: pa.RecordBatch) -> pa.RecordBatch | None:
-        sig, rid = part.column("sig").to_numpy(), part.column("rid").to_numpy()
-        starts = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
-        several = np.minimum.reduceat(rid, starts) < np.maximum.reduceat(rid, starts)
-        keep = np.repeat(several, np.diff(np.append(starts, len(sig))))
-        return part.filter(pa.array(keep)) if keep.any() else None
-
-    def joined() -> pa.RecordBatch:
-        return pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        held.append(batch)
-        last = batch.column("sig")[-1].as_py()
-        if held[0].column("sig")[0].as_py() == last:  # one signature so far: it may go on
-            continue
-        part = joined()
-        cut = int(np.searchsorted(part.column("sig").to_numpy(), last))
-        if (out := ready(part.slice(0, cut))) is not None:
+def _by_run(of_runs):
+    """Task code over rows in the order of ``sig``: ``of_runs(batch)`` gets whole runs of equal signatures."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def joined() -> pa.RecordBatch:
+            return pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append(batch)
+            last = batch.column("sig")[-1].as_py()
+            if held[0].column("sig")[0].as_py() == last:  # one signature so far: it may go on
+                continue
+            part = joined()
+            cut = int(np.searchsorted(part.column("sig").to_numpy(), last))
+            if (out := of_runs(part.slice(0, cut))) is not None:
+                yield out
+            held = [part.slice(cut)]
+        if held and (out := of_runs(joined())) is not None:
             yield out
-        held = [part.slice(cut)]
-    if held and (out := ready(joined())) is not None:
-        yield out
+
+    return run
+
+
+def _starts(sig: np.ndarray) -> np.ndarray:
+    return np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
+
+
+def _several(column: str):
+    """Of runs in which ``column`` takes several values all rows, with the number of rows of the run."""
+
+    def of_runs(part: pa.RecordBatch) -> pa.RecordBatch | None:
+        sig, value = part.column("sig").to_numpy(), part.column(column).to_numpy()
+        starts = _starts(sig)
+        several = np.minimum.reduceat(value, starts) < np.maximum.reduceat(value, starts)
+        if not several.any():
+            return None
+        sizes = np.diff(np.append(starts, len(sig)))
+        keep = pa.array(np.repeat(several, sizes))
+        counted = part.append_column("members", pa.array(np.repeat(sizes, sizes))) if "members" not in part.schema.names else part
+        return counted.filter(keep)
+
+    return of_runs
+
+
+def _hubs(part: pa.RecordBatch) -> pa.RecordBatch | None:
+    """For each row the most central of its run: that of the greatest weight, of equal ones the smallest id."""
+    sig, rid, weight = (part.column(c).to_numpy() for c in ("sig", "rid", "weight"))
+    starts = _starts(sig)
+    sizes = np.diff(np.append(starts, len(sig)))
+    order = np.lexsort((rid, -weight, np.repeat(np.arange(len(starts)), sizes)))
+    hub = np.repeat(order[starts], sizes)
+    other = rid != rid[hub]
+    return pa.RecordBatch.from_arrays([pa.array(rid[other]), pa.array(weight[hub][other]), pa.array(rid[hub][other])], ["b", "weight", "a"]) if other.any() else None
+
+
+_shared_only = _by_run(_several("rid"))
+
+
+def _in_runs(rows: DataFrame, of_runs, schema: str) -> DataFrame:
+    """Deal rows out by signature, once, and stream over them; whatever the size, nothing is joined."""
+    return rows.repartition("sig").sortWithinPartitions("sig").mapInArrow(lean(_by_run(of_runs)), schema)
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -284,6 +319,7 @@ def components(links: DataFrame) -> DataFrame:
         discard(older)
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
+            settle(edges.sparkSession)
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
         before = now
 
@@ -295,7 +331,7 @@ class Join:
         self.width, self.num, self.den = width, num, den
         rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
         self.rows = rows
-        sketched = rows.mapInArrow(_sketch(width, Scheme(num, den)), "doc_id long, n long, c1 long, c2 long, sigs array<long>")
+        sketched = rows.mapInArrow(lean(_sketch(width, Scheme(num, den))), "doc_id long, n long, c1 long, c2 long, sigs array<long>")
         self.sketched = materialize(sketched, "sketches")
         classes = self.sketched.where("n > 0").groupBy("c1", "c2", "n").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"))
         many = materialize(classes.where("copies > 1").drop("copies"), "classes")
@@ -310,25 +346,35 @@ class Join:
         return not self.sketched.groupBy("doc_id").count().where("count > 1").isEmpty()
 
     def _buckets(self) -> DataFrame:
-        """(sig, rid): representatives that share a signature with another.
+        """(sig, rid, members): representatives that share a signature with another.
 
         Most signatures are held once. They are dealt out and sorted once, by signature, and
         a stream over them keeps the runs of several; nothing is joined or counted for that.
         """
         reps = self.sketched.join(self.classes, ["c1", "c2", "n"], "left").where(F.col("rep").isNull() | (F.col("rep") == F.col("doc_id"))).where("doc_id IS NOT NULL")
         sigs = reps.select(F.explode("sigs").alias("sig"), F.col("doc_id").alias("rid"))
-        return materialize(sigs.repartition("sig").sortWithinPartitions("sig").mapInArrow(_shared_only, "sig long, rid long"), "buckets")
+        found = materialize(_in_runs(sigs, _several("rid"), "sig long, rid long, members long"), "buckets")
+        settle(found.sparkSession)
+        return found
 
     def _linked(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
         """The pairs (a, b) that reach the threshold: sketches within the greatest difference, then whole sets."""
         side = lambda c, *more: sets.select(F.col("rid").alias(c), *(F.col(x).alias(f"{x}_{c}") for x in more))
-        near = pairs.join(side("a", "n", "sketch"), "a").join(side("b", "n", "sketch"), "b")
+
+        def both_sides(found: DataFrame, *columns: str) -> DataFrame:
+            """Pairs with columns of both sets; few pairs go to the sets, whose columns then only move for what is paired."""
+            n = found.count()
+            second = found.select("b").distinct()
+            left = side("a", *columns).join(broadcast_if(found, n, 16), "a")
+            return left.join(side("b", *columns).join(broadcast_if(second, n, 8), "b", "left_semi"), "b")
+
+        near = both_sides(pairs, "n", "sketch")
         total = F.col("n_a") + F.col("n_b")
         sized = F.least("n_a", "n_b") * self.den >= F.greatest("n_a", "n_b") * self.num
         # sets that link differ in at most (n_a + n_b)(1 - t) / (1 + t) shingles
         near = near.where(sized).where(hamming(F.col("sketch_a"), F.col("sketch_b")) * (self.den + self.num) <= total * (self.den - self.num))
         near = materialize(near.select("a", "b").distinct(), "near")
-        full = near.join(side("a", "n", "grams"), "a").join(side("b", "n", "grams"), "b")
+        full = both_sides(near, "n", "grams")
         both, every = F.size(F.array_intersect("grams_a", "grams_b")), total
         return materialize(full.where(both * self.den >= (every - both) * self.num).select("a", "b").distinct(), "links")
 
@@ -338,20 +384,15 @@ class Join:
         Copies of one text differ from it in fewer places than from one another, and its
         parts are what they have kept, so it is the most central of them.
         """
-        members = buckets.groupBy("sig").agg(F.count(F.lit(1)).alias("members"))
-        weight = buckets.join(members, "sig").groupBy("rid").agg(F.sum("members").alias("weight"))
-        weighed = buckets.join(weight, "rid")
-        hubs = weighed.groupBy("sig").agg(F.max(F.struct("weight", (-F.col("rid")).alias("neg"))).alias("hub"))
-        return (
-            buckets.join(hubs, "sig").where(F.col("rid") != -F.col("hub.neg"))
-            .groupBy(F.col("rid").alias("b")).agg(F.max("hub").alias("hub")).select((-F.col("hub.neg")).alias("a"), "b")
-        )
+        weight = materialize(buckets.groupBy("rid").agg(F.sum("members").alias("weight")), "weights")
+        weighed = buckets.join(broadcast_if(weight, weight.count(), 16), "rid").select("sig", "rid", "weight")
+        hubs = _in_runs(weighed, _hubs, "b long, weight long, a long")
+        return hubs.groupBy("b").agg(F.max(F.struct("weight", (-F.col("a")).alias("neg"))).alias("hub")).select((-F.col("hub.neg")).alias("a"), "b")
 
     def _open(self, buckets: DataFrame, roots: DataFrame) -> DataFrame:
         """(sig, rid, root, members) of the buckets that span several components."""
-        labelled = buckets.join(roots.withColumnRenamed("node", "rid"), "rid", "left").withColumn("root", F.coalesce("root", "rid"))
-        spans = labelled.groupBy("sig").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi").select("sig", "members")
-        return materialize(labelled.join(spans, "sig").select("sig", "rid", "root", "members"), "open")
+        labelled = buckets.join(broadcast_if(roots, roots.count(), 16).withColumnRenamed("node", "rid"), "rid", "left").select("sig", "rid", F.coalesce("root", "rid").alias("root"), "members")
+        return materialize(_in_runs(labelled, _several("root"), "sig long, rid long, root long, members long"), "open")
 
     def _few_pairs(self, opened: DataFrame) -> DataFrame:
         """Pairs of different components in small buckets: fewer than FEW / 2 for each member."""
@@ -393,9 +434,10 @@ class Join:
         buckets = self._buckets()
         ids = materialize(buckets.select("rid").distinct(), "candidates")
         ids = broadcast_if(ids, ids.count(), 16)
-        sets = self.rows.join(ids, F.col("doc_id") == F.col("rid"), "left_semi").select(F.col("doc_id").alias("rid"), "text").mapInArrow(_pack_sets(self.width), _SETS)
+        sets = self.rows.join(ids, F.col("doc_id") == F.col("rid"), "left_semi").select(F.col("doc_id").alias("rid"), "text").mapInArrow(lean(_pack_sets(self.width)), _SETS)
         repeated = self.repeated()
         sets = materialize(sets.dropDuplicates(["rid", "grams"]) if repeated else sets, "sets")
+        settle(sets.sparkSession)
         links = self._linked(materialize(self._central_pairs(buckets), "pairs"), sets)
         roots = components(links.unionByName(self._one_id()) if repeated else links)
         opened = self._open(buckets, roots)
@@ -424,6 +466,7 @@ def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     """One document of each component, that of the smallest id; columns as in ``docs``. Null ids stay."""
     join = Join(docs, id_col=id_col, text_col=text_col, width=width, num=num, den=den)
     gone = materialize(_with_components(join).where("doc_id <> component_id").select("doc_id").distinct(), "removed")
+    settle(docs.sparkSession)
     gone = broadcast_if(gone.withColumnRenamed("doc_id", "__gone"), gone.count(), 16)
     left = docs.join(gone, F.col(id_col) == F.col("__gone"), "left_anti")
     if not join.repeated():

@@ -199,8 +199,8 @@ def test_only_shared_signatures_go_on():
     table = pa.table({"sig": [s for s, _ in rows], "rid": [r for _, r in rows]})
     want = sorted((s, r) for s, r in rows if len({y for x, y in rows if x == s}) > 1)
     for size in (1, 3, 7, 1000):
-        got = [(s, r) for b in jaccard_join._shared_only(iter(table.to_batches(max_chunksize=size))) for s, r in zip(b.column("sig").to_pylist(), b.column("rid").to_pylist())]
-        assert sorted(got) == want
+        found = [row for b in jaccard_join._shared_only(iter(table.to_batches(max_chunksize=size))) for row in b.to_pylist()]
+        assert sorted((x["sig"], x["rid"]) for x in found) == want and all(x["members"] == sum(s == x["sig"] for s, _ in rows) for x in found)
 
 
 def test_rows_of_one_id_are_one_document(spark):

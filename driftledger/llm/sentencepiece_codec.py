@@ -22,6 +22,8 @@ from __future__ import annotations
 
 import hashlib
 import re
+from array import array
+from collections import Counter
 from collections.abc import Iterator
 from typing import NamedTuple
 
@@ -35,7 +37,9 @@ from driftledger.llm.shared import WORKER_MEMORY, give_back, release_worker_memo
 MARK = "▁"
 #: Words whose paths a worker keeps, in each of two generations: when the younger is full it
 #: becomes the older one, so that frequent words stay.
-MEMORY = 40_000
+MEMORY = 65_000
+#: Pairs of pieces whose fit a worker keeps, one in each slot: eight bytes a slot, a power of two.
+PAIRS = 1 << 19
 #: What an unknown character costs below the lowest score of the model.
 UNKNOWN_PENALTY = 10.0
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
@@ -83,7 +87,10 @@ class Codec:
         self.by_word = not any(MARK in p.lstrip(MARK) for p in self.ids)
         self.by_line = self.by_word and not any("\n" in p for p in self.ids)
         self.single = {p for p in self.ids if len(p) == 1}
-        self.fits: dict[int, bool] = {}  # by left id times the number of pieces plus right id
+        self.stride = len(self.pieces) | 1
+        self.fits = array("q", [-1 << 62]) * PAIRS  # twice (left id times stride plus right id), plus one where they fit
+        self.spines: dict[tuple[int, bool], tuple | None] = {}
+        self.ordered = self.bpe and self._ordered()
         self.words: dict[str, tuple[int, ...]] = {}
         self.older: dict[str, tuple[int, ...]] = {}
         self.shown = [self._shown(i) for i in range(len(self.pieces))]
@@ -106,15 +113,81 @@ class Codec:
             parts[where : where + 2] = [parts[where] + parts[where + 1]]
         return parts
 
+    def _last_merge(self, piece: str) -> tuple[str, str] | None:
+        """The two parts whose joining makes a piece of its characters; None if merging does not end with the piece."""
+        parts = list(piece)
+        while len(parts) > 2:
+            best, where = None, -1
+            for k in range(len(parts) - 1):
+                i = self.ids.get(parts[k] + parts[k + 1])
+                if i is not None and (best is None or self.scores[i] > best):
+                    best, where = self.scores[i], k
+            if best is None:
+                return None
+            parts[where : where + 2] = [parts[where] + parts[where + 1]]
+        return (parts[0], parts[1]) if len(parts) == 2 else None
+
+    def _ordered(self) -> bool:
+        """Note each piece's parts; whether every piece comes after its parts, as training by merges leaves them.
+
+        Pieces that share a score, as runs of space marks do, are left to plain merging.
+        """
+        times = Counter(self.scores[i] for p, i in self.ids.items() if len(p) > 1)
+        self.tied = {p for p, i in self.ids.items() if len(p) > 1 and times[self.scores[i]] > 1}
+        self.parts: dict[str, tuple[str, str]] = {}
+        for piece, i in self.ids.items():
+            if len(piece) > 1 and piece not in self.tied and (parts := self._last_merge(piece)) is not None:
+                if any(len(p) > 1 and self.scores[self.ids[p]] <= self.scores[i] for p in parts):
+                    return False
+                self.parts[piece] = parts
+        return True
+
+    def _spine(self, piece: str, right: bool) -> list[tuple[str, float]] | None:
+        """What stands at a piece's edge while it is merged, from the whole piece down, each with the score of the merge that takes it up."""
+        key = piece, right
+        if key not in self.spines:
+            if len(self.spines) >= MEMORY:
+                self.spines.clear()
+            out, taken, at = [], float("-inf"), piece
+            while at is not None:
+                out.append((at, taken))
+                if len(at) == 1:
+                    break
+                taken = self.scores[self.ids[at]]
+                at = self.parts[at][right] if at in self.parts else None
+            self.spines[key] = tuple(out) if at is not None else None
+        return self.spines[key]
+
+    def _stand(self, a: str, b: str) -> bool:
+        """Whether no merge across the border comes before both pieces are whole; both spines are walked down together."""
+        left, right = self._spine(a, True), self._spine(b, False)
+        if left is None or right is None:
+            return False
+        ids, scores = self.ids, self.scores
+        k = m = 0
+        while True:
+            (x, x_taken), (y, y_taken) = left[k], right[m]
+            i = ids.get(x + y)
+            # of equal merges the leftmost goes first: the one inside a, then that across, then the one inside b
+            if i is not None and scores[i] > x_taken and scores[i] >= y_taken:
+                return False
+            # before the later of the two was made, its part stood there
+            if k + 1 < len(left) and (m + 1 == len(right) or left[k + 1][1] <= right[m + 1][1]):
+                k += 1
+            elif m + 1 < len(right):
+                m += 1
+            else:
+                return True
+
     def _fit(self, left: int, right: int) -> bool:
         """Whether the second piece may follow the first (BPE)."""
-        key = left * len(self.pieces) + right
-        found = self.fits.get(key)
-        if found is None:
-            if len(self.fits) >= 4 * MEMORY:
-                self.fits.clear()
-            a, b = (self.pieces[left] if left >= 0 else ""), self.pieces[right]
-            found = self.fits[key] = self.merged(list(a + b)) == ([a, b] if a else [b])
+        a, b = (self.pieces[left] if left >= 0 else ""), self.pieces[right]
+        if not self.ordered or a in self.tied or b in self.tied:
+            found = self.merged(list(a + b)) == ([a, b] if a else [b])
+        else:
+            found = self._stand(a, b) if a else self._spine(b, False) is not None
+        key = left * self.stride + right
+        self.fits[key & PAIRS - 1] = key << 1 | found
         return found
 
     def path(self, text: str) -> tuple[int, ...]:
@@ -144,7 +217,7 @@ class Codec:
 
     def _merge_pass(self, text: str, starts: list[int], last: list, whole: bool) -> None:
         """BPE: the first piece that fits at a position is the only one, as every prefix has one path."""
-        fits, fit_anew, ids, many = self.fits, self._fit, self.ids, len(self.pieces)
+        fits, fit_anew, ids, stride, slots = self.fits, self._fit, self.ids, self.stride, PAIRS - 1
         at = 0  # characters up to here are settled
         for end, (i, size) in self.automaton.iter(text) if ids else ():
             if not whole:
@@ -157,8 +230,9 @@ class Codec:
                 start = upto - size
                 before = last[start]
                 if before is not None:
-                    fit = fits.get(before * many + i)
-                    if fit or fit is None and fit_anew(before, i):
+                    key = before * stride + i
+                    known = fits[key & slots]
+                    if known & 1 if known >> 1 == key else fit_anew(before, i):
                         last[upto], starts[upto] = i, start
         for p in range(at, len(text)) if not whole else ():
             if last[p + 1] is None and text[p] not in ids:

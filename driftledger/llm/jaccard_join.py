@@ -33,7 +33,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from driftledger.llm.shared import broadcast_if, discard, lean, materialize, settle
@@ -42,6 +42,8 @@ U = np.uint64
 CHUNK_BYTES = 1 << 18
 #: Members of a bucket that are compared one with another.
 FEW = 8
+#: Slots in which shingles are counted to order them, a power of two; eight bytes each on the driver and in a broadcast.
+SLOTS = 1 << 20
 
 _LOWER = np.arange(256, dtype=np.int64)
 _LOWER[65:91] = _LOWER[97:123]
@@ -234,6 +236,36 @@ def _pack_sets(width: int):
     return run
 
 
+def _slot_counts(tokens: DataFrame) -> np.ndarray:
+    """How often the shingles of each slot occur; as many numbers as there are slots, however large the table."""
+    counted = tokens.groupBy(F.col("gram").bitwiseAND(SLOTS - 1).alias("slot")).agg(F.count(F.lit(1)).alias("times")).toArrow()
+    out = np.zeros(SLOTS, np.int64)
+    out[counted.column("slot").to_numpy()] = counted.column("times").to_numpy()
+    return out
+
+
+def _prefixes(shared, num: int, den: int):
+    """Each set's first shingles, from rare to frequent, with their places; counts by slot order them alike in every set."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        times = shared.value
+        for batch in batches:
+            grams, offsets = batch.column("grams").values.to_numpy(), batch.column("grams").offsets.to_numpy()
+            for at in range(0, batch.num_rows, 256):
+                rows = range(at, min(at + 256, batch.num_rows))
+                firsts = []
+                for i in rows:
+                    own = grams[offsets[i] : offsets[i + 1]]
+                    firsts.append(own[np.lexsort((own, times[own & (SLOTS - 1)]))[: (len(own) * (den - num) + den) // den]])
+                sizes = [len(f) for f in firsts]
+                of = np.repeat(np.array(rows), sizes)
+                places = np.concatenate([np.arange(1, k + 1) for k in sizes])
+                columns = [batch.column(c).take(pa.array(of)) for c in ("rid", "root", "n")]
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(firsts)), *columns, pa.array(places)], ["gram", "rid", "root", "n", "place"])
+
+    return run
+
+
 def _by_run(of_runs):
     """Task code over rows in the order of ``sig``: ``of_runs(batch)`` gets whole runs of equal signatures."""
 
@@ -403,17 +435,18 @@ class Join:
     def _prefix_pairs(self, unsettled: DataFrame, sets: DataFrame) -> DataFrame:
         """Pairs of different components that may link: those that share a crowded bucket, and a rare shingle early enough.
 
-        With shingles ordered from rare to frequent, two linked sets share one among the
-        first n - tn + 1 of each, and what follows the first shared one must suffice for
+        With shingles ordered from rare to frequent, as counts by slot tell (any one order
+        serves; a frequent shingle makes its slot frequent), two linked sets share one among
+        the first n - tn + 1 of each, and what follows the first shared one must suffice for
         the overlap they need. Copies with many edits begin with shingles of their own and
         meet nobody. Of the documents with a shingle, those of its most frequent
         component are never paired with one another.
         """
-        tokens = sets.join(unsettled.drop("sigs"), "rid").select("rid", "root", "n", F.explode("grams").alias("gram"))
-        times = tokens.groupBy("gram").agg(F.count(F.lit(1)).alias("times"))
-        order = Window.partitionBy("rid").orderBy("times", "gram")
-        ranked = tokens.join(times, "gram").withColumn("place", F.row_number().over(order))
-        first = materialize(ranked.where(F.col("place") * self.den <= F.col("n") * (self.den - self.num) + self.den).select("gram", "rid", "root", "n", "place"), "prefixes")
+        of = broadcast_if(unsettled.select("rid", "root"), unsettled.count(), 24)
+        rows = sets.select("rid", "n", "grams").join(of, "rid")
+        shared = sets.sparkSession.sparkContext.broadcast(_slot_counts(rows.select(F.explode("grams").alias("gram"))))
+        first = rows.select("rid", "root", "n", "grams").mapInArrow(lean(_prefixes(shared, self.num, self.den)), "gram long, rid long, root long, n long, place long")
+        first = materialize(first, "prefixes")
         groups = first.groupBy("gram", "root").agg(F.count(F.lit(1)).alias("k")).groupBy("gram").agg(F.count(F.lit(1)).alias("roots"), F.max(F.struct("k", "root")).alias("top")).where("roots > 1").select("gram", F.col("top.root").alias("top"))
         marked = first.join(groups, "gram")
         few = marked.where("root <> top").select("gram", *(F.col(c).alias(f"{c}_a") for c in ("rid", "root", "n", "place")))

@@ -339,3 +339,19 @@ def test_round_one_reads_no_content(spark, sf):
     assert "BroadcastHashJoin" in join and "Cartesian" not in join
     partial = dedup.two_round(core.fps(spark, sf))._jdf.queryExecution().executedPlan().toString()
     assert "partial_min" in partial
+
+
+def test_long_packages_keep_their_times(spark, tmp_path):
+    """Files far down a package arrive where whole numbers of 32 bits no longer reach; small, large and patch packages alike."""
+    import duckdb
+    from driftledger.plans import exhibits, workloads as w
+    from driftledger.plans.registry import ORACLES
+
+    docs = spark.range(40_000).selectExpr("id * 55 AS doc_id", "concat('text ', id) AS text", "'en' AS lang", "concat('src', id % 20) AS source", "if(id % 3 = 0, 100L, 6000L) AS n_chars")
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM read_parquet('{tmp_path}/documents.parquet/*.parquet')")
+    got = exhibits.w_install_files(spark, str(tmp_path)).orderBy("vm", "pkg").collect()
+    assert [tuple(r) for r in got] == con.execute(f"SELECT * FROM ({ORACLES['w_install_files']}) ORDER BY vm, pkg").fetchall()
+    last = {r.vm: r.t for r in w.patch(spark, str(tmp_path)).groupBy("vm").agg(F.max("arr_us").alias("t")).collect()}
+    assert last == dict(con.execute(f"WITH {w.PATCH} SELECT vm, max(arr_us) FROM wf GROUP BY vm").fetchall())

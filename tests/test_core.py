@@ -254,6 +254,16 @@ def test_lru_minds_what_is_cut_again(spark):
     assert got["lru"][0] > got["fifo"][0] and sum(got["lru"]) == sum(got["fifo"]) == 6
 
 
+def test_cache_variants_share_one_stream(spark):
+    """Each variant gives what it gives alone, and none adds rows to the shuffle."""
+    b = cache_rows(spark, [(i // 7, 2, 9, i % 3 > 0, str(i * i % 23)) for i in range(200)])
+    b = b.unionByName(b.withColumn("vm", F.lit(2).cast("long")))
+    variants = [(cap, p) for cap in (3, 10) for p in ("block", "lru", "fifo", "random", "none")]
+    got = pipeline.cache(b, variants)
+    assert sorted(map(tuple, got.collect())) == sorted(tuple(r) for v in variants for r in pipeline.cache(b, [v]).collect())
+    assert "Generate" not in got._jdf.queryExecution().executedPlan().toString()
+
+
 def test_failover_never_loses_a_block(spark):
     f = fps(spark).withColumn("agg_id", F.when(F.col("digest").isin("A", "B"), 1).otherwise(0).cast("long")).withColumn("ts_us", F.col("seq"))
     beats = spark.createDataFrame([(a, ts) for a in (0, 1) for ts in range(6) if not (a == 1 and ts in (2, 3))], "agg_id long, ts_us long")

@@ -134,3 +134,24 @@ def test_no_folder_is_guessed_on_a_cluster(monkeypatch):
 
     with pytest.raises(ValueError, match="share"):
         store.shared_folder(Session)
+
+
+def test_kept_tables_leave_no_shuffle_behind(spark):
+    """The shuffles that made a kept table are deleted once it is written."""
+    import time
+
+    from pyspark.sql import functions as F
+
+    from driftledger.operators.store import once
+
+    def shuffles():
+        files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()
+        return {name for name in (files.apply(i).getName() for i in range(files.size())) if name.startswith("shuffle_")}
+
+    before = shuffles()
+    kept = once(spark.range(50_000).groupBy((F.col("id") % 9_000).alias("k")).count().repartition(5, "k"), "grouped")
+    for _ in range(40):
+        if not shuffles() - before:
+            break
+        time.sleep(0.25)
+    assert not shuffles() - before and kept.count() == 9_000

@@ -365,3 +365,11 @@ def test_long_packages_keep_their_times(spark, tmp_path):
     assert [tuple(r) for r in got] == con.execute(f"SELECT * FROM ({ORACLES['w_install_files']}) ORDER BY vm, pkg").fetchall()
     last = {r.vm: r.t for r in w.patch(spark, str(tmp_path)).groupBy("vm").agg(F.max("arr_us").alias("t")).collect()}
     assert last == dict(con.execute(f"WITH {w.PATCH} SELECT vm, max(arr_us) FROM wf GROUP BY vm").fetchall())
+
+
+@pytest.mark.parametrize("name, table", [("tab_hosts", "customer"), ("fig_gantt", "lineitem"), ("m_busy_gantt", "lineitem")])
+def test_spark_reads_the_table(spark, sf, name, table):
+    from driftledger.plans import catalog
+
+    files = catalog.QUERIES[name](spark, sf).inputFiles()
+    assert [f.rsplit("/", 1)[-1] for f in files] == [f"{table}.parquet"]

@@ -21,8 +21,8 @@ else the heaviest part of the page alone. Cases: null html is empty; null or odd
 share one nameless host; truncated pages and broken markup are read as far as they go;
 repeated rows, also of one page id, give a row each with equal results; an empty table
 gives no rows. Nothing is capped: a page of any length or depth is read as a whole, in
-time linear in it; only siblings that differ in more than ``CELLS`` ways are matched in
-order instead of by the largest matching.
+time linear in it; only siblings whose keys differ from the reference's are compared all
+with all, by the largest matching whatever their number.
 """
 
 from __future__ import annotations
@@ -32,10 +32,10 @@ import html as html_lib
 import json
 import re
 import zlib
-from bisect import bisect_left
 from collections.abc import Iterator
 from functools import lru_cache
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -50,7 +50,6 @@ CONSTANT_SHARE = 0.9
 ENTER, ENTER_ARTICLE = 0.7, 0.2
 #: Weight of what looks like page furniture.
 FURNITURE = 0.1
-CELLS = 10_000
 
 _MARKUP = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+'|[\"'])*+)(?:>|\Z)|<[!?][^>]*(?:>|\Z)", re.S)
 _ATTR = re.compile(r"(class|id|role|itemprop)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
@@ -355,74 +354,73 @@ def layout_of(bone: Bone) -> str:
     return shape(bone, 3)
 
 
-def _in_turn(left: list, right: list[Bone]) -> list[tuple[int, int]]:
-    """Places of equal keys in the same order: the n-th of a key with the n-th, the longest chain that does not cross."""
-    where: dict[str, list[int]] = {}
-    for j, y in enumerate(right):
-        where.setdefault(y.key, []).append(j)
-    seen: dict[str, int] = {}
-    chain, ends, before = [], [], []  # longest increasing subsequence
-    for i, x in enumerate(left):
-        n = seen[x[0]] = seen.get(x[0], -1) + 1
-        if n < len(where.get(x[0], ())):
-            j = where[x[0]][n]
-            k = bisect_left(ends, j)
-            before.append((i, j, chain[k - 1] if k else -1))
-            if k == len(ends):
-                ends.append(j)
-                chain.append(len(before) - 1)
-            else:
-                ends[k], chain[k] = j, len(before) - 1
-    out, at = [], chain[-1] if chain else -1
-    while at >= 0:
-        i, j, at = before[at]
-        out.append((i, j))
-    return out[::-1]
+def _shape_numbers(root, key, kids, known: dict) -> dict[int, int]:
+    """A number for the shape of each node below a root; nodes of equal shape, of one tree or two, have the same."""
+    nodes, at = [root], 0
+    while at < len(nodes):
+        nodes.extend(kids(nodes[at]))
+        at += 1
+    out: dict[int, int] = {}
+    for node in reversed(nodes):
+        out[id(node)] = known.setdefault((key(node), tuple(out[id(k)] for k in kids(node))), len(known))
+    return out
 
 
 def align(ref: list, bone: Bone) -> list[tuple[list, Bone]]:
     """Simple tree matching: the largest order-keeping set of matched node pairs, roots first.
 
     Children with the same keys in the same order are matched as they stand. No call nests,
-    so depth is no matter: a match asks for others by yielding them.
+    so depth is no matter: a match asks for others by yielding them. Pairs of equal shapes
+    have one size, found once; a row of the table of sizes is made at a time, and of past
+    rows only the step that leads on is kept, in two bits a cell.
     """
+    known: dict = {}
+    of_left = _shape_numbers(ref, lambda x: x[0], lambda x: x[2], known)
+    of_right = _shape_numbers(bone, lambda y: y.key, lambda y: y.kids, known)
+    sizes: dict[tuple[int, int], int] = {}
 
     def match(a: list, b: Bone):
         if a[0] != b.key:
             return 0, []
         left, right = a[2], b.kids
-        if [x[0] for x in left] == [y.key for y in right]:
-            places = [(i, i) for i in range(len(left))]
-        elif len(left) * len(right) > CELLS:
-            places = _in_turn(left, right)
-        else:
-            n, m = len(left), len(right)
-            cell = [[(0, [])] * m for _ in range(n)]
-            for i, x in enumerate(left):
-                for j, y in enumerate(right):
-                    if x[0] == y.key:
-                        cell[i][j] = yield x, y
-            best = [[0] * (m + 1) for _ in range(n + 1)]
-            for i in range(n - 1, -1, -1):
-                for j in range(m - 1, -1, -1):
-                    best[i][j] = max(best[i + 1][j], best[i][j + 1], best[i + 1][j + 1] + cell[i][j][0])
-            i = j = size = 0
-            parts = []
-            while i < n and j < m:
-                if cell[i][j][0] and best[i][j] == best[i + 1][j + 1] + cell[i][j][0]:
-                    size += cell[i][j][0]
-                    parts.append(cell[i][j][1])
-                    i, j = i + 1, j + 1
-                elif best[i][j] == best[i + 1][j]:
-                    i += 1
-                else:
-                    j += 1
-            return 1 + size, [(a, b), parts]
         size, parts = 1, []
-        for i, j in places:
-            got = yield left[i], right[j]
-            size += got[0]
-            parts.append(got[1])
+        if [x[0] for x in left] == [y.key for y in right]:
+            for x, y in zip(left, right):
+                got = yield x, y
+                size += got[0]
+                parts.append(got[1])
+            return size, [(a, b), parts]
+        n, m = len(left), len(right)
+        where: dict[str, list[int]] = {}
+        for j, y in enumerate(right):
+            where.setdefault(y.key, []).append(j)
+        matched, down = [None] * n, [None] * n
+        below = np.zeros(m + 1, np.int64)
+        for i in range(n - 1, -1, -1):
+            x, row = left[i], np.zeros(m, np.int64)
+            for j in where.get(x[0], ()):
+                y, row[j] = right[j], 1
+                if x[2] and y.kids:
+                    pair = of_left[id(x)], of_right[id(y)]
+                    if pair not in sizes:
+                        sizes[pair] = (yield x, y)[0]
+                    row[j] = sizes[pair]
+            best = np.zeros(m + 1, np.int64)
+            best[:m] = np.maximum.accumulate(np.maximum(below[:m], below[1:] + row)[::-1])[::-1]
+            matched[i], down[i] = np.packbits((row > 0) & (best[:m] == below[1:] + row)), np.packbits(best[:m] == below[:m])
+            below = best
+        i = j = 0
+        while i < n and j < m:
+            bit = 128 >> (j & 7)
+            if matched[i][j >> 3] & bit:
+                got = yield left[i], right[j]
+                size += got[0]
+                parts.append(got[1])
+                i, j = i + 1, j + 1
+            elif down[i][j >> 3] & bit:
+                i += 1
+            else:
+                j += 1
         return size, [(a, b), parts]
 
     calls, result = [match(ref, bone)], None

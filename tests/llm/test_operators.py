@@ -284,6 +284,16 @@ def test_alignment_is_the_largest_matching():
     assert [r[0] for r, _ in html_wrapper.align(a, b)] == ["r", "y", "z", "w"]
 
 
+@pytest.mark.parametrize("n", (3, 40, 60, 400))
+def test_alignment_of_many_siblings_is_the_largest_too(n):
+    """One more sibling in front shifts all others, however many there are."""
+    left, right = html_wrapper.Bone("r"), html_wrapper.Bone("r")
+    left.kids = [html_wrapper.Bone(k) for k in "ab" * n]
+    right.kids = [html_wrapper.Bone(k) for k in "b" + "ab" * n]
+    pairs = html_wrapper.align(html_wrapper.pack(left), right)
+    assert [b for _, b in pairs[1:]] == right.kids[1:]
+
+
 def test_pages_equal_plain_extraction(spark):
     import html
 

@@ -3,6 +3,7 @@
 import duckdb
 import pytest
 
+from driftledger.operators import metrics
 from driftledger.operators.chunking import rabin_blocks
 from driftledger.plans import catalog, workloads as w
 from test_queries import canon
@@ -45,3 +46,12 @@ def test_contents_are_cut_once_and_not_shuffled(spark, sf):
     paths = given[0].select("path").collect()
     assert len(given) == 1 and len(paths) == len(set(paths)) < work.files.count()
     assert "Exchange" not in given[0]._jdf.queryExecution().executedPlan().toString()
+
+
+def test_unique_bytes_combine_by_digest(spark):
+    """One exchange of digests, after a partial aggregate; hosts without a name are one host."""
+    rows = [(1, "a", 3), (1, "a", 3), (2, "a", 3), (1, "b", 5), (2, "c", 7), (2, "c", 7), (None, "d", 11), (None, "e", 13), (1, "e", 13), (3, "a", 3)]
+    df = metrics.unique_duplicate(spark.createDataFrame(rows, "vm long, digest string, len long"))
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "Window" not in plan and plan.count("hashpartitioning(digest") == 1
+    assert {tuple(r) for r in df.collect()} == {(1, 5, 19), (2, 14, 3), (3, 0, 3), (None, 11, 13)}
